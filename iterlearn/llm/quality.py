@@ -67,7 +67,7 @@ def dictionary(texts: list[str], size: int, slice_bytes: int = 1024) -> bytes:
     return b"\n".join(out) or b"\n" * 8
 
 
-def fit(texts: list[str], good: list[int], size: int = 112_640, piece: int = 2048, strength: int = 1) -> Model:
+def fit(texts: list[str], good: list[int], size: int = 2_000_000, piece: int = 1024, strength: int = 6) -> Model:
     y = np.array(good, int)
     part = np.arange(len(y)) % 2
     enough = min(y[part == 0].sum(), (1 - y)[part == 0].sum(), y[part == 1].sum(), (1 - y)[part == 1].sum()) >= 10 if len(y) else False

@@ -135,9 +135,9 @@ def fit(texts: list[str], toxic: list[int]) -> Model:
     part = np.arange(len(y)) % 3
     enough = all(y[part == k].sum() >= 20 for k in range(3))
     words = lexicon([t for t, k in zip(texts, part, strict=True) if k != 2 or not enough], y[(part != 2) | (not enough)].tolist())
-    x = np.array([features(t, h) for h in [Hits(words)] for t in texts]).reshape(len(texts), -1)
+    x = np.array([features(t, h) for h in [Hits(words)] for t in texts]).reshape(len(texts), FEATURES)
     use = (part != 2) if enough else np.ones(len(y), bool)
-    trees = Boosted().fit(x[use].reshape(-1, FEATURES) if len(texts) else np.zeros((0, FEATURES)), y[use])
+    trees = Boosted().fit(x[use], y[use])
     cal = (part == 2) if enough else use
     s = trees.score(x[cal]) if cal.any() else np.zeros(0)
     return Model(words, trees, Isotonic().fit(s, y[cal]))

@@ -378,7 +378,7 @@ def test_forest_links(spark, kw):
     rows = []
     for c in range(60):
         base = rng.standard_normal(16)
-        rows += [(len(rows), (base + rng.standard_normal(16) * s).tolist(), c % 3) for s in (0, 0.1, 0.25, 0.3)]
+        rows += [(len(rows) + k, (base + rng.standard_normal(16) * s).tolist(), c % 3) for k, s in enumerate((0, 0.1, 0.25, 0.3))]
     rows += [(len(rows) + k, rows[0][1], 0) for k in range(30)]
     n = len(rows)
     rows += [(n, None, 1), (n + 1, [0.0] * 16, 1), (n + 2, [None] * 16, 1), (n + 3, [float("nan")] * 16, 1), (n + 4, rows[0][1], None), (n + 5, [], 2), (n + 6, [1.0, 2.0], 2), (n + 7, [2.0, 4.0], 2), (n + 8, [float("inf")] * 16, 0)]
