@@ -66,7 +66,7 @@ def colourful_copies(edges: DataFrame, tree: list[tuple[int, int]], trial: int,
     """
     n = max(max(x) for x in tree) + 1
     e = both_ways(edges)
-    one = e.select("a").distinct().select("a", F.shiftleft(F.lit(1), colour_of(F.col("a"), trial, n, seed).cast("int")).alias("m"), F.lit(1).cast("long").alias("n"))
+    one = e.select("a").distinct().withColumn("c", colour_of(F.col("a"), trial, n, seed).cast("int")).select("a", F.expr("shiftleft(1, c)").alias("m"), F.lit(1).cast("long").alias("n"))
     child: dict[int, list[int]] = {i: [] for i in range(n)}
     near: dict[int, list[int]] = {i: [] for i in range(n)}
     for a, b in tree:

@@ -40,9 +40,9 @@ def lda_gibbs(bow: DataFrame, topics: int, alpha: float = 0.1, beta: float = 0.0
             total = np.zeros(topics)
             for r in tokens.groupBy("z").agg(F.count(F.lit(1)).alias("n")).collect():
                 total[r.z] = r.n
-            held = tokens.sparkSession.sparkContext.broadcast(total)
+            held, turn, salt = tokens.sparkSession.sparkContext.broadcast(total), s, sweep * 2654435761 + seed
 
-            def work(key, mine, model, s=s, sweep=sweep, held=held):
+            def work(key, mine, model):
                 import pandas as pd
                 import pyarrow as pa
 
@@ -54,14 +54,14 @@ def lda_gibbs(bow: DataFrame, topics: int, alpha: float = 0.1, beta: float = 0.0
                 docs, di = np.unique(t["doc"], return_inverse=True)
                 nd = np.zeros((len(docs), topics))
                 np.add.at(nd, (di, t["z"].to_numpy()), 1)
-                active = (t["cb"].to_numpy() == (key[0].as_py() - s) % w).nonzero()[0]
+                active = (t["cb"].to_numpy() == (key[0].as_py() - turn) % w).nonzero()[0]
                 vocab = pd.Index(m["word"].unique())
                 nw = np.zeros((len(vocab), topics))
                 np.add.at(nw, (vocab.get_indexer(m["word"]), m["z"].to_numpy()), m["n"].to_numpy())
                 wi = vocab.get_indexer(t["word"].to_numpy()[active])
                 nk, z = held.value.copy(), t["z"].to_numpy().copy()
                 h = pd.util.hash_pandas_object(t.loc[active, ["doc", "word", "t"]], index=False).to_numpy()
-                u = ((h ^ np.uint64(sweep * 2654435761 + seed)) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(11)) / float(1 << 53)
+                u = ((h ^ np.uint64(salt)) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(11)) / float(1 << 53)
                 for k, i in enumerate(active):
                     d, x, old = di[i], wi[k], z[i]
                     nd[d, old] -= 1

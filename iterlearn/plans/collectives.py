@@ -18,7 +18,7 @@ COMBINERS = {"sum": F.sum, "min": F.min, "max": F.max, "mean": F.avg, "count": F
 
 def estimated_bytes(df: DataFrame) -> int:
     """The optimiser's size estimate of a plan."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 def bcast(df: DataFrame, algo: str = "chain", limit: int = BROADCAST_BYTES) -> DataFrame:

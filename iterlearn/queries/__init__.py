@@ -1,0 +1,6 @@
+"""All registered queries and their oracles."""
+
+from . import core, models, relational, streams  # noqa: F401
+from .registry import ORACLES, QUERIES
+
+__all__ = ["ORACLES", "QUERIES"]

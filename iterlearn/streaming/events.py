@@ -61,7 +61,7 @@ def windowed(events: DataFrame, window) -> DataFrame:
 
 
 def deduplicated(events: DataFrame, late: str = "2 hours") -> DataFrame:
-    return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
 def enriched(events: DataFrame, users: DataFrame) -> DataFrame:
@@ -72,8 +72,8 @@ def enriched(events: DataFrame, users: DataFrame) -> DataFrame:
 def followed(views: DataFrame, buys: DataFrame, hours: int = 1, late: str = "2 hours") -> DataFrame:
     """View followed by a purchase of the same user within some hours; state is bounded by the watermark."""
     streaming = views.isStreaming
-    a = views.select(F.col("user_id"), F.col("ts").alias("t0"), F.col("event_id").alias("e0"))
-    b = buys.select(F.col("user_id").alias("buyer"), F.col("ts").alias("t1"), F.col("event_id").alias("e1"))
+    a = views.select(F.col("user_id"), F.col("ts").cast("timestamp").alias("t0"), F.col("event_id").alias("e0"))
+    b = buys.select(F.col("user_id").alias("buyer"), F.col("ts").cast("timestamp").alias("t1"), F.col("event_id").alias("e1"))
     if streaming:
         a, b = a.withWatermark("t0", late), b.withWatermark("t1", late)
     return a.join(b, F.expr(f"user_id = buyer and t1 >= t0 and t1 <= t0 + interval {hours} hours")).select("user_id", "e0", "e1")
@@ -100,7 +100,8 @@ def running_outliers(events: DataFrame, cut: float = 3.0, least: int = 10) -> Da
             mean += d / n
             m2 += d * (v - mean)
         state.update((n, mean, m2))
-        yield pd.DataFrame(flagged, columns=["event_type", "event_id", "value"])
+        if flagged:
+            yield pd.DataFrame(flagged, columns=["event_type", "event_id", "value"])
 
     return events.select("event_type", "event_id", "ts", "value").groupBy("event_type").applyInPandasWithState(work, "event_type string, event_id long, value double", "n long, mean double, m2 double", "append", "NoTimeout")
 
