@@ -174,11 +174,17 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         runs = materialize(runs, "suffixes")
         free_shuffles(spark)
     spans = runs.where("not hot").withColumn("group", F.pmod(F.xxhash64("m"), F.lit(groups))).groupBy("group").applyInArrow(tree, "doc_id long, th long, begin int, end int")
+    spans = materialize(spans, "spans")
     if crowded:
         starts = F.expr(f"sequence(0, length(codes) div 4 - {window})")
         single = runs.where("hot").select("doc_id", "th", "pos", "codes", F.explode(starts).alias("i")).select("doc_id", "th", (F.col("pos") + F.col("i")).alias("begin"), F.expr(f"substring(codes, i * 4 + 1, {width})").alias("codes"))
         node = single.groupBy("codes").agg(F.min("doc_id").alias("least"))
-        spans = spans.unionByName(single.join(node, "codes").where("doc_id > least").select("doc_id", "th", F.col("begin").cast("int").alias("begin"), (F.col("begin") + 1).cast("int").alias("end")))
+        again = single.join(node, "codes").where("doc_id > least").select("doc_id", "th", F.col("begin").cast("int").alias("begin"), (F.col("begin") + 1).cast("int").alias("end"))
+        spans = spans.unionByName(materialize(again, "spans"))
+        discard(runs)
+    discard(shared)
+    del runs
+    free_shuffles(spark)
     return spans.groupBy("doc_id", "th").agg(F.collect_list(F.struct("begin", "end")).alias("spans"))  # bounded by the length of a document
 
 
