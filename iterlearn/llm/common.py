@@ -103,6 +103,13 @@ def blocks(batch, limit: int = 16 << 20, column: int = 1):
         yield batch.slice(start)
 
 
+def _stars(e: DataFrame) -> bool:
+    """Is every node either a root or tied to exactly one root?"""
+    one, none = F.lit(1), F.lit(0)
+    ends = e.select(F.col("u").alias("x"), one.alias("down"), none.alias("up")).unionByName(e.select(F.col("v").alias("x"), none.alias("down"), one.alias("up")))
+    return ends.groupBy("x").agg(F.sum("down").alias("down"), F.max("up").alias("up")).where("down > 1 or (down > 0 and up > 0)").isEmpty()
+
+
 def connected_components(edges: DataFrame, a: str, b: str, max_rounds: int = 40) -> DataFrame:
     """Components of an undirected graph as ``(node, root)``, root being the least node.
 
@@ -113,23 +120,17 @@ def connected_components(edges: DataFrame, a: str, b: str, max_rounds: int = 40)
     """
     e = edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where(f"{a} is not null and {b} is not null and u > v").distinct()
     e = materialize(e, "cc")
-    mark = lambda d: d.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-    seen = mark(e)
     for _ in range(max_rounds):
-        if not seen[0]:
+        if _stars(e):
             break
         both = e.select("u", "v").unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         after = materialize(small.unionByName(low.select("u", F.col("m").alias("v"))).distinct(), "cc")
-        now = mark(after)
         discard(e)
         e = after
-        if now == seen:
-            break
-        seen = now
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     return e.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(e.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
