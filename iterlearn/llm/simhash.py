@@ -30,14 +30,18 @@ _LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 _SEED = 42
 
 
-def fingerprint(text: bytes, width: int = 3, chunk: int = 1 << 19) -> int:
-    """64-bit fingerprint of one UTF-8 text (signed, as Spark's long)."""
+#: Odd multipliers that derive further 64-bit hashes of a shingle.
+_MIX = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93, 0xC2B2AE3D27D4EB4F, 0x94D049BB133111EB, 0xBF58476D1CE4E5B9, 0xFF51AFD7ED558CCD, 0xA24BAED4963EE407)
+
+
+def fingerprint(text: bytes, width: int = 3, parts: int = 1, chunk: int = 1 << 17) -> list[int]:
+    """Fingerprint of one UTF-8 text: ``parts`` blocks of 64 bits (signed, as Spark's long); the first is the plain one."""
     import numpy as np
     from xxhash import xxh64_digest
 
     words = text.translate(_LOWER).split()
     if not words:
-        return 0
+        return [0] * parts
     joined = b" ".join(words)
     if len(words) <= width:
         spans, n = [(0, len(joined))], 1
@@ -46,26 +50,33 @@ def fingerprint(text: bytes, width: int = 3, chunk: int = 1 << 19) -> int:
         begins = np.concatenate(([0], ends[: -width] + 1))
         n = len(words) - width + 1
         spans = list(zip(begins.tolist(), ends[width - 1 :].tolist(), strict=True))
-    votes = np.zeros(64, np.int64)
+    votes = np.zeros((parts, 64), np.int64)
     for at in range(0, n, chunk):
         digests = b"".join([xxh64_digest(joined[a:b], _SEED) for a, b in spans[at : at + chunk]])
-        votes += np.unpackbits(np.frombuffer(digests, np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * votes > n).tobytes(), "big", signed=True)
-
-
-def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3) -> DataFrame:
-    """``(doc_id, fp)`` for every row, copies of a text included."""
+        h = np.frombuffer(digests, ">u8")
+        for k in range(parts):
+            g = h
+            if k:
+                g = h.astype(np.uint64) * np.uint64(_MIX[k - 1])
+                g = ((g ^ (g >> np.uint64(31))) * np.uint64(_MIX[-1])).astype(">u8")
+            votes[k] += np.unpackbits(np.ascontiguousarray(g).view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
+    return [int.from_bytes(np.packbits(2 * v > n).tobytes(), "big", signed=True) for v in votes]
+
+
+def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, parts: int = 1) -> DataFrame:
+    """``(doc_id, fp)`` for every row, copies of a text included; with more parts ``(doc_id, fp, fp1, fp2, ...)``."""
     ship_package(docs.sparkSession)
+    names = ["doc_id", "fp", *[f"fp{k}" for k in range(1, parts)]]
 
     def run(batches):
         import pyarrow as pa
 
         for whole in batches:
-            for batch in blocks(whole):
-                values = [fingerprint(t, width) for t in text_bytes(batch.column(1))]
-                yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(values, pa.int64())], names=["doc_id", "fp"])
+            for batch in blocks(whole, 2 << 20):
+                values = [fingerprint(t, width, parts) for t in text_bytes(batch.column(1))]
+                yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), *[pa.array([v[k] for v in values], pa.int64()) for k in range(parts)]], names=names)
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, fp long")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, ", ".join(f"{n} long" for n in names))
 
 
 def covering_masks(radius: int = 2, bits: int = 64) -> list[int]:
@@ -113,10 +124,60 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return prints.join(of, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def similar_groups(docs: DataFrame, width: int = 5, parts: int = 4, radius: int = 4, agree: float = 0.85, bucket: int = 32) -> DataFrame:
+    """``(doc_id, component_id)`` per row whose id is not null: near-duplicates by ``parts`` x 64 fingerprint bits.
+
+    Two documents link if at least ``agree`` of all bits agree and they meet under some mask, which
+    the covering guarantees wherever some block of 64 differs in at most ``radius`` bits. 0.85 of the bits
+    corresponds to a shingle similarity of about 0.8. Distinct fingerprints are bucketed under
+    ``parts`` x (2^(radius+1) - 1) masks; buckets of one are dropped by a count, small ones compared
+    in the JVM, and each larger one is walked by breadth-first search in a task, comparing a visited
+    point with unvisited ones only, so a crowd of near copies costs one pass and emits a star.
+    """
+    names = ["fp", *[f"fp{k}" for k in range(1, parts)]]
+    prints = materialize(fingerprints(docs, width=width, parts=parts).where("doc_id is not null"), "prints")
+    points = materialize(prints.groupBy(*names).agg(F.min("doc_id").alias("id")), "points")
+    masks = covering_masks(radius)
+    keys = F.array(*[F.xxhash64(F.lit(p), F.lit(t), F.col(n).bitwiseAND(F.lit(m))) for p, n in enumerate(names) for t, m in enumerate(masks)])
+    rows = points.select("id", F.explode(keys).alias("key"))
+    sizes = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    rows = materialize(rows.join(sizes, "key").join(points.select("id", F.array(*names).alias("f")), "id"), "covering")
+    limit = int(64 * parts * (1 - agree))
+    apart = " + ".join(f"bit_count(p.f[{k}] ^ q.f[{k}])" for k in range(parts))
+    packed = rows.where(F.col("n") <= bucket).groupBy("key").agg(F.sort_array(F.collect_list(F.struct("id", "f"))).alias("xs"))
+    pairs = F.expr(f"flatten(transform(xs, (p, i) -> transform(filter(slice(xs, i + 2, size(xs)), q -> {apart} <= {limit}), q -> struct(p.id as a, q.id as b))))")
+    direct = packed.select(F.explode(pairs).alias("e")).select("e.a", "e.b")
+
+    def walk(tab):
+        import numpy as np
+        import pyarrow as pa
+
+        ids = tab["id"].to_numpy()
+        f = np.array(tab["f"].combine_chunks().flatten()).view(np.uint64).reshape(len(ids), -1)
+        order = np.argsort(ids)
+        ids, f = ids[order], f[order]
+        left, a, b = np.arange(len(ids)), [], []
+        while len(left):
+            queue, root, left = [left[0]], left[0], left[1:]
+            while queue and len(left):
+                x = queue.pop()
+                hit = np.bitwise_count(f[left] ^ f[x]).sum(axis=1) <= limit
+                queue += left[hit].tolist()
+                b += ids[left[hit]].tolist()
+                a += [int(ids[root])] * int(hit.sum())
+                left = left[~hit]
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+
+    crowded = rows.where(F.col("n") > bucket).groupBy("key").applyInArrow(walk, "a long, b long")
+    comp = connected_components(direct.unionByName(crowded), "a", "b")
+    of = points.join(comp, points.id == comp.node, "left").select(*names, F.coalesce("root", "id").alias("component_id"))
+    return prints.join(of, names).select("doc_id", "component_id")
+
+
 def drop_near(docs: DataFrame, **kw) -> DataFrame:
-    """Documents without all but the least-numbered one of each near-duplicate group.
+    """Documents without all but the least-numbered one of each group of :func:`similar_groups`.
 
     Rows whose doc_id is null have no place in an order and stay.
     """
-    keep = near_groups(docs, **kw).where("doc_id = component_id").select(F.col("doc_id").alias("_keep")).distinct()
+    keep = similar_groups(docs, **kw).where("doc_id = component_id").select(F.col("doc_id").alias("_keep")).distinct()
     return docs.join(keep, docs["doc_id"] == keep["_keep"], "left_semi").unionByName(docs.where(docs["doc_id"].isNull()))

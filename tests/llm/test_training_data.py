@@ -104,6 +104,40 @@ def test_crowded_buckets_lose_no_link(spark):
         assert [got.get(p, p) for p in points] == [points[w] for w in want]
 
 
+def brute_similar(texts, width=5, parts=4, radius=4, limit=38):
+    prints = [simhash.fingerprint((t or "").encode(), width, parts) for t in texts]
+    far = lambda x, y: bin((x ^ y) & (2**64 - 1)).count("1")
+    linked, masks = [], simhash.covering_masks(radius)
+    for a in range(len(texts)):
+        for b in range(a):
+            d = [far(x, y) for x, y in zip(prints[a], prints[b], strict=True)]
+            meet = any(not (x ^ y) & m for x, y in zip(prints[a], prints[b], strict=True) for m in masks)
+            assert meet or min(d) > radius  # the covering guarantee
+            if meet and sum(d) <= limit:
+                linked.append((a, b))
+    return brute_components(len(texts), linked)
+
+
+@pytest.mark.parametrize("bucket", [2, 32])
+def test_similar_groups_find_edited_copies(spark, bucket):
+    rng = np.random.default_rng(8)
+    texts = []
+    for g in range(12):
+        base = [f"g{g}w{x}" for x in rng.integers(0, 10**6, 200)]
+        texts.append(" ".join(base))
+        for _ in range(4):
+            copy = [*base]
+            copy[int(rng.integers(0, 200))] = "edited"
+            texts.append(" ".join(copy))
+    texts += [None, "", "short", "short", texts[0]]
+    got = {r.doc_id: r.component_id for r in simhash.similar_groups(docs_of(spark, texts), bucket=bucket).collect()}
+    want = brute_similar(texts)
+    found = sum(got[k] == k // 5 * 5 for k in range(60))
+    assert got == dict(enumerate(want)) and found >= 57
+    kept = {r.doc_id for r in simhash.drop_near(docs_of(spark, texts)).collect()}
+    assert kept == {k for k, c in enumerate(want) if c == k}
+
+
 # 2 -------------------------------------------------------------------------------------------------
 
 
@@ -416,8 +450,7 @@ def test_pipeline_against_brute_force(spark, sf):
     model = toxicity.train(docs, spark.read.parquet(f"{sf}/labels.parquet"))
     rows = sorted((r.doc_id, r.text) for r in docs.collect())
     rows = [r for r, s in zip(rows, model([t for _, t in rows]), strict=True) if s < 0.5]
-    prints = [plain_fingerprint(t, 5) for _, t in rows]
-    comp = brute_components(len(rows), [(a, b) for a in range(len(rows)) for b in range(a) if bin(prints[a] ^ prints[b]).count("1") <= 2])
+    comp = brute_similar([t for _, t in rows])
     rows = [r for k, r in enumerate(rows) if comp[k] == k]
     cut = plain_substring(dict(rows))
     bench = [(r.item_id, decontam.word_codes(r.text)) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
