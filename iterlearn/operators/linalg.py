@@ -187,32 +187,17 @@ def cholesky(entries: DataFrame, n: int, tile: int = 512) -> DataFrame:
     cell = lambda c: (F.col(c) / tile).cast("int")
     rest = entries.where("i >= j").select("i", "j", "v", cell("i").alias("bi"), cell("j").alias("bj"))
 
-    def dense(rows, height, width, r0, c0):
-        m = np.zeros((height, width))
-        for r in rows:
-            m[r["i"] - r0, r["j"] - c0] = r["v"]
-        return m
-
     from ..plans.loop import cut
 
     done = None
     for k in range(t):
-        a = dense(rest.where((F.col("bi") == k) & (F.col("bj") == k)).collect(), min(tile, n - k * tile), min(tile, n - k * tile), k * tile, k * tile)
+        a = _dense(rest.where((F.col("bi") == k) & (F.col("bj") == k)).collect(), min(tile, n - k * tile), min(tile, n - k * tile), k * tile, k * tile)
         low = np.linalg.cholesky(a + np.tril(a, -1).T)
         held = spark.sparkContext.broadcast(low)
         i, j = np.tril_indices(len(low))
         head = spark.createDataFrame(list(zip((i + k * tile).tolist(), (j + k * tile).tolist(), low[i, j].tolist(), strict=True)), "i int, j int, v double")
 
-        def solve(tab, k=k, held=held):
-            import pyarrow as pa
-
-            bi = tab["bi"][0].as_py()
-            m = dense(tab.select(["i", "j", "v"]).to_pylist(), tile, len(held.value), bi * tile, k * tile)
-            x = np.linalg.solve(held.value, m.T).T
-            p, q = np.nonzero(x)
-            return pa.table({"i": pa.array(p + bi * tile, pa.int32()), "j": pa.array(q + k * tile, pa.int32()), "v": x[p, q], "bi": pa.array(np.full(len(p), bi), pa.int32())})
-
-        panel = cut(rest.where((F.col("bj") == k) & (F.col("bi") > k)).groupBy("bi").applyInArrow(solve, "i int, j int, v double, bi int"), "panel")
+        panel = cut(rest.where((F.col("bj") == k) & (F.col("bi") > k)).groupBy("bi").applyInArrow(_panel(held, k, tile), "i int, j int, v double, bi int"), "panel")
         done = head if done is None else done.unionByName(head)
         done = cut(done.unionByName(panel.select("i", "j", "v")), "factor")
         b = panel.select(F.col("i").alias("j"), F.col("j").alias("k"), F.col("v").alias("w"))
@@ -222,6 +207,28 @@ def cholesky(entries: DataFrame, n: int, tile: int = 512) -> DataFrame:
     return done
 
 
+def _dense(rows, height: int, width: int, r0: int, c0: int) -> np.ndarray:
+    m = np.zeros((height, width))
+    for r in rows:
+        m[r["i"] - r0, r["j"] - c0] = r["v"]
+    return m
+
+
+def _panel(held, k: int, tile: int):
+    """Solver of one tile below the diagonal tile k."""
+
+    def solve(tab):
+        import pyarrow as pa
+
+        bi = tab["bi"][0].as_py()
+        m = _dense(tab.select(["i", "j", "v"]).to_pylist(), tile, len(held.value), bi * tile, k * tile)
+        x = np.linalg.solve(held.value, m.T).T
+        p, q = np.nonzero(x)
+        return pa.table({"i": pa.array(p + bi * tile, pa.int32()), "j": pa.array(q + k * tile, pa.int32()), "v": x[p, q], "bi": pa.array(np.full(len(p), bi), pa.int32())})
+
+    return solve
+
+
 def linreg(data: DataFrame, features: list[str], target: str, solver: str = "normal", lam: float = 0.0, rate: float = 0.1, iters: int = 50, tol: float = 0.0) -> np.ndarray:
     """Weights, intercept first. "normal": one pass of sums and a solve; "gd": full gradients;
     "cd": coordinate descent on the same sums; "sgd": one averaged pass per task, averaged over tasks."""
