@@ -76,4 +76,20 @@ def op10_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_simhash, op2_substring_dedup, op3_decontamination, op4_html_extraction, op5_sharding, op6_toxicity, op7_quality, op8_bpe, op9_language_id, op10_embedding_dedup)}
-ORACLE_SQL: dict[str, str] = {}
+#: Windows by plain enumeration, and links by all pairs of a label. XXH64, tokenizers, fitted models, random draws and
+#: tag paths have no SQL twin; their queries are held against brute force in the tests.
+ORACLE_SQL: dict[str, str] = {
+    "op2_substring_dedup": """WITH w AS (SELECT doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS ws FROM documents),
+s AS (SELECT doc_id, k, array_to_string(ws[k:k + 12], ' ') AS g FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - 11)) AS k FROM w WHERE len(ws) >= 13)),
+m AS (SELECT g, min(doc_id) AS least FROM s GROUP BY 1),
+r AS (SELECT DISTINCT doc_id, unnest(range(k, k + 13)) AS p FROM s JOIN m USING (g) WHERE doc_id > least),
+x AS (SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS p FROM w),
+t AS (SELECT x.doc_id, string_agg(word, ' ' ORDER BY x.p) AS kept FROM x LEFT JOIN r ON r.doc_id = x.doc_id AND r.p = x.p WHERE r.p IS NULL GROUP BY 1),
+c AS (SELECT doc_id, count(*) AS n FROM r GROUP BY 1)
+SELECT w.doc_id, len(ws) AS n_words, coalesce(n, 0) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM w LEFT JOIN t ON t.doc_id = w.doc_id LEFT JOIN c ON c.doc_id = w.doc_id""",
+    "op10_embedding_dedup": """WITH RECURSIVE v AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings WHERE label IS NOT NULL AND embedding IS NOT NULL),
+l AS MATERIALIZED (SELECT a.vec_id AS x, b.vec_id AS y FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id WHERE list_cosine_similarity(a.e, b.e) >= 0.93::DOUBLE),
+c AS (SELECT DISTINCT x AS v, x AS r FROM l UNION SELECT l.y, c.r FROM c JOIN l ON l.x = c.v),
+g AS (SELECT v, min(r) AS r FROM c GROUP BY 1), n AS (SELECT x, count(*) AS n FROM l GROUP BY 1)
+SELECT vec_id, coalesce(n, 0) AS n_links, coalesce(r, vec_id) AS component_id, coalesce(r, vec_id) = vec_id AS kept FROM embeddings LEFT JOIN n ON x = vec_id LEFT JOIN g ON v = vec_id""",
+}
