@@ -27,13 +27,13 @@ from .boost import Boosted, Isotonic
 from .common import blocks, ship_package, training_row
 
 #: Common insults, and second-person pronouns in four languages.
-INSULTS = frozenset("idiot moron stupid loser scum trash clown pathetic worthless disgusting imbecile dumb dumbass bastard bitch asshole fuck shit whore slut cretin filth vermin pig ugly hate kill die idiota imbécil estúpido basura asqueroso puta mierda crétin stupide ordure dégoûtant connard salope merde dummkopf arschloch scheiße abschaum widerlich".split())
+INSULTS = frozenset("idiot moron stupid loser scum trash clown pathetic worthless disgusting imbecile dumb dumbass bastard bitch asshole fuck shit whore slut cretin idiota imbécil estúpido basura asqueroso puta mierda crétin stupide ordure dégoûtant connard salope merde dummkopf arschloch scheiße abschaum widerlich".split())
 SECOND = frozenset("you your yours yourself u ur du dich dir dein deine ihr euch tu toi te ton ta vous votre vos tú ti usted ustedes vosotros tus vuestro".split())
 _WORD = regex.compile(r"[\p{L}\p{M}]+")
 _MIXED = regex.compile(r"(?<![\p{L}\p{N}])(?=[\p{L}\p{N}@$!|*.\-_]*\p{L})(?=\p{L}*[0-9@$!|*.\-_])[\p{L}\p{N}@$!|*.\-_]{3,24}")
 _REPEAT = regex.compile(r"(\p{L})\1\1+")
 _LEET = str.maketrans("013457@$!|", "oleastasil")
-FEATURES = 17
+FEATURES = 19
 
 
 def terms(text: str) -> set[str]:
@@ -106,7 +106,7 @@ def features(text: str, hits: Hits) -> list[float]:
     caps = sum(1 for i in found if len(words[i]) > 1 and words[i].isupper())
     word_hits, start_hits, fixed = (sum(1 for i in found if marks[i] & b) for b in (1, 2, 4))
     punct = int(count[[33, 34, 39, 40, 41, 44, 45, 46, 58, 59, 63]].sum())
-    return [word_hits / n, start_hits / n, fixed / n, math.log1p(word_hits), math.log1p(start_hits), math.log1p(fixed), near / n, math.log1p(near), caps / n, math.log1p(hidden),
+    return [len(found) / n, math.log1p(len(found)), word_hits / n, start_hits / n, fixed / n, math.log1p(word_hits), math.log1p(start_hits), math.log1p(fixed), near / n, math.log1p(near), caps / n, math.log1p(hidden),
             int(count[65:91].sum()) / size, punct / size, int(count[33]) / size, int(count[48:58].sum()) / size, int(count[[35, 36, 37, 38, 42, 64, 94, 124, 126]].sum()) / size, len(_REPEAT.findall(text)) / n if "aaa" in text or "ooo" in text or "eee" in text or "!!!" in text else 0.0, math.log1p(len(words))]
 
 
@@ -129,18 +129,31 @@ class Model:
         return self.level.predict(self.trees.score(np.array([features(t, self.hits) for t in texts])))
 
 
-def fit(texts: list[str], toxic: list[int]) -> Model:
-    """Fit on rows in hash order: the lexicon and the trees on two thirds, each on its own third where rows suffice, the calibration on the last."""
+def fit(texts: list[str], toxic: list[int], folds: int = 3) -> Model:
+    """Fit lexicon and trees on all rows (given in hash order). The calibration sees only scores of rows that their
+    own lexicon and trees haven't seen: each fold is scored by a fit on the others."""
     y = np.array(toxic, int)
-    part = np.arange(len(y)) % 3
-    enough = all(y[part == k].sum() >= 20 for k in range(3))
-    words = lexicon([t for t, k in zip(texts, part, strict=True) if k != 2 or not enough], y[(part != 2) | (not enough)].tolist())
-    x = np.array([features(t, h) for h in [Hits(words)] for t in texts]).reshape(len(texts), FEATURES)
-    use = (part != 2) if enough else np.ones(len(y), bool)
-    trees = Boosted().fit(x[use], y[use])
-    cal = (part == 2) if enough else use
-    s = trees.score(x[cal]) if cal.any() else np.zeros(0)
-    return Model(words, trees, Isotonic().fit(s, y[cal]))
+    part = np.arange(len(y)) % folds
+
+    def base(rows: np.ndarray) -> tuple[dict, Boosted, Hits]:
+        words = lexicon([texts[k] for k in rows], y[rows].tolist())
+        hits = Hits(words)
+        return words, Boosted().fit(table(rows, hits), y[rows]), hits
+
+    def table(rows: np.ndarray, hits: Hits) -> np.ndarray:
+        return np.array([features(texts[k], hits) for k in rows]).reshape(len(rows), FEATURES)
+
+    apart = np.zeros(len(y))
+    if len(y) and all(y[part == k].sum() >= 5 for k in range(folds)):
+        for k in range(folds):
+            _, trees, hits = base(np.flatnonzero(part != k))
+            here = np.flatnonzero(part == k)
+            apart[here] = trees.score(table(here, hits))
+        words, trees, _ = base(np.arange(len(y)))
+    else:  # too few toxic rows to hold any apart
+        words, trees, hits = base(np.arange(len(y)))
+        apart = trees.score(table(np.arange(len(y)), hits)) if len(y) else apart
+    return Model(words, trees, Isotonic().fit(apart, y))
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, sample: int, modulus: int = 5, held: int = 0):
