@@ -157,12 +157,17 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
 
         for batch in batches:
             rows = {k: [] for k in ("rep", "label", "dim", "block", "all")}
-            for rep, label, v in zip(batch["rep"].to_pylist(), batch["label"].to_pylist(), batch["v"].to_pylist(), strict=True):
-                trees = held.value.get((label, len(v)), [{}])
-                own = _route(_unit([v])[0], trees, spill)[0] if trees != [{}] else [1]
-                for b in own:
-                    for k, y in zip(rows, (rep, label, len(v), b, sorted(own)), strict=True):
-                        rows[k].append(y)
+            rep, label, vectors = batch["rep"].to_pylist(), batch["label"].to_pylist(), batch["v"].to_pylist()
+            alike: dict[tuple, list[int]] = {}
+            for k, v in enumerate(vectors):
+                alike.setdefault((label[k], len(v)), []).append(k)
+            for (y, dim), at in alike.items():  # one pass down the trees for all rows of a label
+                trees = held.value.get((y, dim))
+                own = _route(_unit([vectors[k] for k in at])[0], trees, spill) if trees else [[1]] * len(at)
+                for k, ids in zip(at, own, strict=True):
+                    for b in ids:
+                        for name, x in zip(rows, (rep[k], y, dim, b, sorted(ids)), strict=True):
+                            rows[name].append(x)
             yield pa.RecordBatch.from_arrays([pa.array(rows["rep"], pa.int64()), pa.array(rows["label"], pa.int64()), pa.array(rows["dim"], pa.int32()), pa.array(rows["block"], pa.int64()), pa.array(rows["all"], pa.list_(pa.int64()))], names=list(rows))
 
     routed = classes.select("rep", "label", "v").mapInArrow(route, "rep long, label long, dim int, block long, all array<long>")
