@@ -32,7 +32,7 @@ RAW = frozenset("script style textarea title noscript iframe xmp noframes noembe
 BLOCK = frozenset("address article aside blockquote body canvas center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol p pre search section summary table tbody td tfoot th thead tr ul option optgroup select".split())
 ENDS_P = BLOCK - frozenset("html head body td th tr tbody thead tfoot option optgroup legend summary select".split())
 #: Sections that hold no article text, by tag, role and class or id word.
-SKIP_TAGS = frozenset("nav footer aside form script style noscript template iframe svg math button select option textarea input object embed canvas dialog menu head title search audio video map fieldset label".split())
+SKIP_TAGS = frozenset("nav footer aside form script style noscript template iframe svg button select option textarea input object embed canvas dialog menu head title search audio video map fieldset label".split())
 SKIP_ROLES = frozenset("navigation banner contentinfo complementary search dialog alertdialog alert form menu menubar toolbar".split())
 SKIP_WORDS = frozenset("ad ads adv advert adverts advertisement advertising adsense adbox adslot banner sponsor sponsored sponsors promo promotion promoted menu nav navbar navigation navigate topnav sidebar sidebars sidenav widget widgets footer foot colophon masthead topbar breadcrumb breadcrumbs crumbs cookie cookies consent gdpr notice notices notification alert popup modal overlay newsletter subscribe subscription signup login signin share sharing social related recommended recommendations comment comments commentlist discussion disqus respond reply replies pagination pager paginator toolbar skip legal copyright paywall teaser".split())
 _TOKEN = regex.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^>\"']|[\"'](?![^>]*[\"']))*)(?:>|\Z)", regex.S)
@@ -99,7 +99,9 @@ def text_blocks(page: str) -> list[_Block]:
                 return
             top = stack[-1]
             blocked = next((n for n in reversed(stack) if n.tag in BLOCK or n.tag == "#root"), root)
-            current = _Block(blocked.path, blocked.skip or top.skip, blocked.inside)
+            if top.skip and not blocked.skip:
+                return  # skipped inline content ahead of the paragraph's own text
+            current = _Block(blocked.path, blocked.skip, blocked.inside)
             out.append(current)
         elif stack[-1].skip and not current.skip:
             return  # skipped inline content (a button in a paragraph)

@@ -242,6 +242,11 @@ def test_html_without_semantic_tags():
     assert html.extract(page).split("\n") == ["Title", *[f"Sentence number {i}, with some words, and a stop." for i in range(5)], "Tiny."]
 
 
+def test_html_inline_boilerplate_keeps_the_paragraph():
+    page = '<article><p><button>Share</button>Real text, with <span class="ad">buy now</span> a stop.</p><p>Sum: <math><mi>x</mi></math> &lt; 3, and so on.</p></article>'
+    assert html.extract(page) == "Real text, with a stop.\nSum: x < 3, and so on."
+
+
 def test_html_edges(spark):
     pages = spark.createDataFrame([(1, "u", None), (2, None, ""), (3, "u", "<p"), (4, "u", "plain text only"), (5, "u", "<div><span>" * 3000 + "deep"), (6, "u", "<article><p>cut off in the mid")], "page_id long, url string, html string")
     got = {r.page_id: r.text for r in html.main_text(pages).collect()}
