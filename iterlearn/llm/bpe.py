@@ -23,7 +23,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import blocks, ship_package
+from .common import blocks, ship_package, worker
 
 _SPLIT = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
 _SPACE = regex.compile(r"\s+")
@@ -180,7 +180,7 @@ class Tokenizer:
 
     def _learn(self, chunks: set[str]) -> None:
         """Remember the decimal ids, joined by spaces, of white-space chunks."""
-        if len(self.memory) > 1 << 20:
+        if len(self.memory) > 1 << 19:
             self.memory.clear()
         order = sorted(chunks)
         pieces = [_SPLIT.findall(c) for c in order]
@@ -215,7 +215,7 @@ class Tokenizer:
                 cut.append(self.chunks(t))
         fresh = {c for row in cut for c in row if c.__class__ is str and c not in self.memory}
         if fresh:
-            if len(self.memory) > 1 << 20:
+            if len(self.memory) > 1 << 19:
                 self.memory.clear()
                 fresh = {c for row in cut for c in row if c.__class__ is str}
             self._learn(fresh)
@@ -235,6 +235,10 @@ class Tokenizer:
 _LOADED: dict[str, Tokenizer] = {}
 
 
+def _forget() -> None:
+    _LOADED.clear()
+
+
 def loaded(path: str) -> Tokenizer:
     if path not in _LOADED:
         _LOADED[path] = Tokenizer(path)
@@ -261,4 +265,4 @@ def encode(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "
                 yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(left, kinds[0]), pa.array(right, kinds[1])], names=["doc_id", "n_tokens", *names])
 
     kind = "string, decoded_sha256 string" if digests else "array<int>, decoded string"
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, f"doc_id long, n_tokens long, {names[0]} {kind}")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(worker(run, "bpe", _forget), f"doc_id long, n_tokens long, {names[0]} {kind}")

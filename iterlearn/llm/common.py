@@ -80,6 +80,37 @@ def training_row(doc_id: Column, modulus: int, held: int) -> Column:
     return F.crc32(doc_id.cast("string")) % modulus != held
 
 
+_REMEMBERED: dict[str, object] = {}
+
+
+def worker(fn, name: str = "", clear=None):
+    """Wrap a task function over Arrow batches for reused Python workers.
+
+    At its start what other operators remember there (word caches) is dropped, so caches of several
+    stages never add up; at its end unused memory goes back to the system.
+    """
+
+    def run(batches):
+        import ctypes
+
+        import pyarrow as pa
+
+        for other in [k for k in _REMEMBERED if k != name]:
+            _REMEMBERED.pop(other)()
+        if clear:
+            _REMEMBERED[name] = clear
+        try:
+            yield from fn(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except (OSError, AttributeError):  # another C library: it trims by itself or not at all
+                pass
+
+    return run
+
+
 def text_bytes(column) -> list[bytes]:
     """UTF-8 bytes of an Arrow string column; null becomes empty."""
     import pyarrow as pa

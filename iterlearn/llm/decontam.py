@@ -22,7 +22,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import blocks, materialize, ship_package
+from .common import blocks, materialize, ship_package, worker
 
 _WORD = regex.compile(r"[\p{L}\p{N}]+")
 #: Seed masks, 1 for a compared word and 0 for an ignored one.
@@ -33,7 +33,7 @@ class _Codes(dict):
     def __missing__(self, word: str) -> int:
         from xxhash import xxh64_intdigest
 
-        if len(self) > 1 << 20:
+        if len(self) > 1 << 18:
             self.clear()
         x = self[word] = xxh64_intdigest(word.encode())
         return x
@@ -42,6 +42,10 @@ class _Codes(dict):
 _CODES = _Codes()
 
 
+def _forget() -> None:
+    _CODES.clear()
+
+
 def word_codes(text: str | None) -> np.ndarray:
     words = _WORD.findall(text.lower()) if text else []
     return np.fromiter(map(_CODES.__getitem__, words), np.uint64, len(words))
@@ -122,7 +126,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
                 found = [finder(t) for t in batch.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([bool(f) for f in found]), pa.array([len(f) for f in found], pa.int32()), pa.array(found, pa.list_(pa.int64()))], names=["doc_id", "contaminated", "n_items", "items"])
 
-    return rows.mapInArrow(run, "doc_id long, contaminated boolean, n_items int, items array<long>")
+    return rows.mapInArrow(worker(run, "decontam", _forget), "doc_id long, contaminated boolean, n_items int, items array<long>")
 
 
 def _finder(items: DataFrame, stretch: int, agree: float, least: int, most_seeds: int):
@@ -161,11 +165,11 @@ def _joined(rows: DataFrame, items: DataFrame, stretch: int, agree: float, least
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(good)), batch.column(1).filter(pa.array(good))], names=["key", "item_id"])
 
     keyed = rows.select(F.xxhash64("doc_id", "text").alias("key"), "text")
-    left = keyed.mapInArrow(seeds, "key long, h long")
+    left = keyed.mapInArrow(worker(seeds, "decontam", _forget), "key long, h long")
     right = items.select("item_id", "item_text").mapInArrow(seeds, "key long, h long").select(F.col("key").alias("item_id"), "h")
     pairs = materialize(left.join(right, "h").select("key", "item_id").distinct(), "pairs")
     full = pairs.join(keyed.dropDuplicates(["key"]), "key").join(items, "item_id").select("key", "item_id", "text", "item_text")
-    found = full.mapInArrow(verify, "key long, item_id long").groupBy("key").agg(F.sort_array(F.collect_set("item_id")).alias("items"))
+    found = full.mapInArrow(worker(verify, "decontam", _forget), "key long, item_id long").groupBy("key").agg(F.sort_array(F.collect_set("item_id")).alias("items"))
     out = rows.select("doc_id", F.xxhash64("doc_id", "text").alias("key")).join(found, "key", "left")
     items_or_none = F.coalesce("items", F.array().cast("array<long>"))
     return out.select("doc_id", F.col("items").isNotNull().alias("contaminated"), F.size(items_or_none).cast("int").alias("n_items"), items_or_none.alias("items"))
@@ -187,4 +191,4 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, stretch: int = 13,
             for batch in blocks(whole, 4 << 20, at):
                 yield batch.filter(pa.array([not finder(t) for t in batch.column(at).to_pylist()], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(worker(run, "decontam", _forget), docs.schema)

@@ -21,7 +21,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import blocks, ship_package, training_row
+from .common import blocks, ship_package, training_row, worker
 
 _WORD = regex.compile(r"[\p{L}\p{M}]+")
 LONGEST = 6
@@ -133,4 +133,4 @@ def identify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: st
                 lang, score = held.value.predict(batch.column(1).to_pylist())
                 yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(lang, pa.string()), pa.array(score, pa.float64())], names=["doc_id", "lang_pred", "score"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(worker(run, "langid", lambda: held.value._start()), "doc_id long, lang_pred string, score double")

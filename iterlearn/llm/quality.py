@@ -43,6 +43,10 @@ class Model:
                 out[i] = 2 * (y - x) / (x + y)
         return out
 
+    def forget(self) -> None:
+        """Drop the prepared dictionaries."""
+        self.pair = None
+
     def __call__(self, texts: list[str]) -> np.ndarray:
         return self.level.predict(self.difference(texts))
 

@@ -23,7 +23,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import blocks, connected_components, materialize, ship_package, text_bytes
+from .common import blocks, connected_components, materialize, ship_package, text_bytes, worker
 
 #: Bytes 0x41-0x5A to 0x61-0x7A, the hash seed of the fingerprint.
 _LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
@@ -76,7 +76,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
                 values = [fingerprint(t, width, parts) for t in text_bytes(batch.column(1))]
                 yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), *[pa.array([v[k] for v in values], pa.int64()) for k in range(parts)]], names=names)
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, ", ".join(f"{n} long" for n in names))
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(worker(run), ", ".join(f"{n} long" for n in names))
 
 
 def covering_masks(radius: int = 2, bits: int = 64) -> list[int]:

@@ -30,7 +30,7 @@ import gc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import blocks, discard, materialize, ship_package, text_bytes
+from .common import blocks, discard, materialize, ship_package, text_bytes, worker
 
 _BITS = 32_768  # bits in a row of Spark's bitmap aggregate
 
@@ -41,7 +41,7 @@ class _Codes(dict):
     def __missing__(self, word: bytes) -> int:
         from xxhash import xxh64_intdigest
 
-        if len(self) > 1 << 20:
+        if len(self) > 1 << 18:
             self.clear()
         x = self[word] = xxh64_intdigest(word)
         return x
@@ -50,6 +50,10 @@ class _Codes(dict):
 _CODES = _Codes()
 
 
+def _forget() -> None:
+    _CODES.clear()
+
+
 def _anchors(texts: list[bytes], window: int, gram: int):
     """Word hashes of all texts in a row, and runs of windows that share an anchor.
 
@@ -115,7 +119,7 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                 yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(ids[done + own])], names=["m", "doc_id"])
                 done += batch.num_rows
 
-    seen = rows.select("doc_id", "text").mapInArrow(anchors, "m long, doc_id long")
+    seen = rows.select("doc_id", "text").mapInArrow(worker(anchors, "substring", _forget), "m long, doc_id long")
     shared = seen.groupBy("m").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b"), F.count(F.lit(1)).alias("n")).where("a < b").select("m", "n")
     shared = materialize(shared, "anchors")
     free_shuffles(spark)
@@ -160,7 +164,7 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                 yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids[done + own]), pa.array(th[done + own]), pa.array((begin - first[own]).astype(np.int32)), pa.array(np.isin(key, held.value)), pa.array(codes, pa.binary())], names=["m", "doc_id", "th", "pos", "hot", "codes"])
                 done += batch.num_rows
 
-    runs = source.mapInArrow(suffixes, "m long, doc_id long, th long, pos int, hot boolean, codes binary")
+    runs = source.mapInArrow(worker(suffixes, "substring", _forget), "m long, doc_id long, th long, pos int, hot boolean, codes binary")
     width = 4 * window
 
     def tree(tab):
@@ -266,7 +270,7 @@ def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 kept, n, gone = zip(*done, strict=True) if done else ((), (), ())
                 yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1).cast(pa.string()), pa.array(kept, pa.string()), pa.array(n, pa.int64()), pa.array(gone, pa.int64())], names=["doc_id", "text", "kept", "n_words", "n_removed"])
 
-    return joined.mapInArrow(cut, "doc_id long, text string, kept string, n_words long, n_removed long")
+    return joined.mapInArrow(worker(cut), "doc_id long, text string, kept string, n_words long, n_removed long")
 
 
 def rewrite(docs: DataFrame, window: int = 13, **kw) -> DataFrame:
@@ -289,5 +293,5 @@ def rewrite(docs: DataFrame, window: int = 13, **kw) -> DataFrame:
                 columns[at] = pa.array(new, columns[at].type)
                 yield pa.RecordBatch.from_arrays(columns, names=names)
 
-    out = joined.mapInArrow(cut, docs.schema)
+    out = joined.mapInArrow(worker(cut), docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .boost import Boosted, Isotonic
-from .common import blocks, ship_package, training_row
+from .common import blocks, ship_package, training_row, worker
 
 #: Common insults, and second-person pronouns in four languages.
 INSULTS = frozenset("idiot moron stupid loser scum trash clown pathetic worthless disgusting imbecile dumb dumbass bastard bitch asshole fuck shit whore slut cretin idiota imbécil estúpido basura asqueroso puta mierda crétin stupide ordure dégoûtant connard salope merde dummkopf arschloch scheiße abschaum widerlich".split())
@@ -68,7 +68,7 @@ def lexicon(texts: list[str], toxic: list[int], least: float = 24.0, lift: float
 class Hits:
     """Lexicon lookup of a word, remembered: bit 0 learned word, bit 1 learned beginning, bit 2 fixed list."""
 
-    def __init__(self, learned, most: int = 1 << 19):
+    def __init__(self, learned, most: int = 1 << 18):
         self.learned, self.most, self.seen = learned, most, {}
 
     def __call__(self, w: str) -> int:
@@ -121,6 +121,10 @@ class Model:
         self.learned, self.trees, self.level = state
         self.hits = None
 
+    def forget(self) -> None:
+        """Drop the remembered words."""
+        self.hits = None
+
     def __call__(self, texts: list[str]) -> np.ndarray:
         if self.hits is None:
             self.hits = Hits(self.learned)
@@ -190,7 +194,7 @@ def score_texts(docs: DataFrame, model, id_col: str = "doc_id", text_col: str =
                 texts = [t or "" for t in batch.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(held.value(texts), pa.float64())], names=["doc_id", "score"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, score double")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(worker(run, "scores", lambda: held.value.forget()), "doc_id long, score double")
 
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, sample: int = 6000) -> DataFrame:
@@ -213,4 +217,4 @@ def keep_where(docs: DataFrame, model, accept) -> DataFrame:
                 good = accept(held.value([t or "" for t in batch.column(at).to_pylist()]))
                 yield batch.filter(pa.array(good, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(worker(run, "scores", lambda: held.value.forget()), docs.schema)
