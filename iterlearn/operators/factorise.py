@@ -145,35 +145,58 @@ def rmse(p: DataFrame, q: DataFrame, r: DataFrame) -> float:
 
 
 def half_step(r: DataFrame, other: DataFrame, own: str, side: str, dim: int, lam: float, reg: str = "weighted") -> DataFrame:
-    """Solve every row's ridge system: lower Gram half and right side are sums in the JVM (combined before
-    the shuffle), the solves are batched Cholesky factorisations per Arrow batch.
+    """Solve every row's ridge system.
 
-    A row with a singular system (ridge 0 and too few ratings) raises.
+    Ranks 1 and 2: Gram sums combine before the shuffle and the solve is closed form, all in generated
+    code. Higher ranks: ratings with the other side's factors are routed to their row's partition and
+    sorted; a task walks them, one symmetric rank-k update a row of ratings, and solves in batches by
+    Cholesky. A row's state is one k x k matrix, whatever its number of ratings. A row with a singular
+    system (ridge 0 and too few ratings) raises.
     """
     j = r.select(F.col(own).alias("id"), F.col(side).alias("o"), "r").join(other.select(F.col("id").alias("o"), "f"), "o")
-    gram = [F.sum(F.col("f")[a] * F.col("f")[b]).alias(f"g{a}_{b}") for a in range(dim) for b in range(a + 1)]
-    sums = j.groupBy("id").agg(*gram, *[F.sum(F.col("f")[a] * F.col("r")).alias(f"v{a}") for a in range(dim)], F.count(F.lit(1)).alias("n"))
     if dim <= 2:
+        gram = [F.sum(F.col("f")[a] * F.col("f")[b]).alias(f"g{a}_{b}") for a in range(dim) for b in range(a + 1)]
+        sums = j.groupBy("id").agg(*gram, *[F.sum(F.col("f")[a] * F.col("r")).alias(f"v{a}") for a in range(dim)], F.count(F.lit(1)).alias("n"))
         return _closed(sums, dim, lam, reg)
-    packed = sums.select("id", F.array(*[f"g{a}_{b}" for a in range(dim) for b in range(a + 1)]).alias("g"), F.array(*[f"v{a}" for a in range(dim)]).alias("v"), "n")
 
     def run(batches):
         import pyarrow as pa
 
         from ..functions.kernels import matrix_of, solve_spd
 
-        low = np.tril_indices(dim)
+        at_once = max(1, (1 << 21) // (dim * dim))
+        ids, grams, rights, counts = [], [], [], []
+
+        def solved(k: int):
+            g, n = np.array(grams[:k]), np.array(counts[:k], float)
+            g[:, np.arange(dim), np.arange(dim)] += lam * (n if reg == "weighted" else np.ones(k))[:, None]
+            x = solve_spd(g, np.array(rights[:k]))
+            out = pa.RecordBatch.from_arrays([pa.array(ids[:k], pa.int64()), pa.array(x.tolist(), pa.list_(pa.float64()))], names=["id", "f"])
+            del ids[:k], grams[:k], rights[:k], counts[:k]
+            return out
+
         for b in batches:
             if not b.num_rows:
                 continue
-            g = np.zeros((b.num_rows, dim, dim))
-            g[:, low[0], low[1]] = matrix_of(b.column(1))
-            g[:, low[1], low[0]] = g[:, low[0], low[1]]
-            scale = b.column(3).to_numpy() if reg == "weighted" else np.ones(b.num_rows)
-            g[:, np.arange(dim), np.arange(dim)] += lam * scale[:, None]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(solve_spd(g, matrix_of(b.column(2))).tolist(), pa.list_(pa.float64()))], names=["id", "f"])
-
-    return packed.mapInArrow(run, _FACTOR)
+            key, f, v = b.column(0).to_numpy(), matrix_of(b.column(1)), b.column(2).to_numpy(zero_copy_only=False)
+            edge = np.append(np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))), len(key))
+            for lo, hi in zip(edge.tolist(), edge[1:].tolist(), strict=False):
+                x, y = f[lo:hi], v[lo:hi]
+                if ids and ids[-1] == key[lo]:  # the row went on in this batch
+                    grams[-1] += x.T @ x
+                    rights[-1] += x.T @ y
+                    counts[-1] += hi - lo
+                else:
+                    ids.append(int(key[lo]))
+                    grams.append(x.T @ x)
+                    rights.append(x.T @ y)
+                    counts.append(hi - lo)
+            while len(ids) > at_once:
+                yield solved(at_once)
+        while ids:
+            yield solved(min(at_once, len(ids)))
+
+    return j.select("id", "f", "r").repartition("id").sortWithinPartitions("id").mapInArrow(run, _FACTOR)
 
 
 def _closed(s: DataFrame, dim: int, lam: float, reg: str) -> DataFrame:
