@@ -143,9 +143,11 @@ def similar_groups(docs: DataFrame, width: int = 5, parts: int = 4, radius: int
     sizes = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     rows = materialize(rows.join(sizes, "key").join(points.select("id", F.array(*names).alias("f")), "id"), "covering")
     limit = int(64 * parts * (1 - agree))
-    apart = " + ".join(f"bit_count(p.f[{k}] ^ q.f[{k}])" for k in range(parts))
+    near = lambda x, y: "(" + " + ".join(f"bit_count({x}.f[{k}] ^ {y}.f[{k}])" for k in range(parts)) + f") <= {limit}"
     packed = rows.where(F.col("n") <= bucket).groupBy("key").agg(F.sort_array(F.collect_list(F.struct("id", "f"))).alias("xs"))
-    pairs = F.expr(f"flatten(transform(xs, (p, i) -> transform(filter(slice(xs, i + 2, size(xs)), q -> {apart} <= {limit}), q -> struct(p.id as a, q.id as b))))")
+    # a link whose two ends share an earlier neighbour adds nothing to the components: a crowd yields a star
+    fresh = f"{near('p', 'q')} and (i = 0 or not exists(slice(xs, 1, i), r -> {near('r', 'p')} and {near('r', 'q')}))"
+    pairs = F.expr(f"flatten(transform(xs, (p, i) -> transform(filter(slice(xs, i + 2, size(xs)), q -> {fresh}), q -> struct(p.id as a, q.id as b))))")
     direct = packed.select(F.explode(pairs).alias("e")).select("e.a", "e.b")
 
     def walk(tab):
