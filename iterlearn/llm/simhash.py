@@ -34,32 +34,46 @@ _SEED = 42
 _MIX = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93, 0xC2B2AE3D27D4EB4F, 0x94D049BB133111EB, 0xBF58476D1CE4E5B9, 0xFF51AFD7ED558CCD, 0xA24BAED4963EE407)
 
 
+def _spans(text: bytes, width: int) -> tuple[bytes, list[tuple[int, int]]]:
+    """The words joined by blanks, and begin and end of each shingle in them."""
+    import numpy as np
+
+    words = text.translate(_LOWER).split()
+    joined = b" ".join(words)
+    if len(words) <= width:
+        return joined, [(0, len(joined))] if words else []
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    begins = np.concatenate(([0], ends[: -width] + 1))
+    return joined, list(zip(begins.tolist(), ends[width - 1 :].tolist(), strict=True))
+
+
+def _votes(h, parts: int):
+    """How often each of ``parts`` x 64 bits is set in the (derived) hashes of shingles."""
+    import numpy as np
+
+    votes = np.zeros((parts, 64), np.int64)
+    for k in range(parts):
+        g = h
+        if k:
+            g = h.astype(np.uint64) * np.uint64(_MIX[k - 1])
+            g = ((g ^ (g >> np.uint64(31))) * np.uint64(_MIX[-1])).astype(">u8")
+        votes[k] = np.unpackbits(np.ascontiguousarray(g).view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
+    return votes
+
+
 def fingerprint(text: bytes, width: int = 3, parts: int = 1, chunk: int = 1 << 17) -> list[int]:
     """Fingerprint of one UTF-8 text: ``parts`` blocks of 64 bits (signed, as Spark's long); the first is the plain one."""
     import numpy as np
     from xxhash import xxh64_digest
 
-    words = text.translate(_LOWER).split()
-    if not words:
+    joined, spans = _spans(text, width)
+    if not spans:
         return [0] * parts
-    joined = b" ".join(words)
-    if len(words) <= width:
-        spans, n = [(0, len(joined))], 1
-    else:
-        ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
-        begins = np.concatenate(([0], ends[: -width] + 1))
-        n = len(words) - width + 1
-        spans = list(zip(begins.tolist(), ends[width - 1 :].tolist(), strict=True))
+    n = len(spans)
     votes = np.zeros((parts, 64), np.int64)
     for at in range(0, n, chunk):
         digests = b"".join([xxh64_digest(joined[a:b], _SEED) for a, b in spans[at : at + chunk]])
-        h = np.frombuffer(digests, ">u8")
-        for k in range(parts):
-            g = h
-            if k:
-                g = h.astype(np.uint64) * np.uint64(_MIX[k - 1])
-                g = ((g ^ (g >> np.uint64(31))) * np.uint64(_MIX[-1])).astype(">u8")
-            votes[k] += np.unpackbits(np.ascontiguousarray(g).view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
+        votes += _votes(np.frombuffer(digests, ">u8"), parts)
     return [int.from_bytes(np.packbits(2 * v > n).tobytes(), "big", signed=True) for v in votes]
 
 
@@ -124,31 +138,79 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return prints.join(of, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def similar_groups(docs: DataFrame, width: int = 5, parts: int = 4, radius: int = 4, agree: float = 0.85, bucket: int = 32) -> DataFrame:
-    """``(doc_id, component_id)`` per row whose id is not null: near-duplicates by ``parts`` x 64 fingerprint bits.
+def shingle_set(text: bytes, width: int):
+    """Sorted distinct 64-bit hashes of the shingles of one text."""
+    import numpy as np
+    from xxhash import xxh64_digest
+
+    joined, spans = _spans(text, width)
+    return np.unique(np.frombuffer(b"".join([xxh64_digest(joined[a:b], _SEED) for a, b in spans]), ">u8").astype(np.uint64))
+
+
+def set_print(s, parts: int, chunk: int = 1 << 17):
+    """``parts`` x 64 SimHash bits of a shingle set: every distinct shingle has one vote."""
+    import numpy as np
 
-    Two documents link if at least ``agree`` of all bits agree and they meet under some mask, which
-    the covering guarantees wherever some block of 64 differs in at most ``radius`` bits. 0.85 of the bits
-    corresponds to a shingle similarity of about 0.8. Distinct fingerprints are bucketed under
-    ``parts`` x (2^(radius+1) - 1) masks; buckets of one are dropped by a count, small ones compared
-    in the JVM, and each larger one is walked by breadth-first search in a task, comparing a visited
-    point with unvisited ones only, so a crowd of near copies costs one pass and emits a star.
+    votes = sum((_votes(s[at : at + chunk].astype(">u8"), parts) for at in range(0, len(s), chunk)), np.zeros((parts, 64), np.int64))
+    return [int.from_bytes(np.packbits(2 * v > len(s)).tobytes(), "big", signed=True) for v in votes]
+
+
+def band_keys(s, bands: int, depth: int):
+    """One key per band: a hash of ``depth`` minima of the set under odd multipliers; none for an empty set."""
+    import numpy as np
+
+    if not len(s):
+        return np.zeros(0, np.int64)
+    factors = np.random.default_rng(_SEED).integers(0, 1 << 64, bands * depth, np.uint64) | np.uint64(1)
+    least = np.full(len(factors), (1 << 64) - 1, np.uint64)
+    for at in range(0, len(s), 512):
+        np.minimum(least, (factors[:, None] * s[None, at : at + 512]).min(axis=1), out=least)
+    keys = np.arange(1, bands + 1, dtype=np.uint64)
+    for column in least.reshape(bands, depth).T:
+        keys = (keys ^ column) * np.uint64(_MIX[0])
+        keys ^= keys >> np.uint64(31)
+    return keys.view(np.int64)
+
+
+def similar_groups(docs: DataFrame, width: int = 5, alike: float = 0.8, bands: int = 24, depth: int = 5, parts: int = 4, apart: float = 0.375, bucket: int = 32) -> DataFrame:
+    """``(doc_id, component_id)`` per row whose id is not null: near-duplicates by their sets of shingles.
+
+    Two documents link if the Jaccard similarity of their shingle sets is at least ``alike``; this is
+    computed from the sets themselves. Pairs to compare meet in one of ``bands`` keys, each made of
+    ``depth`` minima of the set: at similarity J a pair is missed with probability
+    (1 - J^depth)^bands, 0.00007 at 0.8 and less above. Pairs whose ``parts`` x 64 SimHash bits differ in
+    more than ``apart`` of them are not compared (at 0.8 about 15 % differ, 19 % for the shortest texts,
+    with a deviation of 2.4 %). Equal sets are one point. Only points that share a key have their sets
+    written; each bucket is walked by breadth-first search in a task, a visited point against unvisited
+    ones only and ``bucket`` sets at a time, so a crowd of near copies costs one pass and emits a star.
     """
-    names = ["fp", *[f"fp{k}" for k in range(1, parts)]]
-    prints = materialize(fingerprints(docs, width=width, parts=parts).where("doc_id is not null"), "prints")
-    points = materialize(prints.groupBy(*names).agg(F.min("doc_id").alias("id")), "points")
-    masks = covering_masks(radius)
-    keys = F.array(*[F.xxhash64(F.lit(p), F.lit(t), F.col(n).bitwiseAND(F.lit(m))) for p, n in enumerate(names) for t, m in enumerate(masks)])
-    rows = points.select("id", F.explode(keys).alias("key"))
-    sizes = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    rows = materialize(rows.join(sizes, "key").join(points.select("id", F.array(*names).alias("f")), "id"), "covering")
-    limit = int(64 * parts * (1 - agree))
-    near = lambda x, y: "(" + " + ".join(f"bit_count({x}.f[{k}] ^ {y}.f[{k}])" for k in range(parts)) + f") <= {limit}"
-    packed = rows.where(F.col("n") <= bucket).groupBy("key").agg(F.sort_array(F.collect_list(F.struct("id", "f"))).alias("xs"))
-    # a link whose two ends share an earlier neighbour adds nothing to the components: a crowd yields a star
-    fresh = f"{near('p', 'q')} and (i = 0 or not exists(slice(xs, 1, i), r -> {near('r', 'p')} and {near('r', 'q')}))"
-    pairs = F.expr(f"flatten(transform(xs, (p, i) -> transform(filter(slice(xs, i + 2, size(xs)), q -> {fresh}), q -> struct(p.id as a, q.id as b))))")
-    direct = packed.select(F.explode(pairs).alias("e")).select("e.a", "e.b")
+    ship_package(docs.sparkSession)
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null")
+
+    def sketch(sets: bool):
+        def run(batches):
+            import pyarrow as pa
+            from xxhash import xxh64_intdigest
+
+            for whole in batches:
+                for batch in blocks(whole, 2 << 20):
+                    found = [shingle_set(t, width) for t in text_bytes(batch.column(1))]
+                    digests = pa.array([_signed(xxh64_intdigest(s.tobytes(), _SEED)) for s in found], pa.int64())
+                    prints = pa.array([set_print(s, parts) for s in found], pa.list_(pa.int64()))
+                    last = pa.array([s.view("int64") if sets else band_keys(s, bands, depth) for s in found], pa.list_(pa.int64()))
+                    yield pa.RecordBatch.from_arrays([batch.column(0), digests, prints, last], names=["id", "digest", "f", "shingles" if sets else "keys"])
+
+        return worker(run)
+
+    prints = materialize(texts.mapInArrow(sketch(False), "id long, digest long, f array<long>, keys array<long>").withColumnRenamed("id", "doc_id"), "prints")
+    points = materialize(prints.groupBy("digest", "f").agg(F.min("doc_id").alias("id"), F.any_value("keys").alias("keys")), "points")
+    rows = points.select("id", "digest", F.explode("keys").alias("key"))
+    sizes = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
+    rows = materialize(rows.join(sizes, "key"), "bands")
+    met = rows.select("id").distinct()
+    sets = texts.join(met, texts.doc_id == met.id, "left_semi").mapInArrow(sketch(True), "id long, digest long, f array<long>, shingles array<long>")
+    sets = materialize(sets.dropDuplicates(["id", "digest"]), "sets")
+    limit = int(64 * parts * apart)
 
     def walk(tab):
         import numpy as np
@@ -156,24 +218,37 @@ def similar_groups(docs: DataFrame, width: int = 5, parts: int = 4, radius: int
 
         ids = tab["id"].to_numpy()
         f = np.array(tab["f"].combine_chunks().flatten()).view(np.uint64).reshape(len(ids), -1)
-        order = np.argsort(ids)
-        ids, f = ids[order], f[order]
-        left, a, b = np.arange(len(ids)), [], []
+        column = tab["shingles"].combine_chunks()
+        ends, flat = np.asarray(column.offsets), np.asarray(column.values).view(np.uint64)
+        own = [flat[p:q] for p, q in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True)]
+        length = np.diff(ends)
+
+        def linked(x, others):
+            shared = np.zeros(len(others), np.int64)
+            for at in range(0, len(others), bucket):
+                some = others[at : at + bucket]
+                each = np.concatenate([own[k] for k in some])
+                place = np.minimum(np.searchsorted(own[x], each), len(own[x]) - 1)
+                shared[at : at + bucket] = np.add.reduceat(own[x][place] == each, np.cumsum(length[some]) - length[some], dtype=np.int64)
+            return shared >= alike * (length[x] + length[others] - shared) - 1e-9
+
+        left, a, b = np.argsort(ids, kind="stable"), [], []
         while len(left):
             queue, root, left = [left[0]], left[0], left[1:]
             while queue and len(left):
                 x = queue.pop()
                 hit = np.bitwise_count(f[left] ^ f[x]).sum(axis=1) <= limit
+                hit[hit] = linked(x, left[hit])
                 queue += left[hit].tolist()
                 b += ids[left[hit]].tolist()
                 a += [int(ids[root])] * int(hit.sum())
                 left = left[~hit]
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
-    crowded = rows.where(F.col("n") > bucket).groupBy("key").applyInArrow(walk, "a long, b long")
-    comp = connected_components(direct.unionByName(crowded), "a", "b")
-    of = points.join(comp, points.id == comp.node, "left").select(*names, F.coalesce("root", "id").alias("component_id"))
-    return prints.join(of, names).select("doc_id", "component_id")
+    links = rows.join(sets, ["id", "digest"]).groupBy("key").applyInArrow(walk, "a long, b long")
+    comp = connected_components(links, "a", "b")
+    of = points.join(comp, points.id == comp.node, "left").select("digest", "f", F.coalesce("root", "id").alias("component_id"))
+    return prints.join(of, ["digest", "f"]).select("doc_id", "component_id")
 
 
 def drop_near(docs: DataFrame, **kw) -> DataFrame:

@@ -138,6 +138,42 @@ def test_similar_groups_find_edited_copies(spark, bucket):
     assert kept == {k for k, c in enumerate(want) if c == k}
 
 
+def brute_jaccard(texts, width=5, alike=0.8):
+    """Components of all pairs whose sets of shingles have a Jaccard similarity of at least ``alike``."""
+    sets = []
+    for t in texts:
+        w = WORDS.findall("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t or ""))
+        sets.append({tuple(w[k : k + width]) for k in range(max(len(w) - width + 1, 1))} if w else set())
+    alike_pair = lambda x, y: len(x & y) >= alike * len(x | y)
+    pairs = [(a, b) for a in range(len(texts)) for b in range(a) if alike_pair(sets[a], sets[b])]
+    return brute_components(len(texts), pairs), pairs
+
+
+def test_similar_groups_match_brute_jaccard(spark):
+    rng = np.random.default_rng(18)
+    texts = []
+    for g in range(60):  # one to eight edits in 200 words: similarities from 0.66 to 0.95, most of them near 0.8
+        base = [f"g{g}w{x}" for x in rng.integers(0, 10**6, 200)]
+        copy = [*base]
+        for at in rng.choice(40, 1 + g % 8, replace=False):
+            copy[int(at) * 5] = "edited"
+        texts += [" ".join(base), " ".join(copy)]
+    crowd = [f"c{x}" for x in rng.integers(0, 10**6, 60)]
+    texts += [" ".join([*crowd, *(f"t{k}" for k in rng.integers(0, 10**6, 3))]) for _ in range(120)]
+    texts += [" ".join([*crowd, *["again and again and again"] * 40]), None, " ", "Two words", "two  words"]
+    want, pairs = brute_jaccard(texts)
+    got = {r.doc_id: r.component_id for r in simhash.similar_groups(docs_of(spark, texts)).collect()}
+    assert got == dict(enumerate(want)) and 24 < sum(a < 120 for a, _ in pairs) < 50
+
+
+def test_similar_groups_whole_table(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = sorted((r.doc_id, r.text) for r in docs.collect())
+    want, _ = brute_jaccard([t for _, t in rows])
+    got = {r.doc_id: r.component_id for r in simhash.similar_groups(docs).collect()}
+    assert got == {i: rows[c][0] for (i, _), c in zip(rows, want, strict=True)}
+
+
 # 2 -------------------------------------------------------------------------------------------------
 
 
