@@ -5,8 +5,9 @@ compared words at every position of the benchmark items and of the documents; eq
 hits. Around a hit the two texts are laid on top of each other and compared word by word: a
 document is contaminated by an item if some stretch of ``stretch`` aligned words (or the whole
 item, if shorter) agrees in at least ``agree`` of them, so substituted words are tolerated.
-Words are runs of letters and digits, lower-cased; items under ``least`` words are too short to
-tell from chance and match nothing.
+The masks of an item cover every pattern of substitutions that this accepts (``masks_for``), so no
+overlap is missed for want of a hit. Words are runs of letters and digits, lower-cased; items
+under ``least`` words are too short to tell from chance and match nothing.
 
 The benchmark side is held in every task while its seeds number at most ``most_seeds`` (checked by
 count); a larger one is joined by hash, pairs made distinct, then verified.
@@ -25,8 +26,24 @@ from pyspark.sql import functions as F
 from .common import blocks, materialize, ship_package, worker
 
 _WORD = regex.compile(r"[\p{L}\p{N}]+")
-#: Seed masks, 1 for a compared word and 0 for an ignored one.
-MASKS = ("1111111", "1110110111", "11011011011", "110100110101001")
+#: Seed masks, 1 for a compared word and 0 for an ignored one, by the length of the stretch and the words
+#: that may differ in it. However these lie in the stretch, one of its masks fits between them at some position.
+MASKS = {
+    (13, 2): ("11101111", "1100110111", "11101001011"),
+    (12, 2): ("110111", "11001011"),
+    (11, 2): ("1101011", "1100111"),
+    (10, 2): ("110111", "1101011", "1100111"),
+    (9, 1): ("110111",),
+    (8, 1): ("110111", "111011"),
+}
+
+
+def masks_for(words: int, stretch: int, agree: float) -> tuple[str, ...]:
+    """Masks that hit every accepted alignment with an item of so many words."""
+    need = min(stretch, words)
+    wrong = max(k for k in range(need + 1) if need - k >= agree * need)
+    # elsewhere: wrong words cut the stretch in wrong + 1 runs, the longest of at least this length
+    return MASKS.get((need, wrong)) or ("1" * max(need // (wrong + 1), 1),)
 
 
 class _Codes(dict):
@@ -77,22 +94,28 @@ def overlaps(doc: np.ndarray, item: np.ndarray, shift: int, stretch: int, agree:
 class Index:
     """Benchmark seeds: per mask sorted hashes with item and position."""
 
-    def __init__(self, items: list[tuple[int, np.ndarray]]):
-        self.items = items
-        self.tables = []
-        for mask in MASKS:
-            rows = [(seed_hashes(c, mask), k) for k, (_, c) in enumerate(items)]
-            h = np.concatenate([r for r, _ in rows]) if rows else np.zeros(0, np.uint64)
-            item = np.concatenate([np.full(len(r), k, np.int64) for r, k in rows]) if rows else np.zeros(0, np.int64)
-            pos = np.concatenate([np.arange(len(r)) for r, _ in rows]) if rows else np.zeros(0, np.int64)
+    def __init__(self, items: list[tuple[int, np.ndarray]], stretch: int = 13, agree: float = 0.8):
+        self.items, self.rule = items, (stretch, agree)
+        use: dict[str, list[int]] = {}
+        for k, (_, c) in enumerate(items):
+            for mask in masks_for(len(c), stretch, agree) if len(c) else ():
+                use.setdefault(mask, []).append(k)
+        self.tables = {}
+        for mask, of in use.items():
+            rows = [seed_hashes(items[k][1], mask) for k in of]
+            h = np.concatenate(rows)
+            item = np.repeat(of, [len(r) for r in rows])
+            pos = np.concatenate([np.arange(len(r)) for r in rows])
             order = np.argsort(h, kind="stable")
-            self.tables.append((h[order], item[order], pos[order]))
+            self.tables[mask] = (h[order], item[order], pos[order])
 
     def matches(self, doc: np.ndarray, stretch: int, agree: float) -> list[int]:
         """Ids of the items that contaminate a document."""
+        if (stretch, agree) != self.rule:
+            return Index(self.items, stretch, agree).matches(doc, stretch, agree)
         tried: set[tuple[int, int]] = set()
         found: set[int] = set()
-        for mask, (h, item, pos) in zip(MASKS, self.tables, strict=True):
+        for mask, (h, item, pos) in self.tables.items():
             own = seed_hashes(doc, mask)
             if not len(own) or not len(h):
                 continue
@@ -134,24 +157,35 @@ def _finder(items: DataFrame, stretch: int, agree: float, least: int, most_seeds
     spark = items.sparkSession
     ship_package(spark)
     words = items.agg(F.coalesce(F.sum(F.regexp_count("item_text", F.lit(r"[\p{L}\p{N}]+"))), F.lit(0))).first()[0]
-    if words * len(MASKS) > most_seeds:
+    if words * max(map(len, MASKS.values())) > most_seeds:
         return None
     kept = [(r.item_id, c) for r in items.collect() if len(c := word_codes(r.item_text)) >= least]
-    held = spark.sparkContext.broadcast(Index(sorted(kept, key=lambda x: x[0])))
+    held = spark.sparkContext.broadcast(Index(sorted(kept, key=lambda x: x[0]), stretch, agree))
     return lambda text: held.value.matches(word_codes(text), stretch, agree)
 
 
 def _joined(rows: DataFrame, items: DataFrame, stretch: int, agree: float, least: int) -> DataFrame:
     """The same result through a shuffle join of the seeds, for benchmarks of any size."""
 
-    def seeds(batches):
+    def lengths(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            n = np.unique([min(len(word_codes(t)), stretch) for t in batch.column(0).to_pylist()]).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(n)], names=["n"])
+
+    found = items.select("item_text").mapInArrow(worker(lengths, "decontam", _forget), "n long").distinct().collect()
+    every = sorted({m for r in found if r.n >= max(min(least, stretch), 1) for m in masks_for(r.n, stretch, agree)})
+
+    def seeds(batches, item: bool = False):
         import pyarrow as pa
 
         for whole in batches:
             for batch in blocks(whole, 4 << 20):
                 for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                     codes = word_codes(text)
-                    h = np.unique(np.concatenate([seed_hashes(codes, m) for m in MASKS]))
+                    masks = every if not item else masks_for(len(codes), stretch, agree) if len(codes) >= max(least, 1) else ()
+                    h = np.unique(np.concatenate([np.zeros(0, np.uint64), *[seed_hashes(codes, m) for m in masks]]))
                     yield pa.RecordBatch.from_arrays([pa.array(np.full(len(h), key)), pa.array(h.view(np.int64))], names=["key", "h"])
 
     def verify(batches):
@@ -161,12 +195,12 @@ def _joined(rows: DataFrame, items: DataFrame, stretch: int, agree: float, least
             good = []
             for doc, text in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
                 item = word_codes(text)
-                good.append(len(item) >= least and bool(Index([(0, item)]).matches(word_codes(doc), stretch, agree)))
+                good.append(len(item) >= least and bool(Index([(0, item)], stretch, agree).matches(word_codes(doc), stretch, agree)))
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(good)), batch.column(1).filter(pa.array(good))], names=["key", "item_id"])
 
     keyed = rows.select(F.xxhash64("doc_id", "text").alias("key"), "text")
     left = keyed.mapInArrow(worker(seeds, "decontam", _forget), "key long, h long")
-    right = items.select("item_id", "item_text").mapInArrow(seeds, "key long, h long").select(F.col("key").alias("item_id"), "h")
+    right = items.select("item_id", "item_text").mapInArrow(lambda batches: seeds(batches, True), "key long, h long").select(F.col("key").alias("item_id"), "h")
     pairs = materialize(left.join(right, "h").select("key", "item_id").distinct(), "pairs")
     full = pairs.join(keyed.dropDuplicates(["key"]), "key").join(items, "item_id").select("key", "item_id", "text", "item_text")
     found = full.mapInArrow(worker(verify, "decontam", _forget), "key long, item_id long").groupBy("key").agg(F.sort_array(F.collect_set("item_id")).alias("items"))

@@ -1,6 +1,7 @@
 """The ten operators against brute force, exact round trips or held-out accuracy, and their edge cases."""
 
 import hashlib
+import itertools
 import json
 import re
 import zlib
@@ -240,6 +241,46 @@ def test_contamination_tolerates_substitutions(spark):
     assert not decontam.contamination(docs_of(spark, texts), bench.limit(0)).where("contaminated").count()
 
 
+def test_masks_cover_every_accepted_substitution():
+    """All patterns of wrong words in items of 1 to 20 words, in the middle of a document."""
+    noise = np.arange(10**6, 10**6 + 50, dtype=np.uint64)
+    for n in range(1, 21):
+        item = np.arange(1, n + 1, dtype=np.uint64)
+        index, need = decontam.Index([(0, item)]), min(13, n)
+        wrong = next(k for k in range(need, -1, -1) if need - k >= 0.8 * need)
+        for at in range(n - need + 1):
+            for bad in itertools.combinations(range(need), wrong):
+                doc = np.concatenate((noise[:7], item[at : at + need], noise[20:24]))
+                doc[[7 + k for k in bad]] = 5 * 10**6
+                assert index.matches(doc, 13, 0.8) == [0]
+    for stretch, agree in ((6, 0.5), (9, 0.6), (15, 0.9)):
+        item = np.arange(1, stretch + 1, dtype=np.uint64)
+        wrong = next(k for k in range(stretch, -1, -1) if stretch - k >= agree * stretch)
+        for bad in itertools.combinations(range(stretch), wrong):
+            doc = np.concatenate((noise[:3], item))
+            doc[[3 + k for k in bad]] = 5 * 10**6
+            assert decontam.Index([(0, item)], stretch, agree).matches(doc, stretch, agree) == [0]
+
+
+def test_contamination_finds_regular_substitutions(spark):
+    """Every fifth word substituted, and short items with all the wrong words that they may have; held and joined."""
+    items = [(i, " ".join(f"i{i}w{k}" for k in range(n))) for i, n in enumerate((60, 13, 12, 11, 10, 9, 8))]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    texts, want = [], {}
+    for i, t in items:
+        w = t.split()
+        for phase in range(5):
+            need = min(13, len(w))
+            bad = [k for k in range(phase, len(w), 5)]
+            swapped = " ".join("other" if k in bad else x for k, x in enumerate(w))
+            fits = any(need - sum(a <= k < a + need for k in bad) >= 0.8 * need for a in range(len(w) - need + 1))
+            want[len(texts)] = [i] if fits else []
+            texts.append(f"some words before {swapped} and after")
+    assert sum(map(len, want.values())) > 20
+    for most in (4_000_000, 0):
+        assert {r.doc_id: list(r["items"]) for r in decontam.contamination(docs_of(spark, texts), bench, most_seeds=most).collect()} == want
+
+
 def test_contamination_whole_table(spark, sf):
     words = lambda t: re.findall(r"[^\W_]+", (t or "").lower())
     items = {r.item_id: words(r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()}
