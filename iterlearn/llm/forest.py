@@ -1,14 +1,15 @@
-"""Embedding near-duplicates by a forest of random-projection trees.
+"""Embedding near-duplicates: all pairs inside blocks, blocks by random-projection trees.
 
 Vectors are compared only inside a ``label``. Equal vectors collapse to one class first, so a
 crowd of exact copies is one row with a weight. A label of more than ``block`` classes is split by
-a few top trees, fitted on a bounded sample of ``sample`` vectors a label (hash order); every
+``top`` trees, fitted on a bounded sample of ``sample`` vectors a label (hash order); every
 class is routed by them, on both sides where its projection lies within the spill of a threshold.
-Inside a block, ``trees`` more trees halve the points at the median of a random projection,
-spilling ``spill`` standard deviations to both sides, down to leaves of ``leaf`` points; pairs in
-a leaf are verified in double precision and a pair found by several trees counts once. A pair that
-meets in several blocks belongs to the least block id the two share. Blocks return one row per
-class (its links, and its least linked class as a forest edge), never their pairs.
+The spill is at least the largest distance of a linked pair, so a node whose points all lie that
+close together is not split. A block that stays larger than ``block`` is cut into parts by hash, and each pair
+of parts is a block of its own. Inside a block every pair is compared, by products of
+matrices in single precision and in double precision close to the threshold. A link therefore is
+found in every block that its two classes share, and the least of these counts it. Blocks return one row per
+class (its links, and the least class that it reaches), never their pairs.
 
 Edge cases: a null label, a null or zero vector, or one with null or non-finite components or of a
 length other than the most frequent one links with nothing and is its own component; repeated
@@ -24,59 +25,37 @@ from pyspark.sql import functions as F
 from .common import connected_components, materialize, ship_package
 
 
-def _leaves(x, rng, leaf: int, spill: float, depth: int = 40):
-    """Index arrays of the leaves of one random spill tree over the rows of ``x``."""
+def block_links(x, raw, threshold: float, step: int = 96):
+    """Pairs ``(i, j)``, i < j, of rows whose cosine reaches the threshold; all pairs are compared, ``step`` rows at a time."""
     import numpy as np
 
-    stack = [(np.arange(len(x)), 0)]
-    while stack:
-        at, level = stack.pop()
-        if len(at) <= leaf or level >= depth:
-            yield at
-            continue
-        z = x[at] @ rng.standard_normal(x.shape[1])
-        mid, band = np.median(z), spill * z.std()
-        low, high = at[z <= mid + band], at[z >= mid - band]
-        if len(low) == len(at) or len(high) == len(at):  # nothing separates: halve by rank, with the spill of equals
-            cut = np.argsort(z, kind="stable")
-            half, over = len(at) // 2, max(leaf // 2, 1)
-            low, high = at[cut[: half + over]], at[cut[half - over :]]
-            if len(low) >= len(at):
-                yield at
-                continue
-        stack += [(low, level + 1), (high, level + 1)]
-
-
-def forest_pairs(x, threshold: float, trees: int, leaf: int, spill: float, seed: int):
-    """Sorted unique codes ``i * n + j`` (i < j) of verified pairs among unit rows of ``x``."""
-    import numpy as np
-
-    n, found = len(x), []
-    for t in range(trees if n > leaf else 1):
-        rng = np.random.default_rng((seed, t))
-        for at in _leaves(x, rng, leaf, spill):
-            for lo in range(0, len(at), 1024):
-                rows = at[lo : lo + 1024]
-                i, j = np.nonzero(x[rows] @ x[at].T >= threshold - 1e-9)
-                a, b = rows[i], at[j]
-                found.append((a * n + b)[a < b])
-        if len(found) > 64:
-            found = [np.unique(np.concatenate(found))]
-    return np.unique(np.concatenate(found)) if found else np.zeros(0, np.int64)
-
-
-def _exact(x, raw, codes, threshold: float):
-    """Keep the pairs whose cosine, from the raw components in double precision, reaches the threshold."""
+    n, single, norm = len(x), x.astype(np.float32), np.sqrt(np.einsum("ij,ij->i", raw, raw))
+    error = 1.2e-7 * (x.shape[1] + 16)  # bound of rounding in single precision, with room
+    for lo in range(0, n, step):
+        cos = single[lo : lo + step] @ single[lo:].T
+        i, j = np.nonzero(cos >= threshold - error)
+        close = cos[i, j] < threshold + error
+        i, j, close = i[i < j] + lo, j[i < j] + lo, close[i < j]
+        keep = ~close
+        for at in range(0, len(i), 1 << 16):
+            k = at + np.flatnonzero(close[at : at + (1 << 16)])
+            keep[k] = np.einsum("ij,ij->i", raw[i[k]], raw[j[k]]) / (norm[i[k]] * norm[j[k]]) >= threshold
+        yield i[keep], j[keep]
+
+
+def _hook(root, i, j) -> None:
+    """Join the components of linked rows; ``root`` maps each row to the least one of its component."""
     import numpy as np
 
-    n = len(x)
-    i, j = codes // n, codes % n
-    keep = np.zeros(len(codes), bool)
-    norm = np.sqrt(np.einsum("ij,ij->i", raw, raw))
-    for at in range(0, len(codes), 1 << 16):
-        s = slice(at, at + (1 << 16))
-        keep[s] = np.einsum("ij,ij->i", raw[i[s]], raw[j[s]]) / (norm[i[s]] * norm[j[s]]) >= threshold
-    return i[keep], j[keep]
+    while True:
+        a, b = root[i], root[j]
+        apart = a != b
+        if not apart.any():
+            return
+        i, j, a, b = i[apart], j[apart], a[apart], b[apart]
+        np.minimum.at(root, np.maximum(a, b), np.minimum(a, b))
+        while (root != root[root]).any():
+            root[:] = root[root]
 
 
 def _unit(vectors):
@@ -86,7 +65,7 @@ def _unit(vectors):
     return raw / np.sqrt(np.einsum("ij,ij->i", raw, raw))[:, None], raw
 
 
-def _route(x, trees, spill: float):
+def _route(x, trees, spill: float, reach: float):
     """Block ids of each row under the top trees (heap-numbered leaves, offset per tree)."""
     import numpy as np
 
@@ -101,11 +80,12 @@ def _route(x, trees, spill: float):
                 continue
             seed, mid, sd = nodes[node]
             z = x[at] @ np.random.default_rng(seed).standard_normal(x.shape[1])
-            stack += [(2 * node, at[z <= mid + spill * sd]), (2 * node + 1, at[z >= mid - spill * sd])]
+            band = max(spill * sd, reach)
+            stack += [(2 * node, at[z <= mid + band]), (2 * node + 1, at[z >= mid - band])]
     return out
 
 
-def _top_trees(x, count: int, block: int, total: int, spill: float, seed: int):
+def _top_trees(x, count: int, block: int, total: int, spill: float, seed: int, reach: float):
     """Top trees over a sample ``x`` of ``total`` vectors, split until a leaf stands for at most ``block``."""
     import numpy as np
 
@@ -121,16 +101,19 @@ def _top_trees(x, count: int, block: int, total: int, spill: float, seed: int):
             own = (seed, t, node)
             z = x[at] @ np.random.default_rng(own).standard_normal(x.shape[1])
             mid, sd = float(np.median(z)), float(z.std())
-            low, high = at[z <= mid + spill * sd], at[z >= mid - spill * sd]
+            band = max(spill * sd, reach)
+            low, high = at[z <= mid + band], at[z >= mid - band]
             if max(len(low), len(high)) > 0.9 * len(at):
                 continue
             nodes[node] = (own, mid, sd)
             stack += [(2 * node, low), (2 * node + 1, high)]
+        if not nodes:  # one block of all rows: other trees find nothing more
+            return [{}]
         out.append(nodes)
     return out
 
 
-def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label", threshold: float = 0.93, trees: int = 8, leaf: int = 96, spill: float = 0.25, block: int = 20_000, top: int = 3, sample: int = 4_000, seed: int = 7) -> DataFrame:
+def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label", threshold: float = 0.93, leaf: int = 96, spill: float = 0.25, block: int = 20_000, top: int = 3, sample: int = 4_000, seed: int = 7) -> DataFrame:
     """``(vec_id, n_links, component_id, kept)`` for every row."""
     import numpy as np
 
@@ -145,33 +128,55 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
     classes = keyed.where("key is not null").groupBy("label", "key").agg(F.min("vec_id").alias("rep"), F.countDistinct("vec_id").alias("weight"), F.any_value("v").alias("v"))
     classes = materialize(classes.select("rep", "label", "key", "weight", "v"), "classes")
     sizes = {(r.label, r.dim): r.n for r in classes.groupBy("label", F.size("v").alias("dim")).agg(F.count(F.lit(1)).alias("n")).collect()}
-    models = {}
+    models, reach = {}, max(2 - 2 * threshold, 0.0) ** 0.5  # the largest distance of two linked unit vectors
     for (label, dim), n in sizes.items():
         if n > block:
             part = classes.where((F.col("label") == label) & (F.size("v") == dim)).orderBy(F.xxhash64("rep")).limit(sample).select("v").collect()
-            models[label, dim] = _top_trees(_unit([r.v for r in part])[0], top, block, n, spill, seed)
+            models[label, dim] = _top_trees(_unit([r.v for r in part])[0], top, block, n, spill, seed, reach)
     held = spark.sparkContext.broadcast(models)  # thresholds only: a few numbers for each block
 
     def route(batches):
         import pyarrow as pa
 
         for batch in batches:
-            rows = {k: [] for k in ("rep", "label", "dim", "block", "all")}
             rep, label, vectors = batch["rep"].to_pylist(), batch["label"].to_pylist(), batch["v"].to_pylist()
+            dims, every = [len(v) for v in vectors], [[1]] * len(rep)
             alike: dict[tuple, list[int]] = {}
-            for k, v in enumerate(vectors):
-                alike.setdefault((label[k], len(v)), []).append(k)
-            for (y, dim), at in alike.items():  # one pass down the trees for all rows of a label
-                trees = held.value.get((y, dim))
-                own = _route(_unit([vectors[k] for k in at])[0], trees, spill) if trees else [[1]] * len(at)
-                for k, ids in zip(at, own, strict=True):
-                    for b in ids:
-                        for name, x in zip(rows, (rep[k], y, dim, b, sorted(ids)), strict=True):
-                            rows[name].append(x)
+            for k, at in enumerate(zip(label, dims, strict=True)):
+                alike.setdefault(at, []).append(k)
+            for at, rows in alike.items():  # one pass down the trees for all rows of a label
+                if held.value.get(at):
+                    for k, ids in zip(rows, _route(_unit([vectors[k] for k in rows])[0], held.value[at], spill, reach), strict=True):
+                        every[k] = ids
+            yield pa.RecordBatch.from_arrays([pa.array(rep, pa.int64()), pa.array(label, pa.int64()), pa.array(dims, pa.int32()), pa.array(every, pa.list_(pa.int64()))], names=["rep", "label", "dim", "all"])
+
+    def divide(batches):
+        """One row per block of a class; in a block cut into parts, one per pair of parts."""
+        import pyarrow as pa
+
+        for batch in batches:
+            rows = {k: [] for k in ("rep", "label", "dim", "block", "all")}
+            for rep, label, dim, every in zip(*(batch[k].to_pylist() for k in ("rep", "label", "dim", "all")), strict=True):
+                ids = []
+                for b in every:
+                    if (found := cut.value.get((label, dim, b))) is None:
+                        ids.append(b)
+                        continue
+                    number, parts = found
+                    own = (rep * 0x9E3779B97F4A7C15 >> 32 & 0xFFFFFFFF) % parts
+                    ids += [(1 << 62) + (number << 32) + (min(own, o) << 16) + max(own, o) for o in range(parts) if o != own]
+                for b in ids:
+                    for name, x in zip(rows, (rep, label, dim, b, sorted(ids)), strict=True):
+                        rows[name].append(x)
             yield pa.RecordBatch.from_arrays([pa.array(rows["rep"], pa.int64()), pa.array(rows["label"], pa.int64()), pa.array(rows["dim"], pa.int32()), pa.array(rows["block"], pa.int64()), pa.array(rows["all"], pa.list_(pa.int64()))], names=list(rows))
 
-    routed = classes.select("rep", "label", "v").mapInArrow(route, "rep long, label long, dim int, block long, all array<long>")
-    routed = routed.join(classes.select("rep", "label", "weight", "v"), ["rep", "label"]) if models else classes.select("rep", "label", F.size("v").alias("dim"), F.lit(1).cast("long").alias("block"), F.array(F.lit(1).cast("long")).alias("all"), "weight", "v")
+    if models:
+        routed = materialize(classes.select("rep", "label", "v").mapInArrow(route, "rep long, label long, dim int, all array<long>"), "routed")
+        large = routed.select("label", "dim", F.explode("all").alias("block")).groupBy("label", "dim", "block").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > block).collect()
+        cut = spark.sparkContext.broadcast({(r.label, r.dim, r.block): (k, -(-2 * r.n // block)) for k, r in enumerate(large)})
+        routed = routed.mapInArrow(divide, "rep long, label long, dim int, block long, all array<long>").join(classes.select("rep", "label", "weight", "v"), ["rep", "label"])
+    else:
+        routed = classes.select("rep", "label", F.size("v").alias("dim"), F.lit(1).cast("long").alias("block"), F.array(F.lit(1).cast("long")).alias("all"), "weight", "v")
 
     def search(tab):
         import pyarrow as pa
@@ -181,24 +186,27 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "emb
         rep, weight = rep[order], tab["weight"].to_numpy()[order]
         flat = tab["v"].combine_chunks().flatten().to_numpy(zero_copy_only=False)
         x, raw = _unit(flat.reshape(len(rep), -1)[order])
-        i, j = _exact(x, raw, forest_pairs(x, threshold, trees, leaf, spill, seed), threshold)
-        owns = [tab["all"][int(k)].as_py() for k in order]
-        if any(len(o) > 1 for o in owns):
-            here = tab["block"][0].as_py()
-            mine = np.fromiter((min(set(owns[a]) & set(owns[b])) == here for a, b in zip(i, j, strict=True)), bool, len(i))
-            links_i, links_j = i[mine], j[mine]
-        else:
-            links_i, links_j = i, j
-        links = np.bincount(links_i, weight[links_j], len(rep)) + np.bincount(links_j, weight[links_i], len(rep))
-        root = np.arange(len(rep))  # least index reached inside the block
-        while len(i):
-            low = np.minimum(root[i], root[j])
-            before = root.copy()
-            np.minimum.at(root, i, low)
-            np.minimum.at(root, j, low)
-            root = root[root]
-            if (root == before).all():
-                break
+        owns = [tuple(tab["all"][int(k)].as_py()) for k in order]
+        here = tab["block"][0].as_py()
+        kinds = {o: k for k, o in enumerate(dict.fromkeys(owns))}
+        sets, kind = [set(o) for o in kinds], np.fromiter((kinds[o] for o in owns), np.int64, len(owns))
+        counted: dict[int, bool] = {}  # by the two lists of blocks: is this the least block that they share?
+
+        def mine(i, j):
+            code = kind[i] * len(sets) + kind[j]
+            different, place = np.unique(code, return_inverse=True)
+            for c in different.tolist():
+                if c not in counted:
+                    counted[c] = min(sets[c // len(sets)] & sets[c % len(sets)]) == here
+            return np.fromiter((counted[c] for c in different.tolist()), bool, len(different))[place]
+
+        links, root = np.zeros(len(rep)), np.arange(len(rep))  # root: least index reached inside the block
+        for i, j in block_links(x, raw, threshold, leaf):
+            _hook(root, i, j)
+            if len(sets) > 1 or len(owns[0]) > 1:
+                here_too = mine(i, j)
+                i, j = i[here_too], j[here_too]
+            links += np.bincount(i, weight[j], len(rep)) + np.bincount(j, weight[i], len(rep))
         return pa.table({"rep": pa.array(rep, pa.int64()), "links": pa.array(links.astype(np.int64)), "to": pa.array(rep[root], pa.int64())})
 
     found = materialize(routed.groupBy("label", "dim", "block").applyInArrow(search, "rep long, links long, to long"), "links")

@@ -509,6 +509,21 @@ def test_forest_links(spark, kw):
     assert forest.near_vectors(df.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("kw", [{}, {"block": 400, "sample": 300}])
+def test_forest_crowds_of_distinct_vectors(spark, kw):
+    """A crowd around one centre, links at the edge of the threshold, among vectors that link with nothing."""
+    rng = np.random.default_rng(16)
+    centre = rng.standard_normal(64)
+    x = np.concatenate((centre + 0.27 * rng.standard_normal((2000, 64)), rng.standard_normal((500, 64))))
+    x = x[rng.permutation(len(x))]
+    unit = x / np.linalg.norm(x, axis=1)[:, None]
+    sim = (unit @ unit.T >= 0.93) & ~np.eye(len(x), dtype=bool)
+    df = spark.createDataFrame([(k, v.tolist(), 3) for k, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    got = {r.vec_id: (r.n_links, r.component_id) for r in forest.near_vectors(df, **kw).collect()}
+    comp = brute_components(len(x), [(int(a), int(b)) for a, b in np.argwhere(np.triu(sim))])
+    assert sim.sum() > 100_000 and got == {k: (int(sim[k].sum()), comp[k]) for k in range(len(x))}
+
+
 def test_forest_whole_table(spark):
     sf = "/root/testdata/sf0.1"
     rows = [(r.vec_id, r.embedding, r.label) for r in spark.read.parquet(f"{sf}/embeddings.parquet").collect()]
