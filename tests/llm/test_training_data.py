@@ -202,7 +202,7 @@ def test_substring_whole_table(spark, sf):
     assert got == plain_substring(texts)
 
 
-@pytest.mark.parametrize("kw", [{}, {"hot": 2}, {"sketch_bytes": 0}, {"hot": 1, "sketch_bytes": 0, "group_rows": 3}])
+@pytest.mark.parametrize("kw", [{}, {"hot": 2}, {"sketch_bytes": 0}, {"hot": 1, "sketch_bytes": 0, "group_words": 3}, {"sketch_bytes": 0, "group_words": 3}])
 def test_substring_edges(spark, kw):
     rng = np.random.default_rng(5)
     passage = " ".join(f"p{i}" for i in range(60))
@@ -220,6 +220,32 @@ def test_substring_null_and_repeated_ids(spark):
     assert got == [(0, 0), (1, 0), (1, 0), (2, 30)]
 
 
+@pytest.mark.parametrize("kw", [{}, {"hot": 1}])
+def test_substring_colliding_word_hashes(spark, kw):
+    """Words whose 64-bit hashes share their upper halves are different words."""
+    import xxhash
+
+    halves, pairs = {}, []
+    for k in range(400_000):
+        w = f"w{k}"
+        other = halves.setdefault(xxhash.xxh64_intdigest(w.encode()) >> 32, w)
+        if other != w:
+            pairs.append((other, w))
+    assert len(pairs) >= 8
+    texts = [" ".join([*(f"a{g}x{i}" for i in range(6)), w, *(f"b{g}x{i}" for i in range(6))]) for g, p in enumerate(pairs[:12]) for w in p]
+    texts += [texts[0]]
+    rows = substring.without_repeats(docs_of(spark, texts), **kw).collect()
+    assert {r.doc_id: r.n_removed for r in rows} == {k: 13 * (k == len(texts) - 1) for k in range(len(texts))}
+
+
+def test_rewrite_with_clashing_names(spark):
+    t = " ".join(f"w{i}" for i in range(30))
+    df = spark.createDataFrame([(1, t, "x", 5, "y", "z"), (2, f"{t} tail", "x", 5, "y", "z"), (3, None, None, None, None, None)], "doc_id long, text string, _id string, _th int, spans string, row string")
+    got = {r.doc_id: tuple(r)[1:] for r in substring.rewrite(df).collect()}
+    assert got == {1: (t, "x", 5, "y", "z"), 2: ("tail", "x", 5, "y", "z"), 3: (None, None, None, None, None)}
+    assert substring.rewrite(df.limit(0)).columns == df.columns and substring.rewrite(df.limit(0)).count() == 0
+
+
 # 3 -------------------------------------------------------------------------------------------------
 
 
@@ -324,6 +350,51 @@ def test_html_inline_boilerplate_keeps_the_paragraph():
     assert html.extract(page) == "Real text, with a stop.\nSum: x < 3, and so on."
 
 
+def gold(page):
+    """The blocks of the article of a generated page, by its markup."""
+    import html as entities
+
+    body = re.search(r"<article>(.*?)(?:</article>|\Z)", page, re.S)[1]
+    parts = [re.sub(r"\s+", " ", entities.unescape(re.sub(r"<br>", " ", re.sub(r"</?b>", "", p)))).strip() for p in re.split(r"</?p>|</?h1>", body)]
+    return "\n".join(p for p in parts if p)
+
+
+def test_html_ratios_decide(spark, sf):
+    """Without the threshold nothing is right; without semantic tags, or with names that mislead, the ratios still find the text."""
+    pages = [r.html for r in spark.read.parquet(f"{sf}/pages.parquet").collect()]
+    plain = [p.replace("<article>", "<div>").replace("</article>", "</div>") for p in pages]
+    wrong = [p.replace("<div><h1", '<div class="post-social-history"><h1') for p in plain]
+    legal = [p.replace("<div><h1", '<div class="legal"><h1') for p in plain]
+    want = [gold(p) for p in pages]
+    assert sum(html.extract(p, cut=0.0) == w for p, w in zip(pages, want, strict=True)) == 0
+    assert [html.extract(p) for p in plain] == want
+    assert sum(html.extract(p) == w for p, w in zip(wrong, want, strict=True)) >= 0.95 * len(want)  # but for pages shorter than their footers
+
+    def share(texts):  # of words, F1 over all pages
+        got, true = [Counter(t.split()) for t in texts], [Counter(w.split()) for w in want]
+        return 2 * sum((g & t).total() for g, t in zip(got, true, strict=True)) / sum(g.total() + t.total() for g, t in zip(got, true, strict=True))
+
+    assert share([html.extract(p) for p in wrong]) > 0.99 and share([html.extract(p) for p in legal]) > 0.99
+    assert share([html.extract(p, evidence=False) for p in plain]) > 0.97  # no name read at all
+    assert html.extract('<div class="legal">Only legal text here, and it stays.</div>') == "Only legal text here, and it stays."
+
+
+def test_html_layout_without_names():
+    body = "<p>Text of a paragraph, that says something. Another sentence follows, with commas, and more.</p>" * 6
+    page = f"<body><div id=wrap><div id=a1><a href=/>Site</a> Best site</div><div id=b><ul><li><a href=1>One</a><li><a href=2>Two</a></ul></div><div id=c><h2>Title</h2>{body}<table><tr><td>Cell one<td>Two</table><ol><li>x<li>y<ul><li>z</ul></ol></div><div id=d><p>Some side text here.</p></div><div id=e>Bottom line, with text.</div></div>"
+    assert html.extract(page).split("\n") == ["Title", *["Text of a paragraph, that says something. Another sentence follows, with commas, and more."] * 6, "Cell one", "Two", "x", "y", "z"]
+
+
+def test_html_deep_pages_in_bounded_memory():
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    code = "import resource, sys; from iterlearn.llm import html\nfor p in ('<div>' * 200_000 + 'deep', '<div><li>' * 100_000 + 'deep' + '</b>' * 100_000, '<b>' + '<i>' * 100_000 + '</b>' * 100_000 + 'deep'):\n    assert html.extract(p) == 'deep'\nprint(resource.getrusage(resource.RUSAGE_SELF).ru_maxrss // 1024)"
+    run = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, timeout=120, cwd=Path(html.__file__).resolve().parents[2], check=True)
+    assert int(run.stdout) < 600
+
+
 def test_html_edges(spark):
     pages = spark.createDataFrame([(1, "u", None), (2, None, ""), (3, "u", "<p"), (4, "u", "plain text only"), (5, "u", "<div><span>" * 3000 + "deep"), (6, "u", "<article><p>cut off in the mid")], "page_id long, url string, html string")
     got = {r.page_id: r.text for r in html.main_text(pages).collect()}
@@ -333,12 +404,8 @@ def test_html_edges(spark):
 
 def test_html_whole_table(spark, sf):
     src = {r.page_id: r.html for r in spark.read.parquet(f"{sf}/pages.parquet").collect()}
-    import html as entities
-
     for r in queries.op4_html_extraction(spark, sf).collect():
-        body = re.search(r"<article>(.*?)(?:</article>|\Z)", src[r.page_id], re.S)[1]
-        parts = [re.sub(r"\s+", " ", entities.unescape(re.sub(r"<br>", " ", re.sub(r"</?b>", "", p)))).strip() for p in re.split(r"</?p>|</?h1>", body)]
-        assert r.text == "\n".join(p for p in parts if p) and r.n_chars == len(r.text)
+        assert r.text == gold(src[r.page_id]) and r.n_chars == len(r.text)
 
 
 # 5 -------------------------------------------------------------------------------------------------
@@ -488,7 +555,7 @@ def plain_vectors(rows, threshold=0.93):
     return out
 
 
-@pytest.mark.parametrize("kw", [{}, {"block": 60, "leaf": 16, "top": 4}])
+@pytest.mark.parametrize("kw", [{}, {"leaf": 60, "block": 30, "trees": 4}])
 def test_forest_links(spark, kw):
     rng = np.random.default_rng(6)
     rows = []
@@ -509,7 +576,7 @@ def test_forest_links(spark, kw):
     assert forest.near_vectors(df.limit(0)).count() == 0
 
 
-@pytest.mark.parametrize("kw", [{}, {"block": 400, "sample": 300}])
+@pytest.mark.parametrize("kw", [{}, {"leaf": 400, "block": 400, "sample": 300}])
 def test_forest_crowds_of_distinct_vectors(spark, kw):
     """A crowd around one centre, links at the edge of the threshold, among vectors that link with nothing."""
     rng = np.random.default_rng(16)
@@ -524,6 +591,30 @@ def test_forest_crowds_of_distinct_vectors(spark, kw):
     assert sim.sum() > 100_000 and got == {k: (int(sim[k].sum()), comp[k]) for k in range(len(x))}
 
 
+def link_counts(x, threshold=0.93, step=2000):
+    unit = (x / np.linalg.norm(x, axis=1)[:, None]).astype(np.float32)
+    return np.concatenate([(unit[k : k + step] @ unit.T >= threshold).sum(1) - 1 for k in range(0, len(x), step)])
+
+
+@pytest.mark.parametrize("n,rest", [(500, 3000), (4000, 2000), (20_000, 1000), (3000, 47_000)])
+def test_forest_recall_of_routed_crowds(spark, n, rest):
+    """Crowds of any size, and clusters among 50,000 vectors of one label, with the default leaves: 0.98 of the links, none too many."""
+    import pandas as pd
+
+    rng = np.random.default_rng(n)
+    seeds = np.repeat(rng.standard_normal((rest // 10, 64)), 10, axis=0)
+    x = np.concatenate((rng.standard_normal(64) + 0.2 * rng.standard_normal((n, 64)), seeds + 0.22 * rng.standard_normal(seeds.shape)))
+    x = x[rng.permutation(len(x))]
+    want = link_counts(x)
+    df = spark.createDataFrame(pd.DataFrame({"vec_id": np.arange(len(x)), "embedding": x.tolist(), "label": 1}), "vec_id long, embedding array<double>, label int")
+    got = np.zeros(len(x), int)
+    for r in forest.near_vectors(df.repartition(8)).collect():
+        got[r.vec_id] = r.n_links
+    crowd = want > n // 4
+    assert got.sum() >= 0.98 * want.sum() and got[~crowd].sum() >= 0.98 * want[~crowd].sum() and crowd.sum() >= n // 2
+    assert (got <= want + (want > 1000) * 3).all()  # the reference counts in single precision
+
+
 def test_forest_whole_table(spark):
     sf = "/root/testdata/sf0.1"
     rows = [(r.vec_id, r.embedding, r.label) for r in spark.read.parquet(f"{sf}/embeddings.parquet").collect()]
