@@ -7,9 +7,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.vector import seeded
-from ..plans.loop import cut
+from ..plans.loop import cut, drop, laid_out, stripe_labels
 
 _FACTOR = "id long, f array<double>"
+#: A block of factors (kind 0: own side, 1: other side, 2: error sums) as one row: ids ascending, factors in a row.
+_BLOCK = "kind int, block int, ids array<long>, f array<double>"
+#: Cells of the column factors up to which the error of an epoch gathers them in every stripe; beyond, ratings are joined.
+GATHER_CELLS = 16_000_000
 
 
 def start(ids: DataFrame, dim: int, key: str) -> DataFrame:
@@ -17,70 +21,200 @@ def start(ids: DataFrame, dim: int, key: str) -> DataFrame:
     return ids.select(F.col(key).alias("id")).distinct().select("id", F.array(*[seeded("id", F.lit(d)) for d in range(1, dim + 1)]).alias("f"))
 
 
+# blocks --------------------------------------------------------------------------------------------
+
+
+def block_of(column: str, w: int):
+    """Block 0..w-1 of an id: a multiplicative hash, since consecutive ids would pile up in few blocks."""
+    return F.pmod(F.pmod(F.pmod(F.col(column), F.lit(2147483647)) * F.lit(2654435761), F.lit(2147483647)), F.lit(w)).cast("int")
+
+
+def _label(block, labels: list[int]):
+    return F.element_at(F.array(*[F.lit(k).cast("int") for k in labels]), block + 1)
+
+
+def stripes_for(r: DataFrame, dim: int, w: int | None = None, per: int = 4_000_000, cells: int = 8_000_000) -> int:
+    """Number of stripes: at most ``per`` ratings and ``cells`` factor cells each; ``w`` if given."""
+    if w:
+        return w
+    n, users, items = r.agg(F.count(F.lit(1)), F.approx_count_distinct("u"), F.approx_count_distinct("i")).first()
+    return max(4, -(-n // per), -(-max(users, items) * dim // cells))
+
+
+def packed(r: DataFrame, w: int, labels: list[int], own: str, tag: str, order: list, diagonal: bool = False, rows: int = 1 << 16) -> DataFrame:
+    """Ratings in stripes of ``own``, laid out once: ``(stripe, k, diag, u, i, r)``, up to ``rows`` ratings a row, in ``order``.
+
+    With ``diagonal`` a folder holds the blocks whose column block is the stripe's number less ``diag``.
+    """
+    other = "i" if own == "u" else "u"
+    diag = F.pmod(block_of(own, w) - block_of(other, w), F.lit(w)) if diagonal else F.lit(0)
+    flat = r.select("u", "i", F.col("r").cast("double").alias("r"), _label(block_of(own, w), labels).alias("stripe"), diag.cast("int").alias("diag"))
+    flat = flat.repartition(w, "stripe").sortWithinPartitions("diag", *order)
+
+    def run(batches):
+        import pyarrow as pa
+
+        number = 0
+
+        def emit(part):
+            nonlocal number
+            number += 1
+            cut_at = pa.array([0, part.num_rows], pa.int32())
+            lists = [pa.ListArray.from_arrays(cut_at, pa.concat_arrays(part[c].chunks)) for c in ("u", "i", "r")]
+            return pa.RecordBatch.from_arrays([pa.array([part["stripe"][0].as_py()], pa.int32()), pa.array([number], pa.int32()), pa.array([part["diag"][0].as_py()], pa.int32()), *lists], names=["stripe", "k", "diag", "u", "i", "r"])
+
+        held = None
+        for b in batches:
+            t = pa.Table.from_batches([b])
+            held = pa.concat_tables([held, t]) if held is not None else t
+            while held.num_rows:
+                same = held["diag"].to_numpy()
+                end = min(int(np.searchsorted(same, same[0], "right")), rows)
+                if end == held.num_rows and end < rows:
+                    break
+                yield emit(held.slice(0, end))
+                held = held.slice(end)
+        if held is not None and held.num_rows:
+            yield emit(held)
+
+    schema = "stripe int, k int, diag int, u array<long>, i array<long>, r array<double>"
+    return laid_out(flat.mapInArrow(run, schema), tag, w, "stripe", "diag" if diagonal else None)
+
+
+def _unpacked(t):
+    """Ids and values of the ratings in packed rows, in their order."""
+    order = np.argsort(t["k"].to_numpy(), kind="stable")
+    t = t.take(order)
+    return tuple(t[c].combine_chunks().flatten().to_numpy(zero_copy_only=False) for c in ("u", "i", "r"))
+
+
+def _where(t, mask):
+    return t.take(np.flatnonzero(mask))
+
+
+def _factor_blocks(t, dim: int):
+    """``(ids ascending, factor matrix)`` of factor rows."""
+    ids = t["ids"].combine_chunks().flatten().to_numpy()
+    f = t["f"].combine_chunks().flatten().to_numpy().reshape(-1, dim)
+    order = np.argsort(ids, kind="stable")
+    return ids[order], f[order]
+
+
+def _block_table(rows: list[tuple]):
+    import pyarrow as pa
+
+    kind, block, ids, f = zip(*rows, strict=True) if rows else ((), (), (), ())
+    lists = [pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum([a.size for a in x]))).astype(np.int32)), pa.array(np.concatenate([np.zeros(0, x[0].dtype) if x else np.zeros(0), *[a.ravel() for a in x]]), k)) for x, k in ((ids, pa.int64()), (f, pa.float64()))]
+    return pa.Table.from_arrays([pa.array(kind, pa.int32()), pa.array(block, pa.int32()), *lists], names=["kind", "block", "ids", "f"])
+
+
+def _started(r: DataFrame, dim: int, key: str, w: int, kind: int) -> DataFrame:
+    """Start factors of one side as factor rows."""
+
+    def pack(t):
+        f = t["f"].combine_chunks().flatten().to_numpy().reshape(-1, dim)
+        ids = t["id"].to_numpy()
+        order = np.argsort(ids, kind="stable")
+        return _block_table([(kind, t["block"][0].as_py(), ids[order], f[order])])
+
+    return start(r, dim, key).withColumn("block", block_of("id", w)).groupBy("block").applyInArrow(pack, _BLOCK)
+
+
+def _flat(blocks: DataFrame, dim: int) -> DataFrame:
+    """``(id, f)`` of factor rows."""
+    at = blocks.select("f", F.posexplode("ids").alias("pos", "id"))
+    return at.select("id", F.slice("f", F.col("pos") * dim + 1, dim).alias("f"))
+
+
 # gradients -----------------------------------------------------------------------------------------
 
 
-def sgd(r: DataFrame, dim: int = 2, lam_p: float = 0.05, lam_q: float = 0.05, gamma: float = 0.05, epochs: int = 1, sync: str = "rotation", inner: str = "locking", w: int = 4, simultaneous: bool = True, chunk: int = 256, routing: str = "ring") -> tuple[DataFrame, DataFrame, list[dict]]:
+def sgd(r: DataFrame, dim: int = 2, lam_p: float = 0.05, lam_q: float = 0.05, gamma: float = 0.05, epochs: int = 1, sync: str = "rotation", inner: str = "async", w: int | None = None, simultaneous: bool = True, chunk: int = 256, routing: str = "ring") -> tuple[DataFrame, DataFrame, list[dict]]:
     """``(P, Q, history)``.
 
-    Ratings are cut into w row stripes and w column blocks. In substep s stripe b meets column
-    block (b - s) mod w, so blocks in flight share no row and no column and the result does not
-    depend on scheduling; only Q moves. ``inner``: "locking" applies ratings one by one in hash
-    order; "async" applies chunks of them with the factors as they were at the chunk's start.
-    ``sync``: "rotation"; "async" lets every stripe work on the whole Q of the last epoch and adds
-    the deltas (bounded staleness of one epoch). ``routing`` "random" permutes the block order per
-    epoch, as engines with wandering column tokens do.
+    Ratings are cut into w row stripes and w column blocks and written once, a bucket a stripe. In
+    substep s stripe b meets column block (b - s) mod w, so blocks in flight share no row and no
+    column and the result does not depend on scheduling. A stripe reads its ratings in place; what is
+    exchanged is one row of factors a block. ``w`` follows the number of ratings unless given.
+    ``inner``: "async" applies chunks of ratings with the factors as they were at the chunk's start;
+    "locking" applies them one by one (serial in a stripe). Either in hash order. ``sync``:
+    "rotation"; "async" lets every stripe work on the whole Q of the last epoch and adds the deltas
+    (bounded staleness of one epoch). ``routing`` "random" permutes the block order per epoch, as
+    engines with wandering column tokens do.
     """
     if sync not in ("rotation", "async") or inner not in ("locking", "async") or routing not in ("ring", "random"):
         raise ValueError((sync, inner, routing))
-    # stripes and blocks by hash: consecutive ids would pile up in few partitions
-    blocks = r.select("u", "i", "r", F.pmod(F.xxhash64("u"), F.lit(w)).cast("int").alias("rb"), F.pmod(F.xxhash64("i"), F.lit(w)).cast("int").alias("cb"), F.xxhash64("u", "i").alias("h"))
-    blocks = cut(blocks.repartition(w, "rb").sortWithinPartitions("cb"), "ratings")
-    p = start(r, dim, "u").withColumn("rb", F.pmod(F.xxhash64("id"), F.lit(w)).cast("int"))
-    q = start(r, dim, "i").withColumn("cb", F.pmod(F.xxhash64("id"), F.lit(w)).cast("int"))
-    p, q, history = cut(p, "p"), cut(q, "q"), []
-
-    def work(t):
-        import pyarrow as pa
-
-        kind, ids = t["kind"].to_numpy(), t["a"].to_numpy()
-        pi, qi, ri = (np.flatnonzero(kind == k) for k in (0, 1, 2))
-        fac = t["f"].take(pa.array(np.concatenate([pi, qi])))
-        f = np.array(fac.to_pylist(), float).reshape(len(pi) + len(qi), -1) if len(pi) + len(qi) else np.zeros((0, dim))
-        fp, fq, ip, iq = f[: len(pi)], f[len(pi) :], ids[pi], ids[qi]
-        op, oq = np.argsort(ip, kind="stable"), np.argsort(iq, kind="stable")
-        order = np.lexsort((t["b"].to_numpy()[ri], ids[ri], t["h"].to_numpy()[ri]))
-        a = op[np.searchsorted(ip[op], ids[ri][order])] if len(ri) else np.zeros(0, int)
-        b = oq[np.searchsorted(iq[oq], t["b"].to_numpy()[ri][order])] if len(ri) else np.zeros(0, int)
-        v = t["r"].to_numpy()[ri][order]
-        q0 = fq.copy()
-        pass_over(fp, fq, a, b, v, gamma, lam_p, lam_q, inner, simultaneous, chunk)
-        if sync == "async":
-            fq = fq - q0
-        return pa.table({"kind": pa.array(np.repeat([0, 1], [len(pi), len(qi)]), pa.int32()), "id": pa.array(np.concatenate([ip, iq]), pa.int64()), "f": pa.array(np.concatenate([fp, fq]).tolist(), pa.list_(pa.float64())), "visits": pa.array(np.full(len(pi) + len(qi), len(ri)), pa.int64()), "owner": pa.array(np.full(len(pi) + len(qi), t["owner"][0].as_py()), pa.int32())})
-
-    empty = [F.lit(None).cast(k).alias(n) for n, k in (("b", "long"), ("r", "double"), ("h", "long"))]
+    w = stripes_for(r, dim, w)
+    labels = stripe_labels(r.sparkSession, w)
+    order = [F.pmod(F.pmod(F.col("u") * 31 + F.col("i"), F.lit(2147483647)) * F.lit(1103515245), F.lit(2147483647)), "u", "i"]
+    blocks = packed(r, w, labels, "u", "ratings", order, diagonal=True)
+    base = blocks.select(F.explode(F.arrays_zip("u", "i")).alias("x")).select("x.u", "x.i")
+    model, history = cut(_started(base, dim, "u", w, 0).unionByName(_started(base, dim, "i", w, 1)), "model"), []
+    size = model.where("kind = 1").agg(F.sum(F.size("f"))).first()[0] or 0
+
+    def work(key, left, right):
+        kind = right["kind"].to_numpy()
+        if not len(kind):
+            return _block_table([])
+        (ip, fp), (iq, fq) = (_factor_blocks(_where(right, kind == k), dim) for k in (0, 1))
+        fp, fq = fp.copy(), fq.copy()
+        u, i, v = _unpacked(left)
+        before = fq.copy() if sync == "async" else None
+        pass_over(fp, fq, np.searchsorted(ip, u), np.searchsorted(iq, i), v, gamma, lam_p, lam_q, inner, simultaneous, chunk)
+        own = np.flatnonzero(kind == 0)
+        out = [(0, right["block"][int(own[0])].as_py(), ip, fp)] if len(own) else []
+        if before is not None:
+            fq -= before
+        for k in np.flatnonzero(kind == 1).tolist():
+            ids = right["ids"][k].values.to_numpy()
+            out.append((1, right["block"][k].as_py(), ids, fq[np.searchsorted(iq, ids)]))
+        return _block_table([*out, (2, 0, np.zeros(0, np.int64), np.array([0.0, len(v)]))])
+
+    def error(key, left, right):
+        kind = right["kind"].to_numpy()
+        u, i, v = _unpacked(left)
+        if not len(v):
+            return _block_table([])
+        (ip, fp), (iq, fq) = (_factor_blocks(_where(right, kind == k), dim) for k in (0, 1))
+        e = v - np.einsum("ij,ij->i", fp[np.searchsorted(ip, u)], fq[np.searchsorted(iq, i)])
+        return _block_table([(2, 0, np.zeros(0, np.int64), np.array([float(e @ e), len(e)]))])
+
+    def meet(rows: DataFrame, here: DataFrame, f) -> DataFrame:
+        return rows.groupBy("stripe").cogroup(here.groupBy("stripe")).applyInArrow(f, _BLOCK)
+
+    everywhere = F.explode(F.array(*[F.lit(k).cast("int") for k in labels])).alias("stripe")
     for e in range(epochs):
         visited = 0
         turns = range(w) if routing == "ring" else np.random.default_rng(e).permutation(w).tolist()
-        for s in turns if sync == "rotation" else [0]:
-            rows = blocks.where(F.col("cb") == F.pmod(F.col("rb") - s, F.lit(w))) if sync == "rotation" else blocks
-            mine = p.select(F.col("rb").alias("owner"), F.lit(0).alias("kind"), F.col("id").alias("a"), *empty[:1], *empty[1:], "f")
-            if sync == "rotation":
-                theirs = q.select(F.pmod(F.col("cb") + s, F.lit(w)).cast("int").alias("owner"), F.lit(1).alias("kind"), F.col("id").alias("a"), *empty, "f")
-            else:
-                theirs = q.select(F.explode(F.sequence(F.lit(0), F.lit(w - 1))).alias("owner"), F.lit(1).alias("kind"), F.col("id").alias("a"), *empty, "f")
-            data = rows.select(F.col("rb").alias("owner"), F.lit(2).alias("kind"), F.col("u").alias("a"), F.col("i").alias("b"), "r", "h", F.lit(None).cast("array<double>").alias("f"))
-            out = cut(mine.unionByName(theirs).unionByName(data).groupBy("owner").applyInArrow(work, "kind int, id long, f array<double>, visits long, owner int"), "substep")
-            visited += out.groupBy("owner").agg(F.max("visits").alias("v")).agg(F.sum("v")).first()[0]
-            p = out.where("kind = 0").select("id", "f", F.col("owner").alias("rb"))
-            if sync == "rotation":
-                q = out.where("kind = 1").select("id", "f", F.pmod(F.col("owner") - s, F.lit(w)).cast("int").alias("cb"))
-            else:
-                add = out.where("kind = 1").groupBy("id").agg(F.array(*[F.sum(F.col("f")[d]) for d in range(dim)]).alias("g"))
-                q = cut(q.join(add, "id").select("id", F.zip_with("f", "g", lambda x, y: x + y).alias("f"), "cb"), "q")
-        history.append({"epoch": e + 1, "visits": int(visited), "rmse": rmse(p, q, r)})
-    return p.select("id", "f"), q.select("id", "f"), history
+        for s in turns if sync == "rotation" else [None]:
+            p, q = model.where("kind = 0"), model.where("kind = 1")
+            mine = p.withColumn("stripe", _label(F.col("block"), labels))
+            theirs = q.withColumn("stripe", _label(F.pmod(F.col("block") + s, F.lit(w)).cast("int"), labels)) if s is not None else q.select("*", everywhere)
+            rows = blocks.where(F.col("diag") == s) if s is not None else blocks
+            after = cut(meet(rows, mine.unionByName(theirs), work), "substep")
+            visited += after.where("kind = 2").agg(F.sum(F.col("f")[1])).first()[0] or 0
+            if s is None:
+                deltas = after.where("kind = 1").unionByName(q).groupBy("block").applyInArrow(_added, _BLOCK)
+                after, done = cut(after.where("kind = 0").unionByName(deltas), "model"), after
+                drop(done)
+            drop(model)
+            model = after
+        if size <= GATHER_CELLS:
+            here = model.where("kind = 0").withColumn("stripe", _label(F.col("block"), labels)).unionByName(model.where("kind = 1").select("*", everywhere))
+            total, n = meet(blocks, here, error).agg(F.sum(F.col("f")[0]), F.sum(F.col("f")[1])).first()
+            err = float((total / n) ** 0.5) if n else float("nan")
+        else:
+            err = rmse(_flat(model.where("kind = 0"), dim), _flat(model.where("kind = 1"), dim), blocks.select(F.explode(F.arrays_zip("u", "i", "r")).alias("x")).select("x.*"))
+        history.append({"epoch": e + 1, "visits": int(visited), "rmse": err})
+    drop(blocks)
+    return _flat(model.where("kind = 0"), dim), _flat(model.where("kind = 1"), dim), history
+
+
+def _added(t):
+    """Sum of factor rows of one block, which hold the same ids."""
+    ids = t["ids"][0].values.to_numpy()
+    f = t["f"].combine_chunks().flatten().to_numpy().reshape(t.num_rows, -1)
+    return _block_table([(1, t["block"][0].as_py(), ids, f.sum(0))])
 
 
 def pass_over(p, q, a, b, v, gamma, lam_p, lam_q, inner="locking", simultaneous=True, chunk=256) -> None:
@@ -90,8 +224,10 @@ def pass_over(p, q, a, b, v, gamma, lam_p, lam_q, inner="locking", simultaneous=
             i, j, r = a[at : at + chunk], b[at : at + chunk], v[at : at + chunk]
             x, y = p[i], q[j]
             e = (r - np.einsum("ij,ij->i", x, y))[:, None]
-            np.add.at(p, i, gamma * (e * y - lam_p * x))
-            np.add.at(q, j, gamma * (e * x - lam_q * y))
+            for f, k, g in ((p, i, gamma * (e * y - lam_p * x)), (q, j, gamma * (e * x - lam_q * y))):
+                order = np.argsort(k, kind="stable")
+                edge = np.flatnonzero(np.diff(k[order], prepend=-1))
+                f[k[order][edge]] += np.add.reduceat(g[order], edge, axis=0)
         return
     for i, j, r in zip(a.tolist(), b.tolist(), v.tolist(), strict=True):
         x, y = p[i].copy(), q[j]
@@ -210,22 +346,92 @@ def _closed(s: DataFrame, dim: int, lam: float, reg: str) -> DataFrame:
     return s.select("id", F.array((c * F.col("v0") - b * F.col("v1")) / det, (a * F.col("v1") - b * F.col("v0")) / det).alias("f"))
 
 
-def als(r: DataFrame, dim: int = 2, lam: float = 0.05, iters: int = 2, reg: str = "weighted", cache: bool = True) -> tuple[DataFrame, DataFrame, list[float]]:
-    """``(X, Y, history of train error)``. Both orientations of the ratings are laid out once and kept."""
+def solve_rows(edge, at, v, f, lam: float, reg: str, cells: int = 2_000_000):
+    """Ridge solutions of rows whose ratings ``v`` of columns ``at`` lie between ``edge``s; rows of equal length together."""
+    from ..functions.kernels import solve_spd
+
+    dim, count = f.shape[1], np.diff(edge)
+    out, eye = np.zeros((len(count), dim)), np.arange(dim)
+    for c in np.unique(count).tolist():
+        rows = np.flatnonzero(count == c)
+        some = max(1, cells // max(c * dim, dim * dim))
+        for k in range(0, len(rows), some):
+            here = rows[k : k + some]
+            g, y = np.zeros((len(here), dim, dim)), np.zeros((len(here), dim, 1))
+            for lo in range(0, c, max(1, cells // dim)):  # a long row goes in slices
+                place = edge[here][:, None] + np.arange(lo, min(c, lo + max(1, cells // dim)))
+                x = f[at[place]]
+                t = x.transpose(0, 2, 1)
+                g += t @ x
+                y += t @ v[place][:, :, None]
+            g[:, eye, eye] += lam * (c if reg == "weighted" else 1)
+            out[here] = solve_spd(g, y[:, :, 0])
+    return out
+
+
+def als(r: DataFrame, dim: int = 2, lam: float = 0.05, iters: int = 2, reg: str = "weighted", w: int | None = None) -> tuple[DataFrame, DataFrame, list[float]]:
+    """``(X, Y, history of train error)`` of any rank; column factors start deterministic.
+
+    Ratings are written twice, once in stripes of either side, and read in place from then on. A
+    half-step is one stage: a stripe gets every factor that its ratings name once, solves its rows, and
+    addresses each solution once to every stripe of the other side that names the row. The train error
+    falls out of the second half-step, where both sides are at hand. A row lives in one stripe; its
+    Gram matrix is summed in slices of its ratings.
+    """
     if reg not in ("weighted", "plain"):
         raise ValueError(reg)
-    by_u, by_i = (r.select("u", "i", "r").repartition("u"), r.select("u", "i", "r").repartition("i"))
-    if cache:
-        by_u, by_i = by_u.persist(), by_i.persist()
-    y, x, history = start(r, dim, "i"), None, []
+    w = stripes_for(r, dim, w)
+    labels = stripe_labels(r.sparkSession, w)
+    by_u = packed(r, w, labels, "u", "by_u", ["u", "i"])
+    flat = by_u.select(F.explode(F.arrays_zip("u", "i", "r")).alias("x")).select("x.u", "x.i", "x.r")
+    by_i = packed(flat, w, labels, "i", "by_i", ["i", "u"])
+
+    def place(ids):
+        return (ids % 2147483647 * 2654435761 % 2147483647 % w).astype(np.int64)
+
+    def halves(own: str, first: bool):
+        def work(key, left, right):
+            u, i, v = _unpacked(left)
+            mine, other = (u, i) if own == "u" else (i, u)
+            if not len(v):
+                return _block_table([])
+            edge = np.append(np.flatnonzero(np.diff(mine, prepend=mine[0] - 1)), len(mine))
+            ids = mine[edge[:-1]]
+            if first:  # start factors, nothing solved yet
+                x = np.stack([(ids * 7919 + d * 104729) % 1009 / 1009.0 + 0.1 for d in range(1, dim + 1)], axis=1)
+            else:
+                known, f = _factor_blocks(right, dim)
+                at = np.searchsorted(known, other)
+                x = solve_rows(edge, at, v, f, lam, reg)
+            out = [(0, 0, ids, x)]
+            owner = np.repeat(np.arange(len(ids)), np.diff(edge))
+            goes, k = np.divmod(np.unique(place(other) * len(ids) + owner), len(ids))
+            for b, part in zip(range(w), np.split(k, np.searchsorted(goes, np.arange(1, w))), strict=True):
+                if len(part):
+                    out.append((1, b, ids[part], x[part]))
+            if own == "i" and not first:
+                e = v - np.einsum("ij,ij->i", f[at], x[owner])
+                out.append((2, 0, np.zeros(0, np.int64), np.array([float(e @ e), len(e)])))
+            return _block_table(out)
+
+        return work
+
+    def half(rows: DataFrame, sent: DataFrame | None, own: str) -> DataFrame:
+        first = sent is None
+        here = (rows.sparkSession.createDataFrame([], _BLOCK) if first else sent.where("kind = 1")).withColumn("stripe", _label(F.col("block"), labels))
+        return cut(rows.groupBy("stripe").cogroup(here.groupBy("stripe")).applyInArrow(halves(own, first), _BLOCK), own)
+
+    y, x, history = half(by_i, None, "i"), None, []
     for _ in range(iters):
-        x = cut(half_step(by_u, y, "u", "i", dim, lam, reg), "x")
-        y = cut(half_step(by_i, x, "i", "u", dim, lam, reg), "y")
-        history.append(rmse(x, y, r))
-    if cache:
-        by_u.unpersist()
-        by_i.unpersist()
-    return x, y, history
+        x = half(by_u, y, "u")
+        drop(y)
+        y = half(by_i, x, "i")
+        total, n = y.where("kind = 2").agg(F.sum(F.col("f")[0]), F.sum(F.col("f")[1])).first()
+        history.append(float((total / n) ** 0.5) if n else float("nan"))
+        if len(history) < iters:
+            drop(x)
+    drop(by_u, by_i)
+    return _flat(x.where("kind = 0"), dim), _flat(y.where("kind = 0"), dim), history
 
 
 def recommend(p: DataFrame, q: DataFrame, n: int) -> DataFrame:

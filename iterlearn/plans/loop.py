@@ -13,12 +13,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share, as ``spark.checkpoint.dir`` names it; a temporary one only where it is unset."""
+    """The folder that all executors share, as ``spark.checkpoint.dir`` names it; a temporary one only where it is unset and all run on this machine."""
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if named:
         return named
     option = spark.sparkContext._jsc.sc().getCheckpointDir()
     if option.isEmpty():
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="iterlearn-loop-"))
         option = spark.sparkContext._jsc.sc().getCheckpointDir()
     return option.get()
@@ -28,7 +30,45 @@ def cut(df: DataFrame, tag: str = "model") -> DataFrame:
     """Write a model to the shared folder and read it back: the lineage ends, and a lost executor costs a re-read."""
     path = f"{shared_dir(df.sparkSession).rstrip('/')}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    back = df.sparkSession.read.schema(df.schema).parquet(path)
+    back._path = path
+    return back
+
+
+def drop(*tables: DataFrame) -> None:
+    """Delete tables of :func:`cut` or :func:`laid_out` that nothing reads any more."""
+    for df in tables:
+        spark = df.sparkSession
+        name, path = getattr(df, "_name", None), getattr(df, "_path", None)
+        if name:
+            spark.sql(f"DROP TABLE IF EXISTS {name}")
+        if path:
+            at = spark._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def stripe_labels(spark: SparkSession, w: int) -> list[int]:
+    """``w`` integers, label b falling into bucket b of ``w``: a table bucketed by its label has one stripe a bucket."""
+    from pyspark.sql import functions as F
+
+    k = F.col("id").cast("int")
+    rows = spark.range(40 * w + 40).select(k.alias("k"), F.pmod(F.hash(k), F.lit(w)).alias("b")).groupBy("b").agg(F.min("k").alias("k")).collect()  # w rows
+    return [r.k for r in sorted(rows, key=lambda r: r.b)]
+
+
+def laid_out(df: DataFrame, tag: str, w: int, stripe: str, within: str | None = None) -> DataFrame:
+    """Write loop-invariant data once, one bucket a stripe (and one folder a value of ``within``).
+
+    ``stripe`` holds labels of :func:`stripe_labels`. Whatever groups by it later reads its stripe in
+    place: the plan has no exchange on this side.
+    """
+    spark = df.sparkSession
+    name, path = f"{tag}_{uuid.uuid4().hex}", f"{shared_dir(spark).rstrip('/')}/{tag}-{uuid.uuid4().hex}"
+    out = df.write.format("parquet").option("path", path).bucketBy(w, stripe)
+    (out.partitionBy(within) if within else out).saveAsTable(name)
+    back = spark.table(name)
+    back._name, back._path = name, path
+    return back
 
 
 @dataclass

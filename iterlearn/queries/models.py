@@ -144,52 +144,89 @@ def mf_gd_3(spark, sf_dir):
     return _history(spark, MF.gd(ratings(spark, sf_dir), rounds=3)[2])
 
 
-_VISITS = f"WITH r AS ({RATINGS}) SELECT CAST(unnest([1, 2]) AS INT) AS epoch, count(*) AS visits, true AS better FROM r"
+def _sgd_sql(turns: list[list[int]], gamma: float, w: int = 4, lam: float = 0.05) -> str:
+    """Epochs of rotation with whole blocks as chunks, substep by substep: only the blocks of a substep move their factors."""
+    block = lambda x: f"((({x} % 2147483647) * 2654435761) % 2147483647) % {w}"
+    out = f"WITH r AS MATERIALIZED ({RATINGS}), {factors_sql('u', 'p0')}, {factors_sql('i', 'q0')}, b AS MATERIALIZED (SELECT u, i, r, ({block('u')} - {block('i')} + {w}) % {w} AS s FROM r)"
+    t, ends = 0, []
+    for epoch in turns:
+        for s in epoch:
+            out += f""", e{t} AS MATERIALIZED (SELECT u, i, r - (p.f1 * q.f1 + p.f2 * q.f2) AS e, p.f1 p1, p.f2 p2, q.f1 q1, q.f2 q2 FROM b JOIN p{t} p ON p.id = u JOIN q{t} q ON q.id = i WHERE s = {s}),
+p{t + 1} AS MATERIALIZED (SELECT p.id, f1 + {gamma}::DOUBLE * coalesce(g1, 0) AS f1, f2 + {gamma}::DOUBLE * coalesce(g2, 0) AS f2 FROM p{t} p LEFT JOIN (SELECT u, sum(e * q1 - {lam}::DOUBLE * p1) g1, sum(e * q2 - {lam}::DOUBLE * p2) g2 FROM e{t} GROUP BY u) ON u = p.id),
+q{t + 1} AS MATERIALIZED (SELECT q.id, f1 + {gamma}::DOUBLE * coalesce(g1, 0) AS f1, f2 + {gamma}::DOUBLE * coalesce(g2, 0) AS f2 FROM q{t} q LEFT JOIN (SELECT i, sum(e * p1 - {lam}::DOUBLE * q1) g1, sum(e * p2 - {lam}::DOUBLE * q2) g2 FROM e{t} GROUP BY i) ON i = q.id)"""
+            t += 1
+        ends.append(t)
+    return out + " " + " UNION ALL ".join(f"SELECT CAST({k + 1} AS INT) AS epoch, count(*) AS visits, round(sqrt(avg((r - p.f1 * q.f1 - p.f2 * q.f2) ** 2)), 6) AS rmse FROM r JOIN p{e} p ON p.id = u JOIN q{e} q ON q.id = i" for k, e in enumerate(ends))
 
 
-def _sgd(spark, sf_dir, **kw):
-    """Two epochs: every rating is visited once an epoch, and the error falls."""
-    h = MF.sgd(ratings(spark, sf_dir), gamma=0.02, epochs=2, **kw)[2]
-    last = [1e9, *[x["rmse"] for x in h]]
-    return _rows(spark, [(x["epoch"], x["visits"], x["rmse"] < last[k]) for k, x in enumerate(h)], "epoch int, visits long, better boolean")
+#: A chunk that holds any block: the block's ratings see the factors as they were when it arrived, which SQL can repeat.
+WHOLE = 1 << 40
+
+
+def _sgd(spark, sf_dir, gamma=0.02, **kw):
+    h = MF.sgd(ratings(spark, sf_dir), gamma=gamma, epochs=2, w=4, **kw)[2]
+    return _rows(spark, [(x["epoch"], x["visits"], round(x["rmse"], 6)) for x in h], "epoch int, visits long, rmse double")
 
 
-@query(_VISITS)
+@query(_sgd_sql([[0, 1, 2, 3]] * 2, 0.02))
 def mf_sgd_rotation(spark, sf_dir):
-    return _sgd(spark, sf_dir, inner="async")
+    """Column blocks go round the ring; the error after each epoch."""
+    return _sgd(spark, sf_dir, chunk=WHOLE)
 
 
-@query(_VISITS)
-def mf_sgd_locking(spark, sf_dir):
-    return _sgd(spark, sf_dir, inner="locking")
+@query(_sgd_sql([np.random.default_rng(e).permutation(4).tolist() for e in range(2)], 0.02))
+def mf_sgd_wandering(spark, sf_dir):
+    """The point-to-point baseline: blocks hop in random order."""
+    h = stock.wandering_sgd(ratings(spark, sf_dir), 2, 2, gamma=0.02, chunk=WHOLE)[2]
+    return _rows(spark, [(x["epoch"], x["visits"], round(x["rmse"], 6)) for x in h], "epoch int, visits long, rmse double")
 
 
-@query()
+@query(_gd_sql(2, 0.002).replace("SELECT 1 AS t, round", "SELECT CAST(1 AS INT) AS epoch, count(*) AS visits, round").replace("SELECT 2 AS t, round", "SELECT CAST(2 AS INT) AS epoch, count(*) AS visits, round"))
 def mf_sgd_async(spark, sf_dir):
-    h = MF.sgd(ratings(spark, sf_dir), gamma=0.005, epochs=2, sync="async", inner="async")[2]
-    return _rows(spark, [(x["epoch"], x["visits"], x["rmse"]) for x in h], "epoch int, visits long, rmse double")
+    """Every stripe on the whole Q of the last epoch, deltas added: with whole stripes as chunks the summed gradient."""
+    return _sgd(spark, sf_dir, gamma=0.002, sync="async", chunk=WHOLE)
 
 
-@query()
-def mf_sgd_wandering(spark, sf_dir):
-    """The point-to-point baseline: blocks hop in random order."""
-    h = stock.wandering_sgd(ratings(spark, sf_dir), 2, 2, gamma=0.02, inner="async")[2]
-    return _rows(spark, [(x["epoch"], x["visits"], x["rmse"]) for x in h], "epoch int, visits long, rmse double")
+@query(f"WITH r AS ({RATINGS}) SELECT CAST(unnest([1, 2]) AS INT) AS epoch, count(*) AS visits, true AS better FROM r")
+def mf_sgd_locking(spark, sf_dir):
+    """Ratings one by one: each is visited once an epoch and the error falls. The factors are held against a serial
+    replay in the tests, since a sequence of so many dependent updates has no SQL."""
+    h = MF.sgd(ratings(spark, sf_dir), gamma=0.02, epochs=2, w=4, inner="locking")[2]
+    last = [1e9, *[x["rmse"] for x in h]]
+    return _rows(spark, [(x["epoch"], x["visits"], x["rmse"] < last[k]) for k, x in enumerate(h)], "epoch int, visits long, better boolean")
+
 
+@query(_gd_sql(2, 0.001, 0.05).replace("0.05::DOUBLE * q1", "0.2::DOUBLE * q1").replace("0.05::DOUBLE * q2", "0.2::DOUBLE * q2"))
+def mf_separate_lambda(spark, sf_dir):
+    """Full gradients with one regularisation for the rows and another for the columns."""
+    r = ratings(spark, sf_dir)
+    p, q, h = MF.start(r, 2, "u"), MF.start(r, 2, "i"), []
+    for _ in range(2):
+        p, q = (MF.cut(x) for x in MF.gd_step(r, p, q, 2, 0.001, 0.05, 0.2))
+        h.append(MF.rmse(p, q, r))
+    return _history(spark, h)
 
-def _als_sql(rank: int, rounds: int, weighted: bool = True, tail: str = "") -> str:
+
+def _als_sql(rank: int, rounds: int, weighted: bool = True, tail: str = "", train: bool = False) -> str:
+    """ALS rounds in closed form, ranks 1 to 3; with ``train`` over the training split only (all ratings: s)."""
     ridge = "0.05::DOUBLE * n" if weighted else "0.05::DOUBLE"
-    out = f"WITH r AS MATERIALIZED ({RATINGS}), {factors_sql('i', 'y0', rank)}"
+    head = f"s AS MATERIALIZED ({RATINGS}), r AS MATERIALIZED (SELECT * FROM s WHERE NOT test)" if train else f"r AS MATERIALIZED ({RATINGS})"
+    out = f"WITH {head}, {factors_sql('i', 'y0', rank)}"
     if rank == 1:
         solve = f"s1 / (a + {ridge}) AS f1"
         gram = "sum(f1 * f1) AS a, sum(f1 * r) AS s1, count(*) AS n"
+    elif rank == 3:  # by cofactors of the symmetric matrix (a b d; b c e; d e f)
+        a, c, f = (f"({x} + {ridge})" for x in ("a", "c", "f"))
+        det = f"({a} * ({c} * {f} - e * e) - b * (b * {f} - d * e) + d * (b * e - d * {c}))"
+        solve = f"(({c} * {f} - e * e) * s1 + (d * e - b * {f}) * s2 + (b * e - d * {c}) * s3) / {det} AS f1, ((d * e - b * {f}) * s1 + ({a} * {f} - d * d) * s2 + (b * d - {a} * e) * s3) / {det} AS f2, ((b * e - d * {c}) * s1 + (b * d - {a} * e) * s2 + ({a} * {c} - b * b) * s3) / {det} AS f3"
+        gram = "sum(f1 * f1) AS a, sum(f1 * f2) AS b, sum(f2 * f2) AS c, sum(f1 * f3) AS d, sum(f2 * f3) AS e, sum(f3 * f3) AS f, sum(f1 * r) AS s1, sum(f2 * r) AS s2, sum(f3 * r) AS s3, count(*) AS n"
     else:
         det = f"((a + {ridge}) * (c + {ridge}) - b * b)"
         solve = f"((c + {ridge}) * s1 - b * s2) / {det} AS f1, ((a + {ridge}) * s2 - b * s1) / {det} AS f2"
         gram = "sum(f1 * f1) AS a, sum(f1 * f2) AS b, sum(f2 * f2) AS c, sum(f1 * r) AS s1, sum(f2 * r) AS s2, count(*) AS n"
     for t in range(1, rounds + 1):
         out += f", x{t} AS MATERIALIZED (SELECT id, {solve} FROM (SELECT u AS id, {gram} FROM r JOIN y{t - 1} y ON y.id = i GROUP BY u)), y{t} AS MATERIALIZED (SELECT id, {solve} FROM (SELECT i AS id, {gram} FROM r JOIN x{t} x ON x.id = u GROUP BY i))"
-    dot = "x.f1 * y.f1" + (" + x.f2 * y.f2" if rank == 2 else "")
+    dot = " + ".join(f"x.f{d} * y.f{d}" for d in range(1, rank + 1))
     return out + (tail or " " + " UNION ALL ".join(f"SELECT {t} AS t, round(sqrt(avg((r - ({dot})) ** 2)), 6) AS rmse FROM r JOIN x{t} x ON x.id = u JOIN y{t} y ON y.id = i" for t in range(1, rounds + 1)))
 
 
@@ -203,6 +240,29 @@ def als_rank2(spark, sf_dir):
     return _history(spark, MF.als(ratings(spark, sf_dir), 2, iters=3)[2])
 
 
+@query(_als_sql(3, 2))
+def als_rank3(spark, sf_dir):
+    return _history(spark, MF.als(ratings(spark, sf_dir), 3, iters=2)[2])
+
+
+@query()
+def als_rank40(spark, sf_dir):
+    """The dimension of two of the rating workloads; held against an array version in the tests."""
+    return _history(spark, MF.als(ratings(spark, sf_dir), 40, iters=2)[2])
+
+
+@query(_als_sql(2, 2))
+def als_by_aggregation(spark, sf_dir):
+    """Rank 2 with Gram sums as plain aggregations in generated code instead of stripes."""
+    r, y, h = ratings(spark, sf_dir), None, []
+    y = MF.start(r, 2, "i")
+    for _ in range(2):
+        x = MF.cut(MF.half_step(r, y, "u", "i", 2, 0.05), "x")
+        y = MF.cut(MF.half_step(r, x, "i", "u", 2, 0.05), "y")
+        h.append(MF.rmse(x, y, r))
+    return _history(spark, h)
+
+
 @query(_als_sql(2, 2, False))
 def als_plain(spark, sf_dir):
     return _history(spark, MF.als(ratings(spark, sf_dir), 2, iters=2, reg="plain")[2])
@@ -215,11 +275,11 @@ def als_topn(spark, sf_dir):
     return MF.recommend(x, y, 3).select("u", "i", F.col("rank").cast("int").alias("rank"), F.round("score", 5).alias("score"))
 
 
-@query(_als_sql(2, 1, tail=" SELECT test, count(*) AS n, round(sqrt(avg((r - (x.f1 * y.f1 + x.f2 * y.f2)) ** 2)), 6) AS rmse FROM r JOIN x1 x ON x.id = u JOIN y1 y ON y.id = i GROUP BY 1"))
+@query(_als_sql(2, 2, train=True, tail=" SELECT test, count(*) AS n, round(sqrt(avg((r - (x.f1 * y.f1 + x.f2 * y.f2)) ** 2)), 6) AS rmse FROM s JOIN x2 x ON x.id = u JOIN y2 y ON y.id = i GROUP BY 1"))
 def mf_rmse(spark, sf_dir):
-    """Error by split, after one round over all ratings."""
+    """Error on the training and on the test split, both sides fitted on the training split alone (rows unseen there have no factors)."""
     r = ratings(spark, sf_dir)
-    x, y, _ = MF.als(r, 2, iters=1)
+    x, y, _ = MF.als(r.where("not test"), 2, iters=2)
     e = F.col("r") - F.col("prediction")
     return MF.predict(x, y, r, 2).groupBy("test").agg(F.count(F.lit(1)).alias("n"), F.round(F.sqrt(F.avg(e * e)), 6).alias("rmse"))
 

@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 #: One row per algorithm (name, task, features, computation model, collectives, paradigm, function).
 ROWS = (
     ("K-means", "clustering", "vectors", "AllReduce", "allreduce; regroup+allgather; broadcast+reduce; push+pull", "iterative map-collective", "operators.kmeans.kmeans"),
-    ("K-means, rotated centroids", "clustering", "vectors", "Rotation", "rotate", "iterative map-collective", "operators.kmeans.rotated"),
+    ("K-means, rotated centroids", "clustering", "vectors", "Rotation", "rotate", "iterative map-collective", "operators.kmeans.block_sums"),
     ("Multi-class logistic regression", "classification", "vectors, words", "Rotation", "regroup; rotate; allgather", "iterative map-collective", "operators.learners.mlr_fit"),
     ("Random forest", "classification", "vectors", "AllReduce", "allreduce", "iterative map-collective", "operators.learners.rf_fit"),
     ("Support vector machine", "classification, regression", "vectors", "AllReduce", "allgather", "iterative map-collective", "operators.learners.svm_fit"),

@@ -107,24 +107,65 @@ def test_cost_formulas(spark):
     assert cost.intensity(1000, 100, 64)["matrix"] > 50 * cost.intensity(1000, 100, 64)["vector"]
 
 
-def test_sgd_rotation_equals_serial_block_order(small):
+@pytest.mark.parametrize("inner", ["locking", "async"])
+def test_sgd_rotation_equals_serial_block_order(small, inner):
     w, dim = 3, 2
-    p, q, h = MF.sgd(small, dim, gamma=0.05, epochs=1, w=w)
-    import xxhash
-
-    tag = small.select("u", "i", "r", F.pmod(F.xxhash64("u"), F.lit(w)).alias("rb"), F.pmod(F.xxhash64("i"), F.lit(w)).alias("cb"), F.xxhash64("u", "i").alias("h")).collect()
+    p, q, h = MF.sgd(small, dim, gamma=0.05, epochs=2, w=w, inner=inner, chunk=50)
+    block = lambda x: x * 2654435761 % 2147483647 % w
+    order = lambda r: ((r.u * 31 + r.i) % 2147483647 * 1103515245 % 2147483647, r.u, r.i)
+    rated = small.collect()
     start = lambda k: np.array([[((i * 7919 + d * 104729) % 1009) / 1009.0 + 0.1 for d in (1, 2)] for i in range(k)])
     a, b = start(40), start(30)
-    for s in range(w):
-        for stripe in range(w):
-            rows = sorted((r for r in tag if r.rb == stripe and r.cb == (stripe - s) % w), key=lambda r: (r.h, r.u, r.i))
-            MF.pass_over(a, b, np.array([r.u for r in rows], int), np.array([r.i for r in rows], int), np.array([r.r for r in rows]), 0.05, 0.05, 0.05)
-    assert h[0]["visits"] == len(tag) and xxhash
+    for _ in range(2):
+        for s in range(w):
+            for stripe in range(w):
+                rows = sorted((r for r in rated if block(r.u) == stripe and block(r.i) == (stripe - s) % w), key=order)
+                MF.pass_over(a, b, np.array([r.u for r in rows], int), np.array([r.i for r in rows], int), np.array([r.r for r in rows]), 0.05, 0.05, 0.05, inner, chunk=50)
+    assert h[1]["visits"] == len(rated)
+    assert abs(h[1]["rmse"] - np.sqrt(np.mean([(r.r - a[r.u] @ b[r.i]) ** 2 for r in rated]))) < 1e-12
     for df, want in ((p, a), (q, b)):
         assert all(np.allclose(r.f, want[r.id], atol=1e-12) for r in df.collect())
 
 
-@pytest.mark.parametrize("kw", [{"inner": "async"}, {"sync": "async"}, {"routing": "random"}, {"simultaneous": False}])
+def test_stripes_are_read_in_place(spark, small):
+    """Grouping ratings by stripe plans no exchange on their side: what moves is the factor rows."""
+    from iterlearn.plans.loop import drop, stripe_labels
+
+    w = 5
+    labels = stripe_labels(spark, w)
+    rows = MF.packed(small, w, labels, "u", "ratings", ["u", "i"], diagonal=True)
+    model = MF.cut(MF._started(small, 2, "u", w, 0)).withColumn("stripe", MF._label(F.col("block"), labels))
+    out = rows.where("diag = 2").groupBy("stripe").cogroup(model.groupBy("stripe")).applyInArrow(lambda key, a, b: b.select(["kind", "block", "ids", "f"]), MF._BLOCK)
+    plan = out._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning") == 1 and f"SelectedBucketsCount: {w} out of {w}" in plan and "PartitionFilters: [isnotnull(diag" in plan
+    assert sorted(r.block for r in out.select("block").collect()) == sorted(r.block for r in model.select("block").collect())
+    drop(rows)
+
+
+@pytest.mark.parametrize("dim,w", [(1, 2), (4, 3), (20, 7)])
+def test_als_equals_arrays(small, dim, w):
+    rated = small.collect()
+    start = lambda i: np.array([((i * 7919 + d * 104729) % 1009) / 1009.0 + 0.1 for d in range(1, dim + 1)])
+    y, x = {r.i: start(r.i) for r in rated}, {}
+    for _ in range(2):
+        for own, new, old in (("u", x, y), ("i", y, x)):
+            for k in {getattr(r, own) for r in rated}:
+                mine = [(old[r.i if own == "u" else r.u], r.r) for r in rated if getattr(r, own) == k]
+                f, v = np.array([m[0] for m in mine]), np.array([m[1] for m in mine])
+                new[k] = np.linalg.solve(f.T @ f + 0.1 * len(v) * np.eye(dim), f.T @ v)
+    a, b, h = MF.als(small, dim, 0.1, 2, w=w)
+    assert all(np.allclose(r.f, x[r.id], atol=1e-9) for r in a.collect()) and all(np.allclose(r.f, y[r.id], atol=1e-9) for r in b.collect())
+    assert abs(h[-1] - np.sqrt(np.mean([(r.r - x[r.u] @ y[r.i]) ** 2 for r in rated]))) < 1e-9
+
+
+def test_solve_rows_in_slices():
+    rng = np.random.default_rng(4)
+    f, at, v = rng.normal(size=(30, 3)), rng.integers(0, 30, 100), rng.normal(size=100)
+    edge = np.array([0, 1, 40, 60, 80, 100])
+    assert np.allclose(MF.solve_rows(edge, at, v, f, 0.1, "weighted"), MF.solve_rows(edge, at, v, f, 0.1, "weighted", cells=7))
+
+
+@pytest.mark.parametrize("kw", [{"inner": "async"}, {"sync": "async", "inner": "locking"}, {"routing": "random", "inner": "locking"}, {"simultaneous": False, "inner": "locking"}])
 def test_sgd_variants_learn(small, kw):
     h = MF.sgd(small, 2, gamma=0.02, epochs=3, w=2, **kw)[2]
     assert [x["visits"] for x in h] == [320] * 3 and h[2]["rmse"] < h[0]["rmse"]
