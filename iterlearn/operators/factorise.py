@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -33,12 +34,10 @@ def _label(block, labels: list[int]):
     return F.element_at(F.array(*[F.lit(k).cast("int") for k in labels]), block + 1)
 
 
-def stripes_for(r: DataFrame, dim: int, w: int | None = None, per: int = 4_000_000, cells: int = 8_000_000) -> int:
-    """Number of stripes: at most ``per`` ratings and ``cells`` factor cells each; ``w`` if given."""
-    if w:
-        return w
+def stripes_for(r: DataFrame, dim: int, least: int = 4, per: int = 4_000_000, cells: int = 8_000_000) -> int:
+    """Number of stripes: ``least`` or more, at most ``per`` ratings and ``cells`` factor cells each."""
     n, users, items = r.agg(F.count(F.lit(1)), F.approx_count_distinct("u"), F.approx_count_distinct("i")).first()
-    return max(4, -(-n // per), -(-max(users, items) * dim // cells))
+    return max(min(least, -(-n // 20_000)), 1, -(-n // per), -(-max(users, items) * dim // cells))
 
 
 def packed(r: DataFrame, w: int, labels: list[int], own: str, tag: str, order: list, diagonal: bool = False, rows: int = 1 << 16) -> DataFrame:
@@ -144,10 +143,14 @@ def sgd(r: DataFrame, dim: int = 2, lam_p: float = 0.05, lam_q: float = 0.05, ga
     """
     if sync not in ("rotation", "async") or inner not in ("locking", "async") or routing not in ("ring", "random"):
         raise ValueError((sync, inner, routing))
-    w = stripes_for(r, dim, w)
+    kept = None if w or r.is_cached else r.select("u", "i", "r").persist(StorageLevel.MEMORY_AND_DISK)  # counted, then laid out
+    r = kept or r
+    w = w or stripes_for(r, dim)
     labels = stripe_labels(r.sparkSession, w)
     order = [F.pmod(F.pmod(F.col("u") * 31 + F.col("i"), F.lit(2147483647)) * F.lit(1103515245), F.lit(2147483647)), "u", "i"]
     blocks = packed(r, w, labels, "u", "ratings", order, diagonal=True)
+    if kept:
+        kept.unpersist()
     base = blocks.select(F.explode(F.arrays_zip("u", "i")).alias("x")).select("x.u", "x.i")
     model, history = cut(_started(base, dim, "u", w, 0).unionByName(_started(base, dim, "i", w, 1)), "model"), []
     size = model.where("kind = 1").agg(F.sum(F.size("f"))).first()[0] or 0
@@ -380,9 +383,13 @@ def als(r: DataFrame, dim: int = 2, lam: float = 0.05, iters: int = 2, reg: str
     """
     if reg not in ("weighted", "plain"):
         raise ValueError(reg)
-    w = stripes_for(r, dim, w)
+    kept = None if w or r.is_cached else r.select("u", "i", "r").persist(StorageLevel.MEMORY_AND_DISK)  # counted, then laid out
+    r = kept or r
+    w = w or stripes_for(r, dim, r.sparkSession.sparkContext.defaultParallelism)
     labels = stripe_labels(r.sparkSession, w)
     by_u = packed(r, w, labels, "u", "by_u", ["u", "i"])
+    if kept:
+        kept.unpersist()
     flat = by_u.select(F.explode(F.arrays_zip("u", "i", "r")).alias("x")).select("x.u", "x.i", "x.r")
     by_i = packed(flat, w, labels, "i", "by_i", ["i", "u"])
 

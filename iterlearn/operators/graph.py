@@ -24,7 +24,7 @@ def exact_count(edges: DataFrame, template: str) -> int:
     Paths and stars follow from degrees (no enumeration); triangles close paths over edges directed
     from lower to higher degree, so a hub has few outgoing edges.
     """
-    e = both_ways(edges)
+    e = cut(both_ways(edges), "edges")
     deg = e.groupBy("a").agg(F.count(F.lit(1)).alias("d"))
     if template in ("p3", "star4"):
         k = 2 if template == "p3" else 3
@@ -42,9 +42,10 @@ def exact_count(edges: DataFrame, template: str) -> int:
 
 def _triangles(e: DataFrame, deg: DataFrame) -> int:
     rank = F.struct("da", "a") < F.struct("db", "b")
-    up = e.join(deg.select("a", F.col("d").alias("da")), "a").join(deg.select(F.col("a").alias("b"), F.col("d").alias("db")), "b").where(rank).select("a", "b")
-    wedge = up.select("a", F.col("b").alias("p")).join(up.select("a", F.col("b").alias("q")), "a").where("p <> q").select("p", "q")
-    return wedge.join(up.select(F.col("a").alias("p"), F.col("b").alias("q")), ["p", "q"]).count()
+    up = e.join(deg.select("a", F.col("d").alias("da")), "a").join(deg.select(F.col("a").alias("b"), F.col("d").alias("db")), "b").where(rank)
+    up = cut(up.select("a", "b", F.struct("db", "b").alias("r")), "up")
+    wedge = up.select("a", F.col("b").alias("p"), F.col("r").alias("s")).join(up.select("a", F.col("b").alias("q"), F.col("r").alias("t")), "a").where("s < t").select("p", "q")
+    return wedge.join(up.select(F.col("a").alias("p"), F.col("b").alias("q")), ["p", "q"]).count()  # each wedge once, by the rank of its ends
 
 
 def automorphisms(tree: list[tuple[int, int]]) -> int:
@@ -58,14 +59,18 @@ def colour_of(v, trial: int, k: int, seed: int = 0):
     return F.pmod(F.floor(F.pmod((v + 1) * (2654435761 + 2 * trial + seed), F.lit(2147483647)) / 7), F.lit(k))
 
 
-def colourful_copies(edges: DataFrame, tree: list[tuple[int, int]], trial: int, seed: int = 0) -> int:
+def colourful_copies(edges: DataFrame, tree: list[tuple[int, int]], trial: int, seed: int = 0, w: int = 1, disk: bool = False) -> int:
     """Rooted maps of the tree onto vertices of all different colours, in one colouring.
 
+    With ``w`` blocks a child's table lies in blocks of vertices; at visit s the edges of stripe b meet
+    block (b - s) mod w, and what a visit sends is summed before the next. ``disk`` writes and rereads
+    every table, as a chain of map/reduce jobs does.
+
     Dynamic programme over (vertex, colour set): a node's table is joined along the edges with its
     child's, keeping disjoint sets only, and summed; tables hold at most 2^k rows a vertex.
     """
     n = max(max(x) for x in tree) + 1
-    e = both_ways(edges)
+    e = cut(both_ways(edges), "edges")
     one = e.select("a").distinct().withColumn("c", colour_of(F.col("a"), trial, n, seed).cast("int")).select("a", F.expr("shiftleft(1, c)").alias("m"), F.lit(1).cast("long").alias("n"))
     child: dict[int, list[int]] = {i: [] for i in range(n)}
     near: dict[int, list[int]] = {i: [] for i in range(n)}
@@ -84,8 +89,19 @@ def colourful_copies(edges: DataFrame, tree: list[tuple[int, int]], trial: int,
         t = one
         for y in child[x]:
             s = table(y)
-            moved = e.join(s.select(F.col("a").alias("b"), F.col("m").alias("m2"), F.col("n").alias("n2")), "b").groupBy("a", "m2").agg(F.sum("n2").alias("n2"))
+            s = s.select(F.col("a").alias("b"), F.col("m").alias("m2"), F.col("n").alias("n2"))
+            if w > 1:
+                s, moved = cut(s, "child"), None
+                for turn in range(w):
+                    here = e.where(F.pmod("b", F.lit(w)) == F.pmod(F.col("a") - turn, F.lit(w)))
+                    sent = here.join(s, "b").groupBy("a", "m2").agg(F.sum("n2").alias("n2"))
+                    moved = sent if moved is None else moved.unionByName(sent)
+                moved = moved.groupBy("a", "m2").agg(F.sum("n2").alias("n2"))
+            else:
+                moved = e.join(s, "b").groupBy("a", "m2").agg(F.sum("n2").alias("n2"))
+            moved = cut(moved, "moved") if disk else moved
             t = t.join(moved, "a").where("m & m2 = 0").groupBy("a", F.expr("m | m2").alias("m")).agg(F.sum(F.col("n") * F.col("n2")).alias("n"))
+            t = cut(t, "table") if disk else t
         return t
 
     return int(table(0).agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0])

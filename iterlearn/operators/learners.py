@@ -93,32 +93,34 @@ def mlp_predict(data: DataFrame, w: list[np.ndarray], act: str = "sigmoid") -> D
 
 
 def mlr_fit(data: DataFrame, classes: int, lr: float = 1.0, lam: float = 0.0, epochs: int = 3, sync: str = "rotation", w: int = 2, kind: str = "ovr") -> tuple[np.ndarray, list[float]]:
-    """Weights (classes x dims). "rotation": class blocks visit the workers one after the other, each
-    collecting its gradient (one-vs-rest, so blocks are independent); "allreduce": all classes at
-    once, one-vs-rest or softmax."""
+    """Weights (classes x dims). "rotation": class blocks visit the workers in turn, each adding its
+    gradient (one-vs-rest, so blocks are independent); then rows of the gradient are regrouped by class,
+    and the updated blocks gathered by all. One scan a round: a worker takes the blocks in ring order from
+    its own number. "allreduce": all classes at once, one-vs-rest or softmax."""
     row = data.agg(F.first(F.size("x")).alias("d"), F.count(F.lit(1)).alias("n")).first()
     weights, history = np.zeros((classes, row.d)), []
 
     def grad(model, x, y):
-        block, v = model
-        hot = (y[:, None].astype(int) == np.array(block)[None]).astype(float)
-        z = x @ v.T
-        p = _softmax(z) if kind == "softmax" else 1 / (1 + np.exp(-z))
-        q = np.clip(p, 1e-12, 1 - 1e-12)
-        loss = -(hot * np.log(q)).sum() if kind == "softmax" else -(hot * np.log(q) + (1 - hot) * np.log(1 - q)).sum()
-        return np.concatenate([((p - hot).T @ x).ravel(), [loss]])
+        from pyspark import TaskContext
+
+        out, blocks, loss = np.zeros((classes, x.shape[1])), model[1], 0.0
+        for s in range(len(blocks)):
+            block = blocks[(TaskContext.get().partitionId() - s) % len(blocks)]
+            hot = (y[:, None].astype(int) == np.array(block)[None]).astype(float)
+            z = x @ model[0][block].T
+            p = _softmax(z) if kind == "softmax" else 1 / (1 + np.exp(-z))
+            q = np.clip(p, 1e-12, 1 - 1e-12)
+            loss -= (hot * np.log(q)).sum() if kind == "softmax" else (hot * np.log(q) + (1 - hot) * np.log(1 - q)).sum()
+            out[block] = (p - hot).T @ x
+        return np.concatenate([out.ravel(), [loss]])
 
     blocks = [list(range(b, classes, w)) for b in range(min(w, classes))] if sync == "rotation" else [list(range(classes))]
     if sync == "rotation" and kind == "softmax":
         raise ValueError("class blocks are independent only one-vs-rest")
     for _ in range(epochs):
-        loss, new = 0.0, weights.copy()
-        for block in blocks:
-            g = summed(data, ["x", "y"], grad, (block, weights[block]), len(block) * row.d + 1)
-            loss += g[-1]
-            new[block] = weights[block] - lr * (g[:-1].reshape(len(block), -1) / row.n + lam * weights[block])
-        weights = new
-        history.append(loss / row.n)
+        g = summed(data, ["x", "y"], grad, (weights, blocks), classes * row.d + 1)
+        weights = weights - lr * (g[:-1].reshape(classes, -1) / row.n + lam * weights)
+        history.append(float(g[-1]) / row.n)
     return weights, history
 
 
@@ -148,6 +150,43 @@ def svm_fit(data: DataFrame, c: float = 1.0, lr: float = 0.1, epochs: int = 3, l
     return w, history
 
 
+def svm_gathered(data: DataFrame, workers: int = 2, c: float = 1.0, lr: float = 0.1, epochs: int = 3) -> np.ndarray:
+    """Weights of every worker (intercept last) when margin violators are what is exchanged: each round all workers
+    gather the violators of all (they are few once the margin stands) and step on them; the weights stay equal."""
+    from ..plans import collectives as C
+
+    row = data.agg(F.first(F.size("x")).alias("d"), F.count(F.lit(1)).alias("n")).first()
+    w = np.zeros((workers, row.d + 1))
+    for _ in range(epochs):
+        held = data.sparkSession.sparkContext.broadcast(w)
+
+        def violators(batches, held=held):
+            import pyarrow as pa
+
+            for b in batches:
+                if b.num_rows:
+                    f = matrix_of(b.column(0)) @ held.value[0][:-1] + held.value[0][-1]
+                    yield b.filter(pa.array(b.column(1).to_numpy() * f < 1))
+
+        def steps(batches):
+            import pyarrow as pa
+
+            out = np.zeros((workers, row.d + 1))
+            for b in batches:
+                if b.num_rows:
+                    x, k = matrix_of(b.column(0)), b.column(2).to_numpy()
+                    np.add.at(out, k, np.hstack([x, np.ones((len(x), 1))]) * b.column(1).to_numpy()[:, None])
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(out.size), pa.int32()), pa.array(out.ravel())], names=["at", "v"])
+
+        found = data.select("x", F.col("y").cast("double").alias("y")).mapInArrow(violators, "x array<double>, y double")
+        sums = C.allgather(found, workers).select("x", "y", "worker").mapInArrow(steps, "at int, v double").groupBy("at").agg(F.sum("v").alias("v")).collect()  # the model
+        g = np.zeros(w.size)
+        for r in sums:
+            g[r["at"]] = r.v
+        w = w - lr * (np.hstack([w[:, :-1], np.zeros((workers, 1))]) - c * g.reshape(w.shape) / row.n)
+    return w
+
+
 # random forest -------------------------------------------------------------------------------------
 
 

@@ -54,8 +54,8 @@ def task_breakdown(spark: SparkSession) -> DataFrame:
 
     A stand-in for hardware counters, which Spark does not show.
     """
-    store = spark.sparkContext._jsc.sc().statusStore()
-    stages = store.stageList(None)
+    sc = spark.sparkContext
+    stages = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), None)
     rows = []
     it = stages.iterator()
     while it.hasNext():

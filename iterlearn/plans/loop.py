@@ -47,13 +47,19 @@ def drop(*tables: DataFrame) -> None:
             at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
 
 
+_LABELS: dict[int, list[int]] = {}
+
+
 def stripe_labels(spark: SparkSession, w: int) -> list[int]:
     """``w`` integers, label b falling into bucket b of ``w``: a table bucketed by its label has one stripe a bucket."""
     from pyspark.sql import functions as F
 
+    if w in _LABELS:
+        return _LABELS[w]
     k = F.col("id").cast("int")
     rows = spark.range(40 * w + 40).select(k.alias("k"), F.pmod(F.hash(k), F.lit(w)).alias("b")).groupBy("b").agg(F.min("k").alias("k")).collect()  # w rows
-    return [r.k for r in sorted(rows, key=lambda r: r.b)]
+    _LABELS[w] = [r.k for r in sorted(rows, key=lambda r: r.b)]
+    return _LABELS[w]
 
 
 def laid_out(df: DataFrame, tag: str, w: int, stripe: str, within: str | None = None) -> DataFrame:

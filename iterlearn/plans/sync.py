@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 SYNC = {"rotation": {"sync": "rotation", "inner": "async"}, "locking": {"sync": "rotation", "inner": "locking"}, "asynchronous": {"sync": "async", "inner": "async"}}
 
 
-def compare_sync(ratings: DataFrame, dim: int = 2, epochs: int = 2, gamma: float = 0.005, w: int = 2, models: tuple[str, ...] = ("rotation", "locking", "asynchronous", "allreduce")) -> DataFrame:
+def compare_sync(ratings: DataFrame, dim: int = 2, epochs: int = 2, gamma: float = 0.005, w: int = 2, models: tuple[str, ...] = ("rotation", "locking", "asynchronous", "allreduce"), chunk: int = 256) -> DataFrame:
     """``(sync, epoch, visits, rmse)``: the objective per round under each model (allreduce: summed full gradients)."""
     from ..operators.factorise import gd, sgd
 
@@ -18,7 +18,7 @@ def compare_sync(ratings: DataFrame, dim: int = 2, epochs: int = 2, gamma: float
         if m == "allreduce":
             rows += [(m, t + 1, n, x) for t, x in enumerate(gd(ratings, dim, gamma / 10, rounds=epochs)[2])]
         else:
-            rows += [(m, x["epoch"], x["visits"], x["rmse"]) for x in sgd(ratings, dim, gamma=gamma, epochs=epochs, w=w, **SYNC[m])[2]]
+            rows += [(m, x["epoch"], x["visits"], x["rmse"]) for x in sgd(ratings, dim, gamma=gamma, epochs=epochs, w=w, chunk=chunk, **SYNC[m])[2]]
     return ratings.sparkSession.createDataFrame(rows, "sync string, epoch int, visits long, rmse double")
 
 

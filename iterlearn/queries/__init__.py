@@ -1,6 +1,6 @@
 """All registered queries and their oracles."""
 
-from . import core, experiments, models, relational, streams  # noqa: F401
+from . import core, experiments, models, relational, streams, variants  # noqa: F401
 from .registry import ORACLES, QUERIES
 
 __all__ = ["ORACLES", "QUERIES"]

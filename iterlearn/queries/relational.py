@@ -119,7 +119,7 @@ def rel_interval(spark, sf_dir):
     return a.join(b, ["user_id", "h"]).where("t1 >= t0 and t1 <= t0 + interval 1 hour").select("e0", "e1")
 
 
-@query(f"WITH e AS ({COPURCHASE}) SELECT x.src AS a, x.dst AS b, y.dst AS c FROM e x JOIN e y ON x.dst = y.src JOIN e z ON z.src = x.src AND z.dst = y.dst")
+@query(f"WITH e AS MATERIALIZED ({COPURCHASE}), w AS MATERIALIZED (SELECT x.src AS a, x.dst AS b, y.dst AS c FROM e x JOIN e y ON x.dst = y.src) SELECT a, b, c FROM w SEMI JOIN e ON e.src = w.a AND e.dst = w.c")
 def rel_self_chain(spark, sf_dir):
     e = copurchase(spark, sf_dir)
     x, y, z = e.toDF("a", "b"), e.toDF("b", "c"), e.toDF("a", "c")

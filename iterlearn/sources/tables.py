@@ -66,10 +66,10 @@ def copurchase(spark: SparkSession, sf_dir: str, weight: int = 2) -> DataFrame:
     return li.join(other, "o").where("p < q").groupBy(F.col("p").alias("src"), F.col("q").alias("dst")).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= weight).select("src", "dst")
 
 
-def bag_of_words(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """``(doc, word, n)`` of documents: lower-case runs of a-z, counted per document."""
+def bag_of_words(spark: SparkSession, sf_dir: str, table: str = "documents", key: str = "doc_id") -> DataFrame:
+    """``(doc, word, n)`` of a table's texts: lower-case runs of a-z, counted per document."""
     words = F.regexp_extract_all(F.lower("text"), F.lit("([a-z]+)"), 1)
-    d = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("doc"), F.explode(words).alias("word"))
+    d = load(spark, sf_dir, table).select(F.col(key).alias("doc"), F.explode(words).alias("word"))
     return d.groupBy("doc", "word").agg(F.count(F.lit(1)).alias("n"))
 
 
