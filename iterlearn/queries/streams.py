@@ -66,3 +66,16 @@ def stream_batch_parity(spark, sf_dir):
     return s.intersectAll(b)
 
 
+@query("WITH m AS (SELECT event_id, ts, CAST(user_id % 4 AS INT) AS receiver, CASE WHEN event_type = 'view' THEN 'send' ELSE 'get' END AS kind FROM events), k AS (SELECT receiver, kind, event_id, row_number() OVER (PARTITION BY receiver, kind ORDER BY ts, event_id) AS n FROM m) SELECT g.receiver, g.event_id AS getter, s.event_id AS message FROM k g JOIN k s ON g.receiver = s.receiver AND g.n = s.n WHERE g.kind = 'get' AND s.kind = 'send'")
+def stream_mailbox(spark, sf_dir):
+    """Views are sent, all other events get: the n-th get of a receiver meets its n-th message."""
+    kind = F.when(F.col("event_type") == "view", "send").otherwise("get")
+    return S.replay(S.mailboxes(_stream(spark, sf_dir).select("event_id", "ts", F.pmod("user_id", F.lit(4)).cast("int").alias("receiver"), kind.alias("kind"))))
+
+
+@query("SELECT CAST(unnest([0, 1]) AS INT) AS j, round(unnest([0.001::DOUBLE * avg(value), 0.001::DOUBLE * avg(value * (user_id % 10))]), 8) AS w FROM events")
+def stream_online_gradient(spark, sf_dir):
+    """Least squares of the value on a user digit; one file is one micro-batch, so the weights are one step from zero."""
+    s = _stream(spark, sf_dir).select(F.array(F.lit(1.0), F.pmod("user_id", F.lit(10)).cast("double")).alias("x"), F.col("value").alias("y"))
+    w = S.online_gradient(s, np.zeros(2), 0.001)()
+    return spark.createDataFrame([(j, round(float(v), 8)) for j, v in enumerate(w)], "j int, w double")

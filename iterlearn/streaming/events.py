@@ -113,6 +113,48 @@ def running_outliers_batch(events: DataFrame, cut: float = 3.0, least: int = 10)
     return x.where((F.col("n") >= least) & (F.col("s") > 0) & (F.abs(F.col("value") - F.col("mean")) > cut * F.col("s"))).select("event_type", "event_id", "value")
 
 
+def mailboxes(messages: DataFrame) -> DataFrame:
+    """Keyed mailboxes over a stream of ``(event_id, ts, receiver, kind)``: "send" puts a message in the receiver's box,
+    "get" hands out the oldest one, or waits for the next if the box is empty.
+
+    State per receiver: the ids still in the box and the gets still waiting. Returns ``(receiver, getter, message)``;
+    within a micro-batch rows go in (ts, id) order.
+    """
+    import pandas as pd
+
+    def work(key, batches, state):
+        box, waiting = (list(x) for x in state.get) if state.exists else ([], [])
+        rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
+        met = []
+        for i, kind in zip(rows["event_id"].tolist(), rows["kind"].tolist(), strict=True):
+            (box if kind == "send" else waiting).append(i)
+            if box and waiting:
+                met.append((key[0], waiting.pop(0), box.pop(0)))
+        state.update((box, waiting))
+        if met:
+            yield pd.DataFrame(met, columns=["receiver", "getter", "message"])
+
+    rows = messages.select("receiver", "event_id", "ts", "kind")
+    return rows.groupBy("receiver").applyInPandasWithState(work, "receiver int, getter long, message long", "box array<long>, waiting array<long>", "append", "NoTimeout")
+
+
+def online_gradient(stream: DataFrame, w: np.ndarray, rate: float = 0.01) -> Callable[[], np.ndarray]:
+    """Online least squares over a stream of ``(x, y)``: one step against the mean gradient of each micro-batch (one row of
+    sums leaves a task); call the result for the weights."""
+    from ..operators.learners import summed
+
+    state = {"w": np.asarray(w, float)}
+
+    def batch(df: DataFrame, n: int) -> None:
+        g = summed(df, ["x", "y"], lambda w, x, y: np.concatenate([x.T @ (x @ w - y), [len(y)]]), state["w"], len(state["w"]) + 1)
+        if g[-1]:
+            state["w"] = state["w"] - rate * g[:-1] / g[-1]
+
+    base = f"{shared_dir(stream.sparkSession).rstrip('/')}/stream-{uuid.uuid4().hex}"
+    stream.writeStream.foreachBatch(batch).option("checkpointLocation", base).trigger(availableNow=True).start().awaitTermination()
+    return lambda: state["w"]
+
+
 def online_kmeans(stream: DataFrame, mu: np.ndarray, decay: float = 1.0) -> Callable[[], np.ndarray]:
     """Online K-means over a stream of ``(id, x)``: each micro-batch moves the centroids; call the result for them."""
     from ..operators.kmeans import minibatch_step
