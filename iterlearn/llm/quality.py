@@ -4,9 +4,10 @@ A text is cut into pieces of ``piece`` bytes (all of them are used); each piece
 either dictionary and the sizes are summed. The difference of the sums, divided by their mean, is
 the feature; isotonic regression on rows kept apart turns it into a probability.
 
-Fitting reads at most ``sample`` labelled training rows (hash order of the id); scoring reads every
-whole text. Edge cases: null and empty texts have difference 0 and a defined score; without
-labelled rows of both classes every text gets the prior.
+Fitting reads at most ``sample`` labelled training rows (hash order of the id) and 2 MB a dictionary,
+in equal shares of the texts; scoring reads every whole text. Edge cases: null and empty texts have
+difference 0 and a defined score; without labelled rows of both classes every text gets the prior;
+rows with a null id are scored, never learned from; of a repeated id one text is learned from.
 """
 
 from __future__ import annotations
@@ -58,16 +59,24 @@ def _prepared(data: bytes, level: int):
 
 
 def dictionary(texts: list[str], size: int, slice_bytes: int = 1024) -> bytes:
-    """Raw dictionary content: the opening, middle and closing slices of texts in turn until ``size`` bytes."""
-    raw = [t.encode("utf-8", "replace") for t in texts]
-    out, held, k = [], 0, 0
-    while held < size and any(len(r) > k * slice_bytes for r in raw):
-        for r in raw:
-            part = r[k * slice_bytes : (k + 1) * slice_bytes]
-            if part and held < size:
-                out.append(part[: size - held])
-                held += len(out[-1])
-        k += 1
+    """Raw dictionary content of at most ``size`` bytes: every text gives all of itself up to an equal share, longer ones
+    slices of up to ``slice_bytes`` spread evenly from beginning to end."""
+    raw = [r for t in texts if (r := t.encode("utf-8", "replace"))]
+    left, share = size, 0
+    lengths = sorted(map(len, raw))
+    for k, n in enumerate(lengths):  # short texts leave their part to the others
+        share = left // (len(lengths) - k)
+        if n > share:
+            break
+        left, share = left - n, n
+    out = []
+    for r in raw:
+        if len(r) <= share:
+            out.append(r)
+        elif share:
+            parts = max(share // slice_bytes, min(3, share // 64), 1)  # beginning, middle and end at least
+            width = share // parts
+            out += [r[at : at + width] for at in np.linspace(0, len(r) - width, parts).astype(int).tolist()]
     return b"\n".join(out) or b"\n" * 8
 
 
