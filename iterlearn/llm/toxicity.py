@@ -6,12 +6,14 @@ among toxic texts is far above that among others by a log-likelihood ratio), the
 rows kept apart, the calibration. Scoring reads every whole text.
 
 Features: lexicon densities (words, beginnings, fixed list), hits within five words of a
-second-person pronoun, hits shared in capitals, obfuscated hits (digits or signs for letters),
+second-person pronoun, hits shared in capitals, obfuscated hits (digits or signs for
+letters, signs between them, letters drawn out),
 rates of capitals, punctuation, exclamation marks, digits, signs and repeated letters, lengths.
 
 Edge cases: null and empty texts get the features of an empty text and a defined score; without
 any labelled row every score is 0.5 lowered to the prior of an empty sample; a repeated doc_id is
-scored row by row; labels repeated with different values for one id count as toxic if any is.
+scored row by row and learned from once; rows with a null id are scored and never learned from;
+labels repeated with different values for one id count as toxic if any is.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ import math
 
 import numpy as np
 import regex
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .boost import Boosted, Isotonic
@@ -30,9 +32,10 @@ from .common import blocks, ship_package, training_row, worker
 INSULTS = frozenset("idiot moron stupid loser scum trash clown pathetic worthless disgusting imbecile dumb dumbass bastard bitch asshole fuck shit whore slut cretin idiota imbécil estúpido basura asqueroso puta mierda crétin stupide ordure dégoûtant connard salope merde dummkopf arschloch scheiße abschaum widerlich".split())
 SECOND = frozenset("you your yours yourself u ur du dich dir dein deine ihr euch tu toi te ton ta vous votre vos tú ti usted ustedes vosotros tus vuestro".split())
 _WORD = regex.compile(r"[\p{L}\p{M}]+")
-_MIXED = regex.compile(r"(?<![\p{L}\p{N}])(?=[\p{L}\p{N}@$!|*.\-_]*\p{L})(?=\p{L}*[0-9@$!|*.\-_])[\p{L}\p{N}@$!|*.\-_]{3,24}")
+_MIXED = regex.compile(r"(?<![\p{L}\p{N}])\p{L}*+[0-9@$!|*.\-_]++[\p{L}\p{N}][\p{L}\p{N}@$!|*.\-_]{0,22}")
 _REPEAT = regex.compile(r"(\p{L})\1\1+")
-_LEET = str.maketrans("013457@$!|", "oleastasil")
+#: Signs that stand for letters; 1 for either of two.
+_LEET = (str.maketrans("013457@$!|*.-_", "oleastasil    "), str.maketrans("013457@$!|*.-_", "oieastasii    "))
 FEATURES = 19
 
 
@@ -83,6 +86,17 @@ class Hits:
         return x
 
 
+def tripled(raw: bytes) -> bool:
+    """May a letter stand three times in a row? Bytes that return after 1 to 4 places (the lengths of a letter), twice."""
+    b = np.frombuffer(raw, np.uint8)
+    for lag in (1, 2, 3, 4):
+        if len(b) > 2 * lag:
+            same = (b[: -2 * lag] == b[lag:-lag]) & (b[lag:-lag] == b[2 * lag :])
+            if (same if lag == 1 else same & (b[: -2 * lag] >= 0xC0)).any():
+                return True
+    return False
+
+
 def features(text: str, hits: Hits) -> list[float]:
     words = _WORD.findall(text)
     n, chars = len(words) or 1, len(text) or 1
@@ -96,18 +110,20 @@ def features(text: str, hits: Hits) -> list[float]:
         gap = np.minimum(np.abs(p[np.minimum(k, len(p) - 1)] - found), np.abs(p[np.maximum(k - 1, 0)] - found))
         near = int((gap <= 5).sum())
     hidden = 0
-    if any(c in text for c in "013457@$!|*"):
-        for m in _MIXED.findall(text):
-            plain = _WORD.findall(m.lower().rstrip("!|").translate(_LEET).replace("*", "").replace(".", "").replace("-", "").replace("_", ""))
-            hidden += any(hits(w) & 5 for w in plain) and not any(hits(w) & 5 for w in _WORD.findall(m))
+    for m in _MIXED.findall(text):
+        plain = [w for t in _LEET for w in _WORD.findall(m.lower().rstrip("!|").translate(t).replace(" ", ""))]
+        hidden += any(hits(w) & 5 for w in plain) and not any(hits(w) & 5 for w in _WORD.findall(m))
     raw = text.encode("utf-8", "replace")
+    long = [w for w in words if _REPEAT.search(w)] if tripled(raw) else []
+    for w in long:  # letters drawn out: as one, or as a double
+        hidden += not hits(w) & 5 and any(hits(_REPEAT.sub(by, w)) & 5 for by in (r"\1", r"\1\1"))
     count = np.bincount(np.frombuffer(raw, np.uint8), minlength=256)
     size = len(raw) or 1
     caps = sum(1 for i in found if len(words[i]) > 1 and words[i].isupper())
     word_hits, start_hits, fixed = (sum(1 for i in found if marks[i] & b) for b in (1, 2, 4))
     punct = int(count[[33, 34, 39, 40, 41, 44, 45, 46, 58, 59, 63]].sum())
     return [len(found) / n, math.log1p(len(found)), word_hits / n, start_hits / n, fixed / n, math.log1p(word_hits), math.log1p(start_hits), math.log1p(fixed), near / n, math.log1p(near), caps / n, math.log1p(hidden),
-            int(count[65:91].sum()) / size, punct / size, int(count[33]) / size, int(count[48:58].sum()) / size, int(count[[35, 36, 37, 38, 42, 64, 94, 124, 126]].sum()) / size, len(_REPEAT.findall(text)) / n if "aaa" in text or "ooo" in text or "eee" in text or "!!!" in text else 0.0, math.log1p(len(words))]
+            int(count[65:91].sum()) / size, punct / size, int(count[33]) / size, int(count[48:58].sum()) / size, int(count[[35, 36, 37, 38, 42, 64, 94, 124, 126]].sum()) / size, sum(len(_REPEAT.findall(w)) for w in long) / n, math.log1p(len(words))]
 
 
 class Model:
@@ -160,15 +176,18 @@ def fit(texts: list[str], toxic: list[int], folds: int = 3) -> Model:
     return Model(words, trees, Isotonic().fit(apart, y))
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, sample: int, modulus: int = 5, held: int = 0):
-    """Up to ``sample`` training rows ``(text, label)`` in hash order of the id; ids are taken first, texts for those only."""
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, sample: int, modulus: int = 5, held: int = 0, most_bytes: int = 64 << 20):
+    """Training rows ``(text, label)`` in hash order of the id: at most ``sample`` ids, one text each (the least of a
+    repeated id), and as many as fit in ``most_bytes`` of text. Ids are taken first, texts for those only; both
+    bounds hold in the plan, before anything reaches the driver."""
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("y")).where("doc_id is not null and y is not null")
     known = known.where(training_row(F.col("doc_id"), modulus, held)).groupBy("doc_id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(known), "doc_id")
-    got = rows.select("text", "y", F.xxhash64("doc_id").alias("h"), "doc_id").collect()  # bounded by the sample, for unique ids
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(F.broadcast(known), "doc_id")
+    once = rows.groupBy("doc_id").agg(F.min("text").alias("text"), F.max("y").alias("y")).withColumn("h", F.xxhash64("doc_id"))
+    held_bytes = F.sum(F.octet_length("text")).over(Window.orderBy("h", "doc_id").rowsBetween(Window.unboundedPreceding, 0))  # over the sample only
+    got = once.withColumn("held", held_bytes).where(F.col("held") <= most_bytes).select("text", "y", "h", "doc_id").collect()
     got.sort(key=lambda r: (r.h, r.doc_id))
-    got = got[: 2 * sample]
-    return [r.text or "" for r in got], [int(r.y > 0) for r in got]
+    return [r.text for r in got], [int(r.y > 0) for r in got]
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = 6000) -> Model:
