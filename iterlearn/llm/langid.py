@@ -8,7 +8,8 @@ language is the mean over its words; the least wins, ties go to the first langua
 
 Fitting reads at most ``sample`` training rows (hash order of the id); prediction reads every
 whole text. Edge cases: null texts and texts without a letter give ``und`` and score 0; without
-training rows every text gives ``und``; a word known to no table counts the penalty everywhere.
+training rows every text gives ``und``; a word known to no table counts the penalty everywhere;
+rows with a null id are predicted and never learned from; of a repeated id one row is learned from.
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ from collections import Counter
 
 import numpy as np
 import regex
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import blocks, ship_package, training_row, worker
@@ -110,12 +111,15 @@ def fit(rows: list[tuple[str, str]], words_kept: int = 30_000, grams_kept: int =
     return Model(langs, tables([counts[lang] for lang in langs], words_kept), grams, penalty)
 
 
-def train(docs: DataFrame, sample: int = 3000, modulus: int = 4, held: int = 2) -> Model:
-    """Fit on training rows with a language; ids are chosen first, texts fetched for those only."""
+def train(docs: DataFrame, sample: int = 3000, modulus: int = 4, held: int = 2, most_bytes: int = 64 << 20) -> Model:
+    """Fit on training rows with a language: at most ``sample`` ids in hash order, one row each, and as many as fit in
+    ``most_bytes`` of text. Ids are chosen first, texts fetched for those only; the bounds hold in the plan."""
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
     fine = base.where(F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & training_row(F.col("doc_id"), modulus, held))
     ids = fine.select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    got = fine.where("text is not null").join(F.broadcast(ids), "doc_id").select("doc_id", "text", "lang").collect()  # bounded by the sample
+    once = fine.where("text is not null").join(F.broadcast(ids), "doc_id").groupBy("doc_id").agg(F.min(F.struct("text", "lang")).alias("row")).select("doc_id", "row.text", "row.lang")
+    order = Window.orderBy(F.xxhash64("doc_id"), "doc_id").rowsBetween(Window.unboundedPreceding, 0)  # over the sample only
+    got = once.withColumn("held", F.sum(F.octet_length("text")).over(order)).where(F.col("held") <= most_bytes).select("doc_id", "text", "lang").collect()
     return fit([(r.text, r.lang) for r in sorted(got, key=lambda r: (r.doc_id, r.text))])
 
 
