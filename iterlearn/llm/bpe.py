@@ -17,6 +17,7 @@ from __future__ import annotations
 import hashlib
 import json
 import unicodedata
+from pathlib import Path
 
 import numpy as np
 import regex
@@ -38,10 +39,10 @@ def byte_letters() -> dict[int, str]:
 
 
 class Tokenizer:
-    """Encoder and decoder over one vocabulary file (its path is a parameter; the file is never copied)."""
+    """Encoder and decoder over one vocabulary file, given by its path or by its content."""
 
-    def __init__(self, path: str):
-        spec = json.load(open(path, encoding="utf-8"))
+    def __init__(self, path: str | bytes):
+        spec = json.loads(path if isinstance(path, bytes) else Path(path).read_bytes())
         model = spec["model"]
         if model.get("end_of_word_suffix") != _END or model.get("ignore_merges"):
             raise ValueError("not a vocabulary with end-of-word marks")
@@ -239,22 +240,29 @@ def _forget() -> None:
     _LOADED.clear()
 
 
-def loaded(path: str) -> Tokenizer:
-    if path not in _LOADED:
-        _LOADED[path] = Tokenizer(path)
-    return _LOADED[path]
+def loaded(name: str, content: bytes | None = None) -> Tokenizer:
+    """The tokenizer of a path, or of content under a name, built once a process."""
+    if name not in _LOADED:
+        _LOADED[name] = Tokenizer(content if content is not None else name)
+    return _LOADED[name]
 
 
 def encode(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", digests: bool = False) -> DataFrame:
-    """``(doc_id, n_tokens, ids, decoded)`` per row; with ``digests`` the last two as SHA-256 (``ids_sha256``, ``decoded_sha256``)."""
-    ship_package(docs.sparkSession)
+    """``(doc_id, n_tokens, ids, decoded)`` per row; with ``digests`` the last two as SHA-256 (``ids_sha256``, ``decoded_sha256``).
+
+    The driver alone opens ``path``; executors get the file's content (some megabytes, whatever the data).
+    """
+    spark = docs.sparkSession
+    ship_package(spark)
+    content = Path(path).read_bytes()
+    held, digest = spark.sparkContext.broadcast(content), hashlib.sha256(content).hexdigest()
     names = ["ids_sha256", "decoded_sha256"] if digests else ["ids", "decoded"]
     sha = lambda s: hashlib.sha256(s.encode("utf-8")).hexdigest()
 
     def run(batches):
         import pyarrow as pa
 
-        tok = loaded(path)
+        tok = loaded(digest, held.value)
         for whole in batches:
             for batch in blocks(whole, 4 << 20):
                 ids = tok.encode_batch([t or "" for t in batch.column(1).to_pylist()])
