@@ -67,7 +67,8 @@ def shard_rows(docs: DataFrame, shards: int = 8, id_col: str = "doc_id", text_co
     spark = docs.sparkSession
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), (F.octet_length(text) + 1).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"))
-    local = rows.coalesce(max_blocks).sortWithinPartitions(F.xxhash64("doc_id", "text_crc32", F.lit(seed)), "doc_id", "size")
+    local = rows.coalesce(max_blocks).withColumn("at", F.monotonically_increasing_id())  # tells repeated rows apart
+    local = local.sortWithinPartitions(F.xxhash64("doc_id", "text_crc32", "at", F.lit(seed)), "at").drop("at")
     place = F.monotonically_increasing_id()
     local = local.select("*", place.alias("place")).select("doc_id", "size", "text_crc32", F.shiftright("place", 33).cast("int").alias("source"), F.col("place").bitwiseAND(F.lit((1 << 33) - 1)).alias("rank"))
     local = materialize(local, "sources")
