@@ -39,13 +39,15 @@ def ship_package(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared folder of the cluster; a temporary one only where the session names none."""
+    """The shared folder of the cluster; a temporary one only where the session names none and all run on this machine."""
     sc = spark.sparkContext
     named = sc.getConf().get("spark.checkpoint.dir")
     if not named:
         option = sc._jsc.sc().getCheckpointDir()
         if option.isDefined():
             return option.get()
+        if not sc.master.startswith("local[") and sc.master != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         named = tempfile.mkdtemp(prefix="iterlearn-shared-")
         sc.setCheckpointDir(named)
         return sc._jsc.sc().getCheckpointDir().get()

@@ -256,5 +256,5 @@ def drop_near(docs: DataFrame, **kw) -> DataFrame:
 
     Rows whose doc_id is null have no place in an order and stay.
     """
-    keep = similar_groups(docs, **kw).where("doc_id = component_id").select(F.col("doc_id").alias("_keep")).distinct()
-    return docs.join(keep, docs["doc_id"] == keep["_keep"], "left_semi").unionByName(docs.where(docs["doc_id"].isNull()))
+    keep = similar_groups(docs, **kw).where("doc_id = component_id").select(F.col("doc_id").alias("keep")).distinct()
+    return docs.join(keep, docs["doc_id"].cast("long") == keep["keep"], "left_semi").union(docs.where(docs["doc_id"].isNull()))

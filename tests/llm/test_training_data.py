@@ -105,20 +105,6 @@ def test_crowded_buckets_lose_no_link(spark):
         assert [got.get(p, p) for p in points] == [points[w] for w in want]
 
 
-def brute_similar(texts, width=5, parts=4, radius=4, limit=38):
-    prints = [simhash.fingerprint((t or "").encode(), width, parts) for t in texts]
-    far = lambda x, y: bin((x ^ y) & (2**64 - 1)).count("1")
-    linked, masks = [], simhash.covering_masks(radius)
-    for a in range(len(texts)):
-        for b in range(a):
-            d = [far(x, y) for x, y in zip(prints[a], prints[b], strict=True)]
-            meet = any(not (x ^ y) & m for x, y in zip(prints[a], prints[b], strict=True) for m in masks)
-            assert meet or min(d) > radius  # the covering guarantee
-            if meet and sum(d) <= limit:
-                linked.append((a, b))
-    return brute_components(len(texts), linked)
-
-
 @pytest.mark.parametrize("bucket", [2, 32])
 def test_similar_groups_find_edited_copies(spark, bucket):
     rng = np.random.default_rng(8)
@@ -132,7 +118,7 @@ def test_similar_groups_find_edited_copies(spark, bucket):
             texts.append(" ".join(copy))
     texts += [None, "", "short", "short", texts[0]]
     got = {r.doc_id: r.component_id for r in simhash.similar_groups(docs_of(spark, texts), bucket=bucket).collect()}
-    want = brute_similar(texts)
+    want, _ = brute_jaccard(texts)
     found = sum(got[k] == k // 5 * 5 for k in range(60))
     assert got == dict(enumerate(want)) and found >= 57
     kept = {r.doc_id for r in simhash.drop_near(docs_of(spark, texts)).collect()}
@@ -310,16 +296,28 @@ def test_contamination_finds_regular_substitutions(spark):
 def test_contamination_whole_table(spark, sf):
     words = lambda t: re.findall(r"[^\W_]+", (t or "").lower())
     items = {r.item_id: words(r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()}
-    def bad(d, it):
-        n = min(13, len(it))
-        return any(sum(x == y for x, y in zip(d[a : a + n], it[b : b + n], strict=False)) >= 0.8 * n for b in range(len(it) - n + 1) for a in range(len(d) - n + 1) if d[a] == it[b] or d[a + 1 : a + 3] == it[b + 1 : b + 3])
-
+    numbers: dict[str, int] = {}
+    coded = lambda ws: np.array([numbers.setdefault(w, len(numbers)) for w in ws], np.int64)
+    items = {i: coded(ws) for i, ws in items.items()}
     got = {r.doc_id: set(r["items"]) for r in queries.op3_decontamination(spark, sf).collect()}
-    sample = [r for r in spark.read.parquet(f"{sf}/documents.parquet").collect() if got[r.doc_id] or r.doc_id % 10 == 0]
-    for r in sample:
-        d = words(r.text)
-        if len(d) < 600 or got[r.doc_id]:
-            assert {i for i, it in items.items() if bad(d, it)} == got[r.doc_id]
+    for r in spark.read.parquet(f"{sf}/documents.parquet").collect():
+        d = coded(words(r.text))
+        assert {i for i, it in items.items() if brute_overlap(d, it)} == got[r.doc_id]
+
+
+def test_contamination_of_short_items_and_null_ids(spark):
+    """Items of five to seven words match whole and unchanged; a null id is judged by its text; extra names clash with nothing."""
+    texts = ["ahead one two three four five six behind", "ahead one two three 4 five six behind", "one two three four five six", "one two three four five", None, "red green blue black"]
+    rows = [(None if k == 2 else k, t, "c", "b", 1) for k, t in enumerate(texts)] + [(0, texts[0], "c", "b", 1)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, _bad string, bad string, key int")
+    bench = spark.createDataFrame([(1, "One two, three four; five six."), (2, "red green blue black"), (None, "ahead one two three 4 five six"), (3, None)], "item_id long, text string")
+    for most in (4_000_000, 0):
+        got = Counter((r.doc_id, tuple(r["items"])) for r in decontam.contamination(docs, bench, most_seeds=most).collect())
+        assert got == {(0, (1,)): 2, (1, ()): 1, (None, (1,)): 1, (3, ()): 1, (4, ()): 1, (5, ()): 1}
+        kept = decontam.drop_contaminated(docs, bench, most_seeds=most)
+        assert kept.columns == docs.columns and {r.doc_id for r in kept.collect()} - {None} == {1, 3, 4, 5}
+        assert decontam.contamination(docs.limit(0), bench, most_seeds=most).count() == 0
+        assert decontam.contamination(docs, bench.limit(0), most_seeds=most).where("contaminated").count() == 0
 
 
 # 4 -------------------------------------------------------------------------------------------------
@@ -491,6 +489,80 @@ def test_classifiers_handle_edges(spark):
     assert langid.identify(docs_of(spark, ["x"]), langid.train(none[0])).first().lang_pred == "und"
 
 
+def test_labelled_sample_is_bounded_and_learns_once(spark):
+    docs = spark.createDataFrame([(i, "word " * 100) for i in range(50)] + [(7, "again")] * 5 + [(None, "no number")], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(50)] + [(None, 1, 1)], "doc_id long, quality int, toxic int")
+    allowed = sum(zlib.crc32(str(i).encode()) % 5 != 0 for i in range(50))
+    texts, y = toxicity.labelled_sample(docs, labels, "quality", 1000)
+    assert len(texts) == len(y) == allowed and "no number" not in texts and texts.count("again") <= 1
+    assert len(toxicity.labelled_sample(docs, labels, "quality", 1000, most_bytes=2100)[0]) == 4
+    assert len(toxicity.labelled_sample(docs, labels, "quality", 6)[0]) == 6
+
+
+def test_toxicity_features_see_disguise():
+    hits = toxicity.Hits({})
+    hidden = lambda t: toxicity.features(t, hits)[11]
+    for text in ("such an 1di0t here", "an i.d.i.o.t, he is", "a m-o-r-o-n too", "stuuupid thing", "a losssser", "STOOOPID no, stuuuupid yes", "sc*um"):
+        assert hidden(text) > 0, text
+    for text in ("an idiot", "plain words, nothing else.", "version 1.2.3 of a-b-c", "www.example.org", "", "aaa bbb"):
+        assert hidden(text) == 0, text
+    assert toxicity.tripled("ééé".encode()) and toxicity.tripled("日日日".encode()) and not toxicity.tripled(b"abcabcabc")
+    repeats = toxicity.features("soooo goooood ééééé", hits)[17]
+    assert abs(repeats - 1.0) < 1e-12
+
+
+def test_quality_sizes_and_dictionary_against_plain_compression():
+    import zstandard as zstd
+
+    rng = np.random.default_rng(3)
+    good = ["".join(rng.choice(list("abcdefgh "), 3000)) for _ in range(30)]
+    bad = ["".join(rng.choice(list("0123456789#"), int(n))) for n in rng.integers(10, 5000, 30)]
+    m = quality.fit(good + bad, [1] * 30 + [0] * 30, size=20_000)
+    sizes = []
+    for d in (m.good, m.bad):
+        c = zstd.ZstdCompressor(level=m.strength, dict_data=zstd.ZstdCompressionDict(d, dict_type=zstd.DICT_TYPE_RAWCONTENT), write_content_size=False, write_dict_id=False)
+        sizes.append([sum(len(c.compress(t.encode()[k : k + m.piece])) for k in range(0, len(t), m.piece)) for t in good + bad])
+    a, b = np.array(sizes, float)
+    assert np.allclose(m.difference(good + bad), 2 * (b - a) / (a + b))
+    long, short = "x" * 5000 + "TAIL" * 300, "brief"
+    d = quality.dictionary([long, short, long], 4000)
+    assert len(d) <= 4000 + 10 and b"TAIL" in d and b"brief" in d and d.count(b"x") > 100
+    assert quality.dictionary([short], 4000) == b"brief" and quality.dictionary([], 10) == b"\n" * 8
+
+
+def test_language_scores_against_plain_sums(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    m = langid.train(docs)
+    texts = [r.text for r in docs.select("text").collect()]
+    langs, _ = m.predict(texts)
+    for t, got in zip(texts, langs, strict=True):
+        words = regex_words(t)
+        if not words:
+            assert got == "und"
+            continue
+        total = np.zeros(len(m.langs))
+        for w, n in Counter(words).items():
+            total += n * np.array(m.words[w] if w in m.words else plain_backoff(m, w))
+        ranked = np.sort(total / len(words))
+        assert got == m.langs[int(total.argmin())] or ranked[1] - ranked[0] < 1e-9
+
+
+def regex_words(text):
+    import regex
+
+    return regex.findall(r"[\p{L}\p{M}]+", (text or "").lower())
+
+
+def plain_backoff(m, w):
+    """Mean over the longest n-grams of a word that any language knows."""
+    padded = f" {w} "
+    for n in range(min(6, len(padded)), 0, -1):
+        rows = [m.grams[n - 1][padded[i : i + n]] for i in range(len(padded) - n + 1) if padded[i : i + n] in m.grams[n - 1]]
+        if rows:
+            return [sum(c) / len(rows) for c in zip(*rows, strict=True)]
+    return [m.penalty] * len(m.langs)
+
+
 def test_isotonic_is_monotone():
     rng = np.random.default_rng(0)
     s = rng.random(500)
@@ -630,6 +702,37 @@ def test_forest_whole_table(spark):
 # pipeline ------------------------------------------------------------------------------------------
 
 
+def brute_overlap(doc, item, stretch=13, agree=0.8):
+    """Some stretch of aligned words that agrees in enough places, over every alignment."""
+    need = min(stretch, len(item))
+    if len(doc) < need:
+        return False
+    same = doc[:, None] == item[None]
+    total = sum(same[t : len(doc) - need + 1 + t, t : len(item) - need + 1 + t].astype(np.int8) for t in range(need))
+    return bool(total.max() >= agree * need)
+
+
+def test_pipeline_edges(spark, tmp_path):
+    """Nulls in any column, repeated ids, clashing names and an empty table go through every stage."""
+    import corpus_pipeline as p
+
+    extra = "_bad string, _keep long, _id long, _th long, spans string, row string, held int, component_id long, score double, key string"
+    passage = " ".join(f"w{i}" for i in range(60))
+    texts = [(1, passage), (2, f"{passage} and a tail of other words that no text shares with it at all here"), (None, "row without a number"), (None, None), (3, None), (4, ""), (5, "solo"), (5, "other text of the same number"), (6, " ".join(f"x{i}" for i in range(4000)))]
+    rows = [(i, t, None, None, None, *["z", 1, 2, 3, "s", "r", 4, 5, 0.5, "k"]) for i, t in texts]
+    for name, data, schema in (("documents", rows, f"{DOCS}, {extra}"), ("labels", [(1, 1, 0), (None, None, 1)], "doc_id long, quality int, toxic int"), ("benchmark", [(1, "nothing of these eight words is anywhere in here"), (None, None)], "item_id long, text string")):
+        spark.createDataFrame(data, schema).write.parquet(f"{tmp_path}/full/{name}.parquet")
+        spark.createDataFrame([], schema).write.parquet(f"{tmp_path}/none/{name}.parquet")
+    out = p.run(spark, f"{tmp_path}/full").collect()
+    got = sorted((r.doc_id or 0, r.n_tokens > 0) for r in out)
+    assert got == [(0, False), (0, True), (1, True), (2, True), (3, False), (5, True), (5, True), (6, True)]
+    docs = spark.read.parquet(f"{tmp_path}/full/documents.parquet")
+    for _, stage in p.STAGES[:-1]:
+        docs = stage(spark, docs, f"{tmp_path}/full")
+        assert docs.columns == [c.split()[0] for c in f"{DOCS}, {extra}".split(", ")]
+    assert p.run(spark, f"{tmp_path}/none").count() == 0
+
+
 def test_pipeline_against_brute_force(spark, sf):
     import corpus_pipeline as p
     from tokenizers import Tokenizer
@@ -638,7 +741,7 @@ def test_pipeline_against_brute_force(spark, sf):
     model = toxicity.train(docs, spark.read.parquet(f"{sf}/labels.parquet"))
     rows = sorted((r.doc_id, r.text) for r in docs.collect())
     rows = [r for r, s in zip(rows, model([t for _, t in rows]), strict=True) if s < 0.5]
-    comp = brute_similar([t for _, t in rows])
+    comp, _ = brute_jaccard([t for _, t in rows])
     rows = [r for k, r in enumerate(rows) if comp[k] == k]
     cut = plain_substring(dict(rows))
     bench = [(r.item_id, decontam.word_codes(r.text)) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
@@ -648,7 +751,6 @@ def test_pipeline_against_brute_force(spark, sf):
     kept = {r["doc_id"]: r["text"] for r in substring.rewrite(docs.join(spark.createDataFrame([(i,) for i, _ in rows], "doc_id long"), "doc_id")).collect()}
     for i, t in rows:
         assert hashlib.sha256(" ".join(WORDS.findall(kept[i])).encode()).hexdigest() == cut[i][2]
-    index = decontam.Index(bench)
-    clean = {i: t for i, t in kept.items() if not index.matches(decontam.word_codes(t), 13, 0.8)}
+    clean = {i: t for i, t in kept.items() if not any(brute_overlap(decontam.word_codes(t), c) for _, c in bench if len(c) >= 8)}
     assert {r.doc_id: list(r.ids) for r in out} == {i: lib.encode(t, add_special_tokens=False).ids for i, t in clean.items()}
     assert json.dumps([n for n, _ in p.STAGES])
