@@ -23,7 +23,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import blocks, connected_components, materialize, ship_package, text_bytes, worker
+from .common import blocks, connected_components, discard, materialize, ship_package, text_bytes, worker
 
 #: Bytes 0x41-0x5A to 0x61-0x7A, the hash seed of the fingerprint.
 _LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
@@ -172,7 +172,7 @@ def band_keys(s, bands: int, depth: int):
     return keys.view(np.int64)
 
 
-def similar_groups(docs: DataFrame, width: int = 5, alike: float = 0.8, bands: int = 24, depth: int = 5, parts: int = 4, apart: float = 0.375, bucket: int = 32) -> DataFrame:
+def similar_groups(docs: DataFrame, width: int = 5, alike: float = 0.8, bands: int = 24, depth: int = 5, parts: int = 4, apart: float = 0.375, bucket: int = 32, crowd: int = 1_000_000) -> DataFrame:
     """``(doc_id, component_id)`` per row whose id is not null: near-duplicates by their sets of shingles.
 
     Two documents link if the Jaccard similarity of their shingle sets is at least ``alike``; this is
@@ -183,6 +183,11 @@ def similar_groups(docs: DataFrame, width: int = 5, alike: float = 0.8, bands: i
     with a deviation of 2.4 %). Equal sets are one point. Only points that share a key have their sets
     written; each bucket is walked by breadth-first search in a task, a visited point against unvisited
     ones only and ``bucket`` sets at a time, so a crowd of near copies costs one pass and emits a star.
+
+    A bucket of more than ``crowd`` shingles is dealt into parts of that size, anew for every key, and a
+    part is walked alone. Near copies meet again in other parts of other bands, so their parts grow
+    together; a dealt bucket that still holds two components is then walked by pairs of parts, until
+    every two of its points have been in one walk. No walk holds more than two parts, no pair is missed.
     """
     ship_package(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null")
@@ -198,18 +203,21 @@ def similar_groups(docs: DataFrame, width: int = 5, alike: float = 0.8, bands: i
                     digests = pa.array([_signed(xxh64_intdigest(s.tobytes(), _SEED)) for s in found], pa.int64())
                     prints = pa.array([set_print(s, parts) for s in found], pa.list_(pa.int64()))
                     last = pa.array([s.view("int64") if sets else band_keys(s, bands, depth) for s in found], pa.list_(pa.int64()))
-                    yield pa.RecordBatch.from_arrays([batch.column(0), digests, prints, last], names=["id", "digest", "f", "shingles" if sets else "keys"])
+                    size = pa.array([len(s) for s in found], pa.int64())
+                    yield pa.RecordBatch.from_arrays([batch.column(0), digests, size, prints, last], names=["id", "digest", "size", "f", "shingles" if sets else "keys"])
 
         return worker(run)
 
-    prints = materialize(texts.mapInArrow(sketch(False), "id long, digest long, f array<long>, keys array<long>").withColumnRenamed("id", "doc_id"), "prints")
-    points = materialize(prints.groupBy("digest", "f").agg(F.min("doc_id").alias("id"), F.any_value("keys").alias("keys")), "points")
-    rows = points.select("id", "digest", F.explode("keys").alias("key"))
-    sizes = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
-    rows = materialize(rows.join(sizes, "key"), "bands")
+    prints = materialize(texts.mapInArrow(sketch(False), "id long, digest long, size long, f array<long>, keys array<long>").withColumnRenamed("id", "doc_id"), "prints")
+    points = materialize(prints.groupBy("digest", "f").agg(F.min("doc_id").alias("id"), F.any_value("size").alias("size"), F.any_value("keys").alias("keys")), "points")
+    rows = points.select("id", "digest", "size", F.explode("keys").alias("key"))
+    sizes = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("words")).where("n > 1")
+    sizes = sizes.select("key", F.least("n", F.ceil(F.col("words") / crowd)).cast("int").alias("parts"))
+    rows = rows.join(sizes, "key").select("id", "digest", "key", "parts", F.pmod(F.xxhash64("id", "digest", "key"), F.col("parts")).cast("int").alias("part"))
+    rows = materialize(rows, "bands")
     met = rows.select("id").distinct()
-    sets = texts.join(met, texts.doc_id == met.id, "left_semi").mapInArrow(sketch(True), "id long, digest long, f array<long>, shingles array<long>")
-    sets = materialize(sets.dropDuplicates(["id", "digest"]), "sets")
+    sets = texts.join(met, texts.doc_id == met.id, "left_semi").mapInArrow(sketch(True), "id long, digest long, size long, f array<long>, shingles array<long>")
+    sets = materialize(sets.drop("size").dropDuplicates(["id", "digest"]), "sets")
     limit = int(64 * parts * apart)
 
     def walk(tab):
@@ -245,8 +253,19 @@ def similar_groups(docs: DataFrame, width: int = 5, alike: float = 0.8, bands: i
                 left = left[~hit]
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
-    links = rows.join(sets, ["id", "digest"]).groupBy("key").applyInArrow(walk, "a long, b long")
+    links = materialize(rows.join(sets, ["id", "digest"]).groupBy("key", "part").applyInArrow(walk, "a long, b long"), "links")
     comp = connected_components(links, "a", "b")
+    dealt = rows.where("parts > 1")
+    if not dealt.isEmpty():
+        rooted = dealt.join(comp, dealt.id == comp.node, "left").groupBy("key").agg(F.min(F.coalesce("root", "id")).alias("least"), F.max(F.coalesce("root", "id")).alias("most"))
+        mixed = materialize(rooted.where("least < most").select("key"), "mixed")
+        if not mixed.isEmpty():
+            other = F.explode(F.filter(F.sequence(F.lit(0), F.col("parts") - 1), lambda o: o != F.col("part"))).alias("other")
+            pairs = dealt.join(mixed, "key").select("id", "digest", "key", "part", other).select("id", "digest", "key", F.least("part", "other").alias("lo"), F.greatest("part", "other").alias("hi"))
+            more = pairs.join(sets, ["id", "digest"]).groupBy("key", "lo", "hi").applyInArrow(walk, "a long, b long")
+            comp = connected_components(links.unionByName(more), "a", "b")
+    discard(sets)
+    discard(rows)
     of = points.join(comp, points.id == comp.node, "left").select("digest", "f", F.coalesce("root", "id").alias("component_id"))
     return prints.join(of, ["digest", "f"]).select("doc_id", "component_id")
 

@@ -136,7 +136,8 @@ def brute_jaccard(texts, width=5, alike=0.8):
     return brute_components(len(texts), pairs), pairs
 
 
-def test_similar_groups_match_brute_jaccard(spark):
+@pytest.mark.parametrize("limit", [1_000_000, 400])
+def test_similar_groups_match_brute_jaccard(spark, limit):
     rng = np.random.default_rng(18)
     texts = []
     for g in range(60):  # one to eight edits in 200 words: similarities from 0.66 to 0.95, most of them near 0.8
@@ -149,7 +150,7 @@ def test_similar_groups_match_brute_jaccard(spark):
     texts += [" ".join([*crowd, *(f"t{k}" for k in rng.integers(0, 10**6, 3))]) for _ in range(120)]
     texts += [" ".join([*crowd, *["again and again and again"] * 40]), None, " ", "Two words", "two  words"]
     want, pairs = brute_jaccard(texts)
-    got = {r.doc_id: r.component_id for r in simhash.similar_groups(docs_of(spark, texts)).collect()}
+    got = {r.doc_id: r.component_id for r in simhash.similar_groups(docs_of(spark, texts), crowd=limit).collect()}
     assert got == dict(enumerate(want)) and 24 < sum(a < 120 for a, _ in pairs) < 50
 
 
