@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..functions.vector import seeded
@@ -107,6 +107,13 @@ def _block_table(rows: list[tuple]):
     return pa.Table.from_arrays([pa.array(kind, pa.int32()), pa.array(block, pa.int32()), *lists], names=["kind", "block", "ids", "f"])
 
 
+def _observed(blocks: DataFrame, tag: str) -> tuple[DataFrame, dict]:
+    """Factor rows written, and the sums of their error rows (squared errors e, ratings n) from the same job."""
+    seen = Observation()
+    sums = [F.sum(F.when(F.col("kind") == 2, F.col("f")[k])).alias(name) for k, name in enumerate(("e", "n"))]
+    return cut(blocks.observe(seen, *sums), tag), seen.get
+
+
 def _started(r: DataFrame, dim: int, key: str, w: int, kind: int) -> DataFrame:
     """Start factors of one side as factor rows."""
 
@@ -194,8 +201,8 @@ def sgd(r: DataFrame, dim: int = 2, lam_p: float = 0.05, lam_q: float = 0.05, ga
             mine = p.withColumn("stripe", _label(F.col("block"), labels))
             theirs = q.withColumn("stripe", _label(F.pmod(F.col("block") + s, F.lit(w)).cast("int"), labels)) if s is not None else q.select("*", everywhere)
             rows = blocks.where(F.col("diag") == s) if s is not None else blocks
-            after = cut(meet(rows, mine.unionByName(theirs), work), "substep")
-            visited += after.where("kind = 2").agg(F.sum(F.col("f")[1])).first()[0] or 0
+            after, sums = _observed(meet(rows, mine.unionByName(theirs), work), "substep")
+            visited += sums["n"] or 0
             if s is None:
                 deltas = after.where("kind = 1").unionByName(q).groupBy("block").applyInArrow(_added, _BLOCK)
                 after, done = cut(after.where("kind = 0").unionByName(deltas), "model"), after
@@ -423,18 +430,17 @@ def als(r: DataFrame, dim: int = 2, lam: float = 0.05, iters: int = 2, reg: str
 
         return work
 
-    def half(rows: DataFrame, sent: DataFrame | None, own: str) -> DataFrame:
+    def half(rows: DataFrame, sent: DataFrame | None, own: str) -> tuple[DataFrame, dict]:
         first = sent is None
         here = (rows.sparkSession.createDataFrame([], _BLOCK) if first else sent.where("kind = 1")).withColumn("stripe", _label(F.col("block"), labels))
-        return cut(rows.groupBy("stripe").cogroup(here.groupBy("stripe")).applyInArrow(halves(own, first), _BLOCK), own)
+        return _observed(rows.groupBy("stripe").cogroup(here.groupBy("stripe")).applyInArrow(halves(own, first), _BLOCK), own)
 
-    y, x, history = half(by_i, None, "i"), None, []
+    (y, _), x, history = half(by_i, None, "i"), None, []
     for _ in range(iters):
-        x = half(by_u, y, "u")
+        x, _ = half(by_u, y, "u")
         drop(y)
-        y = half(by_i, x, "i")
-        total, n = y.where("kind = 2").agg(F.sum(F.col("f")[0]), F.sum(F.col("f")[1])).first()
-        history.append(float((total / n) ** 0.5) if n else float("nan"))
+        y, sums = half(by_i, x, "i")
+        history.append(float((sums["e"] / sums["n"]) ** 0.5) if sums["n"] else float("nan"))
         if len(history) < iters:
             drop(x)
     drop(by_u, by_i)

@@ -10,7 +10,7 @@ ROWS = (
     ("K-means, rotated centroids", "clustering", "vectors", "Rotation", "rotate", "iterative map-collective", "operators.kmeans.block_sums"),
     ("Multi-class logistic regression", "classification", "vectors, words", "Rotation", "regroup; rotate; allgather", "iterative map-collective", "operators.learners.mlr_fit"),
     ("Random forest", "classification", "vectors", "AllReduce", "allreduce", "iterative map-collective", "operators.learners.rf_fit"),
-    ("Support vector machine", "classification, regression", "vectors", "AllReduce", "allgather", "iterative map-collective", "operators.learners.svm_fit"),
+    ("Support vector machine", "classification, regression", "vectors", "AllReduce", "allgather", "iterative map-collective", "operators.learners.svm_gathered"),
     ("Neural network", "classification", "vectors", "AllReduce", "allreduce", "iterative map-collective", "operators.learners.mlp_fit"),
     ("Latent Dirichlet allocation", "structure learning", "sparse vectors, bag of words", "Rotation", "rotate; allreduce", "iterative map-collective", "operators.latent.lda_gibbs"),
     ("Matrix factorisation", "structure learning", "irregular sparse matrix", "Rotation", "rotate", "iterative map-collective", "operators.factorise.sgd"),
