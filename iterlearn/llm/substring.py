@@ -10,8 +10,8 @@ covers is removed, judged on the input.
 2. Partitioning by prefixes of variable length. Suffixes below a repeated anchor are keyed by that
    short prefix and packed into groups of about ``group_words`` words; where more than ``hot`` words
    lie below one anchor, its suffixes are keyed by the full ``window`` words instead (128 bits of the
-   words themselves), where a group is one node and an aggregation (combined before the shuffle)
-   finds its least document. Nodes go back to that document only; every other document that holds
+   words themselves), where a group is one node; nodes are combined to their least document in the
+   task that spells them out, travel in packed rows, and meet in memory-sized groups. They go back to that document only; every other document that holds
    a hot suffix knows it for a repeat by not being told, so no row is made per copy of a node.
 3. Each group sorts its suffixes, takes the common prefix lengths of neighbours - the suffix tree
    in array form - and reports, for every internal node at least ``window`` words deep, the
@@ -129,9 +129,9 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     shared = materialize(shared, "anchors")
     free_shuffles(spark)
     many = F.col("words") > hot
-    count, total, crowded = shared.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.when(~many, F.col("words"))), F.lit(0)), F.coalesce(F.max(many), F.lit(False))).first()
+    count, total, crowded = shared.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.when(~many, F.col("words"))), F.lit(0)), F.coalesce(F.sum(F.when(many, F.col("words"))), F.lit(0))).first()
     bits = 1 << max(15, int(count * 16 - 1).bit_length()) if count else 1 << 15
-    groups = max(1, -(-int(total) // group_words))
+    groups, deep_groups = max(1, -(-int(total) // group_words)), max(1, -(-int(crowded) // group_words))
     if bits // 8 <= sketch_bytes:
         filt, held, extra = _bitmap(shared, bits), _bitmap(shared.where(many), bits) if crowded else None, None
         source = rows.select("doc_id", "text", "th")
@@ -186,14 +186,41 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         found = [pa.array(x) for x in _deep(tab["doc_id"].to_numpy(), tab["th"].to_numpy(), tab["pos"].to_numpy(), tab["n"].to_numpy(), tab["words"], window)]
         return pa.table(found, names=["doc_id", "th", "begin", "end"])
 
-    def windows(batches):
-        """One row per window of a hot run: 128 bits of its words, and its document."""
+    def nodes(batches):
+        """Windows of hot runs as packed rows: (group of nodes, their 128-bit keys in order, the least document of each)."""
         import pyarrow as pa
 
+        keys, docs, held = [], [], 0
+
+        def flush():
+            key, doc = _least(np.concatenate(keys), np.concatenate(docs))
+            group = (key[:, 0] % np.uint64(deep_groups)).astype(np.int64)
+            order = np.argsort(group, kind="stable")
+            edge = np.flatnonzero(np.diff(group[order], prepend=-1))
+            parts = [(key[k].tobytes(), doc[k].tobytes()) for k in np.split(order, edge[1:])] if len(order) else []
+            return pa.RecordBatch.from_arrays([pa.array(group[order][edge]), *(pa.array([x[c] for x in parts], pa.binary()) for c in (0, 1))], names=["group", "keys", "docs"])
+
         for batch in batches:
             for doc, run in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                for keys in _digests(run, window):
-                    yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.array(np.full(len(keys), doc))], names=["w", "doc_id"])
+                for found in _digests(run, window):
+                    keys.append(np.frombuffer(b"".join(found), np.uint64).reshape(-1, 2))
+                    docs.append(np.full(len(found), doc))
+                    held += len(found)
+                if held >= 1 << 18:
+                    yield flush()
+                    keys, docs, held = [], [], 0
+        if held:
+            yield flush()
+
+    def first_of(tab):
+        """The nodes of a group by the document they start in first: (document, their keys)."""
+        import pyarrow as pa
+
+        key = np.frombuffer(b"".join(tab["keys"].to_pylist()), np.uint64).reshape(-1, 2)
+        key, doc = _least(key, np.frombuffer(b"".join(tab["docs"].to_pylist()), np.int64))
+        order = np.argsort(doc, kind="stable")
+        edge = np.flatnonzero(np.diff(doc[order], prepend=doc[order[0]] - 1))
+        return pa.table({"least": pa.array(doc[order][edge]), "keys": pa.array([key[k].tobytes() for k in np.split(order, edge[1:])], pa.binary())})
 
     def later(batches):
         """The windows of a document's hot runs that start in a document before it: all but those it is the least one of."""
@@ -201,7 +228,7 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
         for batch in batches:
             for doc, th, held, firsts in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
-                own, begin, end = set(firsts or ()), [], []
+                own, begin, end = {part[k : k + 16] for part in firsts or () for k in range(0, len(part), 16)}, [], []
                 for run in held:
                     at = run["pos"]
                     for keys in _digests(run["words"], window):
@@ -220,8 +247,8 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     if crowded:
         deep = runs.where("group < 0")
         once = deep.groupBy("words").agg(F.min("doc_id").alias("doc_id"))  # equal runs meet before their windows are spelt out
-        node = once.select("doc_id", "words").mapInArrow(worker(windows), "w binary, doc_id long").groupBy("w").agg(F.min("doc_id").alias("least"))
-        firsts = node.groupBy("least").agg(F.collect_list("w").alias("firsts"))  # this and the next list are bounded by the length of a document
+        packed = once.select("doc_id", "words").mapInArrow(worker(nodes), "group long, keys binary, docs binary")
+        firsts = packed.groupBy("group").applyInArrow(first_of, "least long, keys binary").groupBy("least").agg(F.collect_list("keys").alias("firsts"))  # this and the next list are bounded by the length of a document
         per = deep.groupBy("doc_id", "th").agg(F.collect_list(F.struct("pos", "words")).alias("held"))
         again = per.join(firsts, F.col("doc_id") == F.col("least"), "left").select("doc_id", "th", "held", "firsts").mapInArrow(worker(later), "doc_id long, th long, begin int, end int")
         spans = spans.unionByName(materialize(again, "spans"))
@@ -232,6 +259,16 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     return spans.groupBy("doc_id", "th").agg(F.collect_list(F.struct("begin", "end")).alias("spans"))  # bounded by the length of a document
 
 
+def _least(key, doc):
+    """Distinct rows of two 64-bit words, in order, and the least document of each."""
+    import numpy as np
+
+    order = np.lexsort((doc, key[:, 1], key[:, 0]))
+    key, doc = key[order], doc[order]
+    new = np.concatenate(([True], (key[1:] != key[:-1]).any(axis=1))) if len(key) else np.zeros(0, bool)
+    return key[new], doc[new]
+
+
 def _merged(begin: list[int], end: list[int]) -> tuple[list[int], list[int]]:
     """Spans in order, those that meet joined."""
     out: list[list[int]] = []
