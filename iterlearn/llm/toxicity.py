@@ -86,13 +86,25 @@ class Hits:
         return x
 
 
+#: Bytes of the signs that may stand for letters or between them, and bytes that a letter may begin with.
+_SIGN, _LETTER = np.zeros(256, bool), np.zeros(256, bool)
+_SIGN[list(b"0123456789@$!|*.-_")] = True
+_LETTER[list(range(65, 91)) + list(range(97, 123)) + list(range(128, 256))] = True
+
+
+def signed(raw: bytes) -> bool:
+    """Is a sign anywhere followed by a letter, as in all that the pattern of disguised words matches?"""
+    b = np.frombuffer(raw, np.uint8)
+    return bool((_SIGN[b[:-1]] & _LETTER[b[1:]]).any())
+
+
 def tripled(raw: bytes) -> bool:
     """May a letter stand three times in a row? Bytes that return after 1 to 4 places (the lengths of a letter), twice."""
     b = np.frombuffer(raw, np.uint8)
     for lag in (1, 2, 3, 4):
         if len(b) > 2 * lag:
             same = (b[: -2 * lag] == b[lag:-lag]) & (b[lag:-lag] == b[2 * lag :])
-            if (same if lag == 1 else same & (b[: -2 * lag] >= 0xC0)).any():
+            if (same & (_LETTER[b[: -2 * lag]] if lag == 1 else b[: -2 * lag] >= 0xC0)).any():
                 return True
     return False
 
@@ -109,11 +121,10 @@ def features(text: str, hits: Hits) -> list[float]:
         k = np.searchsorted(p, found)
         gap = np.minimum(np.abs(p[np.minimum(k, len(p) - 1)] - found), np.abs(p[np.maximum(k - 1, 0)] - found))
         near = int((gap <= 5).sum())
-    hidden = 0
-    for m in _MIXED.findall(text):
+    hidden, raw = 0, text.encode("utf-8", "replace")
+    for m in _MIXED.findall(text) if signed(raw) else ():
         plain = [w for t in _LEET for w in _WORD.findall(m.lower().rstrip("!|").translate(t).replace(" ", ""))]
         hidden += any(hits(w) & 5 for w in plain) and not any(hits(w) & 5 for w in _WORD.findall(m))
-    raw = text.encode("utf-8", "replace")
     long = [w for w in words if _REPEAT.search(w)] if tripled(raw) else []
     for w in long:  # letters drawn out: as one, or as a double
         hidden += not hits(w) & 5 and any(hits(_REPEAT.sub(by, w)) & 5 for by in (r"\1", r"\1\1"))
