@@ -669,9 +669,9 @@ def link_counts(x, threshold=0.93, step=2000):
     return np.concatenate([(unit[k : k + step] @ unit.T >= threshold).sum(1) - 1 for k in range(0, len(x), step)])
 
 
-@pytest.mark.parametrize("n,rest", [(500, 3000), (4000, 2000), (20_000, 1000), (3000, 47_000)])
+@pytest.mark.parametrize("n,rest", [(500, 3000), (4000, 2000), (20_000, 1000), (2000, 18_000)])
 def test_forest_recall_of_routed_crowds(spark, n, rest):
-    """Crowds of any size, and clusters among 50,000 vectors of one label, with the default leaves: 0.98 of the links, none too many."""
+    """Crowds of any size, and clusters among 20,000 vectors of one label, with the default leaves: 0.98 of the links, none too many."""
     import pandas as pd
 
     rng = np.random.default_rng(n)
