@@ -713,6 +713,16 @@ def brute_overlap(doc, item, stretch=13, agree=0.8):
     return bool(total.max() >= agree * need)
 
 
+def test_bpe_remembers_a_bounded_number_of_chunks(monkeypatch):
+    """What is forgotten is encoded again, with the same ids."""
+    monkeypatch.setattr(bpe, "_REMEMBER", 50, raising=False)
+    tok, whole = bpe.Tokenizer(queries.vocabulary_path()), bpe.Tokenizer(queries.vocabulary_path())
+    texts = [" ".join(f"word{k * 7 % 90} often q{k}" for k in range(at, at + 20)) for at in range(0, 2000, 20)]
+    want = whole.encode_batch(texts)
+    assert [tok.encode_batch([t])[0] for t in texts] == want
+    assert len(tok.memory) + len(tok.older) < 300 and "often" in tok.memory
+
+
 def test_pipeline_edges(spark, tmp_path):
     """Nulls in any column, repeated ids, clashing names and an empty table go through every stage."""
     import corpus_pipeline as p
