@@ -163,7 +163,7 @@ def band_keys(s, bands: int, depth: int):
         return np.zeros(0, np.int64)
     factors = np.random.default_rng(_SEED).integers(0, 1 << 64, bands * depth, np.uint64) | np.uint64(1)
     least = np.full(len(factors), (1 << 64) - 1, np.uint64)
-    for at in range(0, len(s), 512):
+    for at in range(0, len(s) if bands else 0, 512):
         np.minimum(least, (factors[:, None] * s[None, at : at + 512]).min(axis=1), out=least)
     keys = np.arange(1, bands + 1, dtype=np.uint64)
     for column in least.reshape(bands, depth).T:
@@ -172,12 +172,23 @@ def band_keys(s, bands: int, depth: int):
     return keys.view(np.int64)
 
 
+def print_keys(f: int, masks: list[int]):
+    """One key per covering mask: a hash of what the mask keeps of a signed 64-bit fingerprint; prints within the masks' radius share one."""
+    import numpy as np
+
+    keys = np.uint64(f & (1 << 64) - 1) & np.array([m & (1 << 64) - 1 for m in masks], np.uint64)
+    keys = (keys ^ np.arange(1, len(masks) + 1, dtype=np.uint64) * np.uint64(_MIX[2])) * np.uint64(_MIX[1])
+    return (keys ^ keys >> np.uint64(31)).view(np.int64)
+
+
 def similar_groups(docs: DataFrame, width: int = 5, alike: float = 0.8, bands: int = 24, depth: int = 5, parts: int = 4, apart: float = 0.375, bucket: int = 32, crowd: int = 1_000_000) -> DataFrame:
     """``(doc_id, component_id)`` per row whose id is not null: near-duplicates by their sets of shingles.
 
     Two documents link if the Jaccard similarity of their shingle sets is at least ``alike``; this is
-    computed from the sets themselves. Pairs to compare meet in one of ``bands`` keys, each made of
-    ``depth`` minima of the set: at similarity J a pair is missed with probability
+    computed from the sets themselves. Pairs to compare meet under one of the covering masks of
+    :func:`covering_masks` over the first 64 SimHash bits, which no pair within two bits escapes. At 0.8
+    about 15 % of the bits differ, so more distant copies meet in one of ``bands`` further keys, each made
+    of ``depth`` minima of the set: at similarity J these miss a pair with probability
     (1 - J^depth)^bands, 0.00007 at 0.8 and less above. Pairs whose ``parts`` x 64 SimHash bits differ in
     more than ``apart`` of them are not compared (at 0.8 about 15 % differ, 19 % for the shortest texts,
     with a deviation of 2.4 %). Equal sets are one point. Only points that share a key have their sets
@@ -192,6 +203,13 @@ def similar_groups(docs: DataFrame, width: int = 5, alike: float = 0.8, bands: i
     ship_package(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null")
 
+    masks = covering_masks(2)
+
+    def keys_of(s, f):
+        import numpy as np
+
+        return np.concatenate([print_keys(f[0], masks), band_keys(s, bands, depth)]) if len(s) else np.zeros(0, np.int64)
+
     def sketch(sets: bool):
         def run(batches):
             import pyarrow as pa
@@ -201,8 +219,9 @@ def similar_groups(docs: DataFrame, width: int = 5, alike: float = 0.8, bands: i
                 for batch in blocks(whole, 2 << 20):
                     found = [shingle_set(t, width) for t in text_bytes(batch.column(1))]
                     digests = pa.array([_signed(xxh64_intdigest(s.tobytes(), _SEED)) for s in found], pa.int64())
-                    prints = pa.array([set_print(s, parts) for s in found], pa.list_(pa.int64()))
-                    last = pa.array([s.view("int64") if sets else band_keys(s, bands, depth) for s in found], pa.list_(pa.int64()))
+                    bits = [set_print(s, parts) for s in found]
+                    prints = pa.array(bits, pa.list_(pa.int64()))
+                    last = pa.array([s.view("int64") if sets else keys_of(s, f) for s, f in zip(found, bits, strict=True)], pa.list_(pa.int64()))
                     size = pa.array([len(s) for s in found], pa.int64())
                     yield pa.RecordBatch.from_arrays([batch.column(0), digests, size, prints, last], names=["id", "digest", "size", "f", "shingles" if sets else "keys"])
 

@@ -125,6 +125,20 @@ def test_similar_groups_find_edited_copies(spark, bucket):
     assert kept == {k for k, c in enumerate(want) if c == k}
 
 
+def test_similar_groups_meet_by_simhash(spark):
+    """Without the further keys, copies within two SimHash bits still meet: the covering masks find them."""
+    rng = np.random.default_rng(28)
+    texts = []
+    for g in range(20):
+        base = [f"g{g}w{x}" for x in rng.integers(0, 10**6, 3000)]
+        texts += [" ".join(base), " ".join([*base[:-1], "edited"]), " ".join([*base[:-6], "cut"])]
+    texts += ["", "solo"]
+    got = {r.doc_id: r.component_id for r in simhash.similar_groups(docs_of(spark, texts), bands=0).collect()}
+    f = [simhash.set_print(simhash.shingle_set(t.encode(), 5), 1)[0] for t in texts]
+    near = [(a, b) for a in range(60) for b in range(a) if ((f[a] ^ f[b]) & (1 << 64) - 1).bit_count() <= 2]
+    assert len(near) >= 40 and got == dict(enumerate(brute_components(len(texts), near)))
+
+
 def brute_jaccard(texts, width=5, alike=0.8):
     """Components of all pairs whose sets of shingles have a Jaccard similarity of at least ``alike``."""
     sets = []
