@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -201,6 +204,81 @@ def mds(delta: DataFrame, dim: int = 2, iters: int = 5, weighted: bool = False,
     return place, history
 
 
+def mds_sums(points: DataFrame, place: DataFrame, dim: int, weight=None, heat: float = 0.0, block: int = 4096, cells: int = 1 << 17) -> DataFrame:
+    """``(id, t, m, r, s)`` per point of the cosine dissimilarity 1 - x_i x_j, no pair ever a row.
+
+    t is the sum of weights of its pairs, m that of weight times (z_i - z_j) (zero without ``weight``), r the same times delta / d, and s the weighted
+    squared misfit of the pairs it is the left side of. ``weight(i, j)`` is symmetric; ``heat`` is taken off the
+    dissimilarities of r. A task holds two blocks and strips of ``cells`` pairs and returns one row a point and block pair.
+    """
+    from .learners import block_pairs, sides
+
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        left, right = sides(batches)
+        if not left.num_rows or not right.num_rows:
+            return
+        (ia, xa, za), (ib, xb, zb) = ((t["id"].to_numpy(), matrix_of(t["x"]), matrix_of(t["z"])) for t in (left, right))
+        width = 2 + 2 * dim
+        out = {"a": np.zeros((len(ia), width)), "b": np.zeros((len(ib), width))}
+        step = max(1, cells // len(ib))
+        for at in range(0, len(ia), step):
+            here = slice(at, at + step)
+            i, z = ia[here], za[here]
+            delta = 1 - xa[here] @ xb.T
+            apart = [z[:, k, None] - zb[None, :, k] for k in range(dim)]
+            d = sum(x * x for x in apart)
+            np.sqrt(d, out=d)
+            same = key[0].as_py() == key[1].as_py()
+            w = None if weight is None else weight(i[:, None], ib[None]).astype(np.float64)
+            if same:
+                w = (i[:, None] < ib[None]) * (1.0 if w is None else w)
+            miss = delta - d
+            out["a"][here, -1] += np.einsum("ij,ij->i", miss, miss) if w is None else np.einsum("ij,ij,ij->i", w, miss, miss)
+            out["a"][here, 0] += d.shape[1] if w is None else w.sum(1)
+            out["b"][:, 0] += d.shape[0] if w is None else w.sum(0)
+            ratio = np.maximum(delta - heat, 0) if heat else delta
+            d[d <= 1e-12] = np.inf
+            ratio /= d
+            if w is not None:
+                ratio *= w
+            for k, x in enumerate(apart):
+                for col, c in ((1 + k, w), (1 + dim + k, ratio)) if weight else ((1 + dim + k, ratio),):
+                    out["a"][here, col] += np.einsum("ij,ij->i", c, x)
+                    out["b"][:, col] -= np.einsum("ij,ij->j", c, x)
+        for ids, sums in ((ia, out["a"]), (ib, out["b"])):
+            met = sums[:, 0] > 0
+            lists = [pa.array(list(sums[met, lo : lo + dim]), pa.list_(pa.float64())) for lo in (1, 1 + dim)]
+            yield pa.RecordBatch.from_arrays([pa.array(ids[met]), pa.array(sums[met, 0]), *lists, pa.array(sums[met, -1])], names=["id", "t", "m", "r", "s"])
+
+    both = points.select("id", "x").join(place.select("id", "z"), "id")
+    rows = block_pairs(both, block).groupBy("p", "q").applyInArrow(run, "id long, t double, m array<double>, r array<double>, s double")
+    added = lambda c: F.array(*[F.sum(F.col(c)[k]) for k in range(dim)]).alias(c)
+    return rows.groupBy("id").agg(F.sum("t").alias("t"), added("m"), added("r"), F.sum("s").alias("s"))
+
+
+def mds_moved(sums: DataFrame, place: DataFrame, dim: int, weighted: bool = False) -> DataFrame:
+    """Places after one round from :func:`mds_sums`: as :func:`mds_step`, or as :func:`weighted_step`."""
+    if not weighted:
+        n = place.count()
+        return sums.select("id", F.transform("r", lambda v: v / n).alias("z"))
+    pull = F.zip_with("m", "r", lambda m, r: (r - m) / (2 * F.col("t")))
+    return place.join(sums, "id", "left").select("id", F.coalesce(F.zip_with("z", pull, lambda a, b: a + b), "z").alias("z"))
+
+
+def mds_points(points: DataFrame, dim: int = 2, iters: int = 5, anneal: float | None = None) -> tuple[DataFrame, list[float]]:
+    """As :func:`mds` over the cosine dissimilarities of points, which are computed anew in every round and never written."""
+    place, history, heat = cut(mds_start(points.select("id"), dim), "mds"), [], anneal or 0.0
+    for t in range(iters + 1):
+        sums = mds_sums(points, place, dim, heat=heat * float(np.sqrt(2 * dim)) if heat > 1e-3 else 0.0)
+        sums = cut(sums, "mds")
+        if t:
+            history.append(float(sums.agg(F.sum("s")).first()[0]))
+        if t < iters:
+            place = cut(mds_moved(sums, place, dim), "mds")
+        heat /= 2
+    return place, history
+
+
 # Markov chains -------------------------------------------------------------------------------------
 
 

@@ -282,6 +282,24 @@ def test_latent(spark, pts):
     assert abs(x[0]) < 0.15 and abs(x[1] - 1) < 0.2
 
 
+def test_scaling_by_block_pairs(spark, pts):
+    """Sums over blocks equal the rounds over a table of pairs, and no plan holds a row a pair."""
+    p = pts.where("id < 90").select("id", "x")
+    rows = {r.id: np.array(r.x) for r in p.collect()}
+    delta = spark.createDataFrame([(i, j, float(1 - a @ b)) for i, a in rows.items() for j, b in rows.items() if i < j], "i long, j long, delta double").persist()
+    start = latent.mds_start(p.select("id"), 2)
+    for w in (None, lambda i, j: 1 + (i + j) % 3):
+        sums = latent.mds_sums(p, start, 2, w, block=20, cells=70).persist()
+        pairs = delta if w is None else delta.withColumn("w", (1 + (F.col("i") + F.col("j")) % 3).cast("double"))
+        want = {r.id: r.z for r in (latent.mds_step if w is None else latent.weighted_step)(pairs, start, 2).collect()}
+        got = {r.id: r.z for r in latent.mds_moved(sums, start, 2, w is not None).collect()}
+        assert got.keys() == want.keys() and all(np.allclose(got[k], want[k], atol=1e-9) for k in want)
+        assert abs(sums.agg(F.sum("s")).first()[0] - latent.stress(pairs, start)) < 1e-8 * 90**2
+    assert np.allclose(latent.mds_points(p, 2, 2, anneal=0.2)[1], latent.mds(delta, 2, 2, anneal=0.2)[1])
+    k = {(r.i, r.j): r.v for r in learners._pair_blocks(p, lambda s, a, b: s, 20, 70).collect()}
+    assert len(k) == 90 * 91 // 2 and all(abs(v - rows[i] @ rows[j]) < 1e-9 for (i, j), v in k.items())
+
+
 def test_graph_fixtures(spark, sf):
     e = nearest_graph(spark, sf).persist()
     assert e.count() == 1547
