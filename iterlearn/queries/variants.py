@@ -15,7 +15,7 @@ from ..operators import latent, learners, linalg, mining
 from ..plans import collectives as C
 from ..plans import cost, loop
 from ..sources.tables import bag_of_words, baskets, copurchase, load, points
-from .models import _B, _E, _FEATURES, _G, _HISTORY, _LINE, _MDS, _X, K, _delta, _flagged, _line, _rows, _weights
+from .models import _B, _E, _FEATURES, _G, _HISTORY, _LINE, _MDS, _X, K, _flagged, _line, _rows, _weights
 from .registry import COPURCHASE, POINTS, kmeans_sql, query
 
 # collectives and loops -----------------------------------------------------------------------------
@@ -200,15 +200,15 @@ _WEIGHT = "1 + (i + j) % 3"
 def mds_weighted(spark, sf_dir):
     """One weighted round."""
     p = points(spark, sf_dir)
-    z = latent.weighted_step(_delta(spark, sf_dir).withColumn("w", F.expr(_WEIGHT).cast("double")), latent.mds_start(p.select("id"), 2), 2)
+    start = latent.mds_start(p.select("id"), 2)
+    z = latent.mds_moved(latent.mds_sums(p, start, 2, lambda i, j: 1 + (i + j) % 3), start, 2, weighted=True)
     return z.select("id", F.round(F.col("z")[0], 6).alias("z1"), F.round(F.col("z")[1], 6).alias("z2"))
 
 
 @query()
 def mds_annealed(spark, sf_dir):
     """Stress per round while the temperature halves."""
-    d = loop.cut(_delta(spark, sf_dir), "delta")
-    return _rows(spark, [(t, s) for t, s in enumerate(latent.mds(d, 2, 3, anneal=0.2)[1])], "t int, stress double")
+    return _rows(spark, [(t, s) for t, s in enumerate(latent.mds_points(points(spark, sf_dir), 2, 3, anneal=0.2)[1])], "t int, stress double")
 
 
 # graphs --------------------------------------------------------------------------------------------
