@@ -200,6 +200,23 @@ def test_recommend(spark, small):
     assert [i for i, _ in got] == [i for i, _ in want]
 
 
+@pytest.mark.parametrize("dim", [1, 2, 7])
+def test_best_items_without_all_scores(dim, monkeypatch):
+    """The n best of all pairs, ties to the lower number, equal rows included, from a small part of the scores."""
+    rng = np.random.default_rng(dim)
+    a, b = rng.normal(1, 0.3, (900, dim)), rng.normal(1, 0.3, (3000, dim))
+    b[::7] = b[3]
+    a[5] = 0
+    s = sum(a[:, d][:, None] * b[:, d][None] for d in range(dim))
+    want = np.argsort(-s, axis=1, kind="stable")[:, :3]
+    seen, partition = [], np.partition
+    monkeypatch.setattr(np, "partition", lambda s, k, axis: seen.append(s.size) or partition(s, k, axis))
+    top, score = MF.best_items(a, b, 3, leaf=16)
+    assert (top == want).all() and (score == np.take_along_axis(s, want, 1)).all()
+    assert dim > 2 or sum(seen) < s.size / 4
+    assert MF.best_items(a[:2], b[:2], 3)[0].shape == (2, 2)
+
+
 def test_fixture_ratings(spark, sf):
     r = ratings(spark, sf)
     assert (r.count(), r.where("test").count(), r.select("u").distinct().count()) == (5382, 555, 150)
