@@ -300,3 +300,28 @@ def metropolis(spark, logp, n: int, chains: int = 4, seed: int = 0, width: float
 
     base = spark.range(chains).select(F.col("id").cast("int").alias("chain"))
     return base.groupBy("chain").applyInArrow(run, "chain int, step int, x double")
+
+
+def metropolis_means(data: DataFrame, key: str, value: str, n: int, seed: int = 0, burn: int = 200) -> DataFrame:
+    """``(key, n, mean, se, step, x)``: one chain per group of ``data``, drawn from the posterior of the group's mean.
+
+    The density needs a group's count, mean and deviation only, which are summed over all rows; a chain starts three standard
+    errors off. Groups of fewer than two values or without spread have no chain.
+    """
+    v = F.col(value)
+    stats = data.groupBy(F.col(key).cast("string").alias("key")).agg(F.count(v).alias("n"), F.avg(v).alias("mean"), (F.stddev_samp(v) / F.sqrt(F.count(v))).alias("se")).where("n > 1 and se > 0")
+
+    def run(t):
+        import zlib
+
+        k, count, mean, se = (t[c][0].as_py() for c in ("key", "n", "mean", "se"))
+        rng, x, out = np.random.default_rng((seed, zlib.crc32(str(k).encode()))), mean - 3 * se, np.empty(n)
+        for step in range(-burn, n):
+            y = x + 2.4 * se * rng.standard_normal()
+            if np.log(rng.random()) < ((x - mean) ** 2 - (y - mean) ** 2) / (2 * se * se):
+                x = y
+            if step >= 0:
+                out[step] = x
+        return pa.table({"key": pa.array([k] * n, pa.string()), "n": pa.array(np.full(n, count), pa.int64()), "mean": np.full(n, mean), "se": np.full(n, se), "step": pa.array(np.arange(n), pa.int32()), "x": out})
+
+    return stats.groupBy("key").applyInArrow(run, "key string, n long, mean double, se double, step int, x double")
