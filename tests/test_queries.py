@@ -47,6 +47,26 @@ def test_every_oracle_has_a_query():
     assert set(ORACLES) <= set(QUERIES) and len(QUERIES) > 150
 
 
+@pytest.mark.parametrize("name", ["best_threads", "coll_cost_table", "intensity", "metropolis", "scaling_efficiency", "speedup_rollup"])
+def test_query_reads_a_table(spark, sf, name, monkeypatch):
+    """Columns of a given table are scanned, whether in the returned plan or in a job before it; results equal the SQL."""
+    from iterlearn.queries import models
+    from iterlearn.sources import tables
+
+    seen = []
+    real = tables.load
+    for m in (core, models, tables):
+        monkeypatch.setattr(m, "load", lambda s, d, t: seen.append(t) or real(s, d, t))
+    rows = QUERIES[name](spark, sf).collect()
+    c = duckdb.connect()
+    for t in SCHEMAS:
+        c.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    cur = c.execute(ORACLES[name])
+    names = [d[0] for d in cur.description]
+    assert seen and seen[0] in ORACLES[name]
+    assert sorted(tuple(plain(r[c]) for c in names) for r in rows) == sorted(tuple(plain(v) for v in r) for r in cur.fetchall())
+
+
 def test_plans_push_down_and_prune(spark, sf):
     """Filters reach the scan, only named columns are read, small models are broadcast, big joins are not cross products."""
     plan = lambda name: QUERIES[name](spark, sf)._jdf.queryExecution().toString()
