@@ -200,6 +200,35 @@ def test_recommend(spark, small):
     assert [i for i, _ in got] == [i for i, _ in want]
 
 
+@pytest.mark.parametrize("simultaneous", [True, False])
+def test_locking_in_turns_equals_one_by_one(simultaneous):
+    """Ratings that share no row and no column are applied together, and the factors are those of the serial order."""
+    rng = np.random.default_rng(4)
+    a, b, v = rng.integers(0, 300, 6000), rng.integers(0, 200, 6000), rng.random(6000)
+    p, q = rng.random((300, 2)), rng.random((200, 2))
+    x, y = p.copy(), q.copy()
+    for i, j, r in zip(a.tolist(), b.tolist(), v.tolist(), strict=True):
+        old = x[i].copy()
+        e = r - old @ y[j]
+        x[i] = old + 0.05 * (e * y[j] - 0.1 * old)
+        y[j] = y[j] + 0.05 * (e * (old if simultaneous else x[i]) - 0.2 * y[j])
+    MF.pass_over(p, q, a, b, v, 0.05, 0.1, 0.2, "locking", simultaneous)
+    assert np.allclose(p, x, atol=1e-12) and np.allclose(q, y, atol=1e-12)
+    turns = list(MF._turns(a, b))
+    assert len(turns) < 600 and sum(map(len, turns)) == 6000 and all(len(set(a[t])) == len(set(b[t])) == len(t) for t in turns)
+    assert not list(MF._turns(a[:0], b[:0]))
+
+
+def test_wide_chunks_are_summed_in_slices():
+    rng = np.random.default_rng(5)
+    a, b, v = rng.integers(0, 30, 1000), rng.integers(0, 20, 1000), rng.random(1000)
+    p, q = rng.random((30, 3)), rng.random((20, 3))
+    x, y = p.copy(), q.copy()
+    MF.pass_over(p, q, a, b, v, 0.001, 0.1, 0.2, "async", chunk=450)
+    MF.pass_over(x, y, a, b, v, 0.001, 0.1, 0.2, "async", chunk=450, slice_=64)
+    assert np.allclose(p, x, atol=1e-12) and np.allclose(q, y, atol=1e-12)
+
+
 @pytest.mark.parametrize("dim", [1, 2, 7])
 def test_best_items_without_all_scores(dim, monkeypatch):
     """The n best of all pairs, ties to the lower number, equal rows included, from a small part of the scores."""
