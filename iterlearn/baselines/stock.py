@@ -66,7 +66,10 @@ def stock_classifier(points: DataFrame, kind: str):
     data = _vectors(points).select("features", F.col("y").cast("double").alias("label"))
     dim, classes = points.select(F.size("x")).first()[0], int(points.agg(F.max("y")).first()[0]) + 1
     est = {"rf": lambda: M.RandomForestClassifier(numTrees=5, maxDepth=3, seed=1), "mlp": lambda: M.MultilayerPerceptronClassifier(layers=[dim, 8, classes], maxIter=20, seed=1), "svm": lambda: M.LinearSVC(maxIter=10), "mlr": lambda: M.LogisticRegression(maxIter=10)}[kind]()
-    out = est.fit(data).transform(data)
+    model = est.fit(data)
+    # a summary of two classes holds the session, which no task can take once a query has observed metrics
+    model._java_obj.setSummary(points.sparkSession._jvm.scala.Option.empty())
+    out = model.transform(data)
     return float(out.agg(F.avg((F.col("prediction") == F.col("label")).cast("double"))).first()[0])
 
 

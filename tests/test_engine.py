@@ -417,6 +417,19 @@ def test_baselines_reach_similar_objectives(pts, small):
     assert np.allclose(stock.disk_kmeans(pts, 10, 2), COSTS[:2], atol=1e-6)
 
 
+def test_stock_classifiers_after_observed_metrics(spark):
+    """A session that has observed metrics still applies the stock models, two classes among them."""
+    from pyspark.sql import Observation
+
+    seen = Observation()
+    spark.range(5).observe(seen, F.sum("id").alias("s")).collect()
+    assert seen.get == {"s": 10}
+    rows = [(i, [float(i % 2), float(i % 7), 1.0], i % 2) for i in range(60)]
+    p = spark.createDataFrame(rows, "id long, x array<double>, y int")
+    for kind in ("rf", "mlp", "svm", "mlr"):
+        assert stock.stock_classifier(p, kind) > 0.9
+
+
 def test_entry_works_without_optional_parts(tmp_path):
     """The entry module imports, and lists the engine's queries, where the optional subpackage is absent."""
     import shutil
