@@ -158,6 +158,23 @@ def test_als_equals_arrays(small, dim, w):
     assert abs(h[-1] - np.sqrt(np.mean([(r.r - x[r.u] @ y[r.i]) ** 2 for r in rated]))) < 1e-9
 
 
+def test_als_stripes_bound_the_factors_they_name(spark):
+    """Where the factors of a side pass the cells of a stripe, stripes are ranges that name few of them; ranges equal a search in the bounds."""
+    rows = [(g * 40 + u, g * 30 + i, 1.0) for g in range(3) for u in range(40) for i in range(30)]
+    r = spark.createDataFrame(rows, "u long, i long, r double")
+    dim, cells = 10, 600
+    w = MF.range_stripes(r, dim, 1, cells=cells)
+    bounds = MF.bounds_of(r, w)
+    assert w == 60 and MF.range_stripes(r, dim, 1, cells=10**6) == 1
+    for own, other in (("u", "i"), ("i", "u")):
+        at = r.select(own, other, MF.range_of(own, bounds[own].tolist()).alias("b")).collect()
+        assert all(x.b == np.searchsorted(bounds[own], x[0], "right") for x in at)
+        named = [len({x[1] for x in at if x.b == b}) for b in {x.b for x in at}]
+        assert max(named) <= cells // dim + 40 and len(named) >= 45  # a range ends with a whole row, of 30 or 40 ratings
+    x, _, h = MF.als(r, 2, w=7)
+    assert x.count() == 120 and abs(h[-1] - MF.als(r, 2, w=1)[2][-1]) < 1e-12
+
+
 def test_solve_rows_in_slices():
     rng = np.random.default_rng(4)
     f, at, v = rng.normal(size=(30, 3)), rng.integers(0, 30, 100), rng.normal(size=100)
