@@ -737,6 +737,28 @@ def test_bpe_remembers_a_bounded_number_of_chunks(monkeypatch):
     assert len(tok.memory) + len(tok.older) < 300 and "often" in tok.memory
 
 
+def test_bpe_remembers_a_bounded_number_of_words(monkeypatch):
+    """Words of new chunks are encoded once while they are remembered; what is forgotten gets the same ids again."""
+    tok, small = bpe.Tokenizer(queries.vocabulary_path()), bpe.Tokenizer(queries.vocabulary_path())
+    texts = [" ".join(f"word{chr(97 + k % 7)}{mark}" for k in range(20)) for mark in ("", ",", "!", "?", ")", ";")]
+    seen, real = [], tok.encode_words
+    monkeypatch.setattr(tok, "encode_words", lambda words: seen.extend(words) or real(words))
+    want = [tok.encode_batch([t])[0] for t in texts]
+    assert len(seen) == len(set(seen)) == 7 + 5
+    monkeypatch.setattr(bpe, "_REMEMBER", 5)
+    monkeypatch.setattr(bpe, "_REMEMBER_WORDS", 5)
+    assert [small.encode_batch([t])[0] for t in texts * 3] == want * 3
+    assert len(small.words) + len(small.older_words) < 30
+
+
+def test_bpe_scan_equals_heap(monkeypatch):
+    tok, rng = bpe.loaded(queries.vocabulary_path()), np.random.default_rng(5)
+    words = ["".join(rng.choice(list("aabehinorst"), rng.integers(1, 40))) for _ in range(1500)] + ["a", "aaaaaaa", "ababababab"]
+    scanned = [tok.merge(w) for w in words]
+    monkeypatch.setattr(bpe, "_SCAN", 0)
+    assert [tok.merge(w) for w in words] == scanned
+
+
 def test_pipeline_edges(spark, tmp_path):
     """Nulls in any column, repeated ids, clashing names and an empty table go through every stage."""
     import corpus_pipeline as p
