@@ -363,6 +363,20 @@ def test_scaling_by_block_pairs(spark, pts):
     assert len(k) == 90 * 91 // 2 and all(abs(v - rows[i] @ rows[j]) < 1e-9 for (i, j), v in k.items())
 
 
+def test_kernel_blocks_are_read_in_place(spark, pts):
+    """Pairs of blocks are a product of two scans: the plan moves no copy of a point, and blocks hold all ids in ascending ranges."""
+    p = pts.select("id", "x")
+    k = learners._pair_blocks(p, lambda s, a, b: s, 70, 5000)
+    plan = k._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" in plan and "Exchange" not in plan
+    n = p.count()
+    got = k.agg(F.count(F.lit(1)), F.count_distinct("i", "j"), F.count_if(F.col("i") > F.col("j"))).first()
+    assert tuple(got) == (n * (n + 1) // 2, n * (n + 1) // 2, 0)
+    blocks = [r.ids for r in learners._packed_points(p, 70).orderBy("p").collect()]
+    assert max(map(len, blocks)) <= 70 and sum(blocks, []) == sorted(r.id for r in p.collect())
+    assert learners.kernel_matrix(p.where("id < 0")).count() == 0
+
+
 def test_graph_fixtures(spark, sf):
     e = nearest_graph(spark, sf).persist()
     assert e.count() == 1547
