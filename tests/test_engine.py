@@ -175,6 +175,30 @@ def test_als_stripes_bound_the_factors_they_name(spark):
     assert x.count() == 120 and abs(h[-1] - MF.als(r, 2, w=1)[2][-1]) < 1e-12
 
 
+def test_als_writes_each_factor_once(spark, monkeypatch):
+    """Copies of factors are never written with the model, and what is under way at once is bounded; results do not depend on it."""
+    dim, w = 16, 12
+    r = spark.range(6000).select((F.col("id") % 300).alias("u"), F.pmod(F.xxhash64("id"), F.lit(400)).alias("i"), (F.col("id") % 7 / 7.0).alias("r")).groupBy("u", "i").agg(F.avg("r").alias("r")).persist()
+    written, real = [], MF.cut
+
+    def spy(df, tag="model", *a):
+        back = real(df, tag, *a)
+        if tag in ("u", "i"):
+            cells = F.octet_length("f") / 8 if dict(back.dtypes)["f"] == "binary" else F.size("f")
+            written.append(back.agg(F.sum(cells)).first()[0])
+        return back
+
+    monkeypatch.setattr(MF, "cut", spy)
+    x, y, h = MF.als(r, dim, 0.1, 2, w=w)
+    assert len(written) == 5 and max(written) <= 400 * dim  # each of 12 stripes names most columns, so copies are several times the factors
+    monkeypatch.setattr(MF, "SENT_CELLS", 1)
+    a, b, g = MF.als(r, dim, 0.1, 2, w=w)
+    assert len(written) > 15 and np.allclose(g, h, rtol=0, atol=1e-12)
+    for p, q in ((x, a), (y, b)):
+        assert {k.id: k.f for k in p.collect()} == {k.id: k.f for k in q.collect()}
+    r.unpersist()
+
+
 def test_solve_rows_in_slices():
     rng = np.random.default_rng(4)
     f, at, v = rng.normal(size=(30, 3)), rng.integers(0, 30, 100), rng.normal(size=100)
