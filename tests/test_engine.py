@@ -2,6 +2,7 @@
 
 import numpy as np
 import pytest
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from iterlearn.baselines import stock
@@ -158,6 +159,29 @@ def test_als_equals_arrays(small, dim, w):
     assert abs(h[-1] - np.sqrt(np.mean([(r.r - x[r.u] @ y[r.i]) ** 2 for r in rated]))) < 1e-9
 
 
+def test_sgd_stripes_come_out_even(spark):
+    """Large ratings keep every core busy in even rounds of tasks; small ones keep few stripes."""
+    cores = spark.sparkContext.defaultParallelism
+    r = spark.range(7_000_000).select((F.col("id") % 3000).alias("u"), (F.col("id") % 1000).alias("i"))
+    assert MF.stripes_for(r, 8) == min(cores, 7)
+    assert MF.stripes_for(r, 8, per=7_000_000 // cores - 1000) == 2 * cores  # one more than the cores would leave all but one idle
+    assert MF.stripes_for(r.where("id < 30000"), 8) == 2
+
+
+def test_rating_settings_write_ratings_once(spark, sf, monkeypatch):
+    """Ratings are written once for each workload, nothing is held in memory, and errors are those of the factors."""
+    from iterlearn import experiments as E
+
+    monkeypatch.setattr(DataFrame, "persist", lambda *a: pytest.fail("persist"))
+    monkeypatch.setattr(E, "SETTINGS", E.SETTINGS[:1])
+    x = E.rating_settings(spark, sf).first()
+    r = E.rating_set(spark, sf, "customer_part").withColumn("t", F.pmod(F.xxhash64("u", "i"), F.lit(10)) == 0)
+    p, q, h = MF.sgd(r.where("not t"), 8, x.lam, x.lam, x.gamma, w=1)
+    assert x.test_n == r.where("t").count() and abs(x.train_rmse - h[-1]["rmse"]) < 1e-9
+    assert abs(h[-1]["rmse"] - MF.rmse(p, q, r.where("not t"))) < 1e-9
+    assert abs(x.test_rmse - MF.rmse(p, q, r.where("t"))) < 1e-9
+
+
 def test_als_stripes_bound_the_factors_they_name(spark):
     """Where the factors of a side pass the cells of a stripe, stripes are ranges that name few of them; ranges equal a search in the bounds."""
     rows = [(g * 40 + u, g * 30 + i, 1.0) for g in range(3) for u in range(40) for i in range(30)]
