@@ -2,7 +2,6 @@
 
 import numpy as np
 import pytest
-from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from iterlearn.baselines import stock
@@ -172,7 +171,7 @@ def test_rating_settings_write_ratings_once(spark, sf, monkeypatch):
     """Ratings are written once for each workload, nothing is held in memory, and errors are those of the factors."""
     from iterlearn import experiments as E
 
-    monkeypatch.setattr(DataFrame, "persist", lambda *a: pytest.fail("persist"))
+    monkeypatch.setattr(type(spark.range(0)), "persist", lambda *a: pytest.fail("persist"))
     monkeypatch.setattr(E, "SETTINGS", E.SETTINGS[:1])
     x = E.rating_settings(spark, sf).first()
     r = E.rating_set(spark, sf, "customer_part").withColumn("t", F.pmod(F.xxhash64("u", "i"), F.lit(10)) == 0)
